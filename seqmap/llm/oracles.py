@@ -46,4 +46,18 @@ SELECT doc_id, count(*)::BIGINT AS n_lines, count(*) FILTER (gone)::BIGINT AS n_
 FROM marked GROUP BY doc_id
 """
 
-SQL = {"op1_mix_sources": OP1, "op3_line_dedup": OP3}
+OP9 = """
+WITH p AS (
+  SELECT page_id, octet_length(encode(coalesce(html, '')))::BIGINT AS payload_bytes, sha1(coalesce(html, '')) AS hex FROM pages
+), f AS (
+  SELECT hex, max(page_id) AS first FROM p GROUP BY hex
+)
+SELECT page_id, payload_bytes,
+       list_aggregate(list_transform(range(32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567',
+         (('0x' || substr(p.hex, (i // 4 * 5 + 1)::BIGINT, 5))::BIGINT // [32768, 1024, 32, 1][(i % 4 + 1)::INT]) % 32 + 1, 1)), 'string_agg', '') AS payload_digest,
+       CASE WHEN page_id = first THEN 'response' ELSE 'revisit' END AS record_type,
+       CASE WHEN page_id = first THEN NULL ELSE first END AS refers_to
+FROM p JOIN f USING (hex)
+"""
+
+SQL = {"op9_warc": OP9, "op1_mix_sources": OP1, "op3_line_dedup": OP3}

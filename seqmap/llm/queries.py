@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import line_dedup, mixing
+from . import line_dedup, mixing, packing, warc
 from .base import table
 
 
@@ -21,4 +21,20 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select(F.col("row.doc_id").alias("doc_id"), "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"))
 
 
-QUERIES = {"op1_mix_sources": op1_mix_sources, "op3_line_dedup": op3_line_dedup}
+def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Archive all pages and read the archives back."""
+    pages = table(spark, sf_dir, "pages").select("page_id", "url", "html")
+    return warc.round_trip(pages, min_payload=0).filter("gap IS NULL").select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents in sequences of 1,024 ids."""
+    return packing.pack(table(spark, sf_dir, "documents").select("doc_id", "text"), seq_len=1024, end_id=2)
+
+
+QUERIES = {
+    "op1_mix_sources": op1_mix_sources,
+    "op3_line_dedup": op3_line_dedup,
+    "op9_warc": op9_warc,
+    "op10_best_fit_packing": op10_best_fit_packing,
+}
