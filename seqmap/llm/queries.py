@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import language, line_dedup, mixing, packing, secrets, warc
+from . import language, line_dedup, mixing, packing, secrets, topk, warc
 from .base import table
 
 
@@ -26,6 +26,12 @@ def op6_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op7_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Five best inner products of every fiftieth vector among all others."""
+    vectors = table(spark, sf_dir, "embeddings").select("vec_id", topk.whole_numbers("embedding").alias("v"))
+    return topk.top_k(vectors, vectors.filter("vec_id % 50 = 0"), k=5)
+
+
 def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Languages of all documents, learned from those that are not held out."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang").withColumn("held_out", language.held_out(F.col("doc_id")))
@@ -48,6 +54,7 @@ QUERIES = {
     "op1_mix_sources": op1_mix_sources,
     "op3_line_dedup": op3_line_dedup,
     "op6_secret_scans": op6_secret_scans,
+    "op7_exact_top_k": op7_exact_top_k,
     "op8_language_id": op8_language_id,
     "op9_warc": op9_warc,
     "op10_best_fit_packing": op10_best_fit_packing,
