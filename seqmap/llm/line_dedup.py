@@ -84,7 +84,8 @@ def strip_lines(docs: DataFrame, dropped: DataFrame) -> DataFrame:
     """``docs`` packed in ``row`` with n_lines, n_dropped and ``kept`` text; ``dropped``: (id, th, drop array of places)."""
     d = dropped.select(F.col("id").alias("id_d"), F.col("th").alias("th_d"), "drop")
     packed = docs.select(F.struct("*").alias("row"), F.col("doc_id").alias("id"), F.xxhash64("text").alias("th"))
-    joined = packed.join(d, packed["id"].eqNullSafe(d["id_d"]) & (packed["th"] == d["th_d"]), "left")
+    # The same plan at every size: a small table of drops is not broadcast, so what is measured small holds large.
+    joined = packed.join(d.hint("merge"), packed["id"].eqNullSafe(d["id_d"]) & (packed["th"] == d["th_d"]), "left")
     split = once(joined.select("row", "drop"), lines=text_lines(F.col("row.text")))
     places = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), F.col("drop"))
     kept = F.when(F.col("drop").isNull(), F.coalesce(F.col("row.text"), F.lit(""))).otherwise(
