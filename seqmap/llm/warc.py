@@ -89,7 +89,7 @@ def write(pages: DataFrame, path: str, min_payload: int = 0, records_per_file: i
                 out.append(member(record(page_id, url, html.encode(), response, None if response else first, date))[:-1])
             yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], ["value"])
 
-    rows = named.join(firsts, "sha", "left").select("page_id", "url", "html", "first")
+    rows = named.join(firsts.hint("merge"), "sha", "left").select("page_id", "url", "html", "first")
     rows.mapInArrow(run, "value binary").select(F.col("value").cast("string").alias("value")).write.option("lineSep", "\x00").option(
         "maxRecordsPerFile", records_per_file
     ).text(path)
