@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import language, line_dedup, mixing, packing, secrets, topk, warc
+from . import fingerprints, language, line_dedup, mixing, packing, secrets, topk, warc
 from .base import table
 
 
@@ -21,6 +21,11 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select(F.col("row.doc_id").alias("doc_id"), "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op4_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprints of all documents and of their edits."""
+    return fingerprints.fingerprint_edits(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op6_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Secrets of all documents."""
     return secrets.scan(table(spark, sf_dir, "documents").select("doc_id", "text"))
@@ -53,6 +58,7 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_mix_sources": op1_mix_sources,
     "op3_line_dedup": op3_line_dedup,
+    "op4_fingerprints": op4_fingerprints,
     "op6_secret_scans": op6_secret_scans,
     "op7_exact_top_k": op7_exact_top_k,
     "op8_language_id": op8_language_id,
