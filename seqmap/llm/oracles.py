@@ -73,3 +73,20 @@ WITH v AS (
 SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INT AS rank, vec_id, score
 FROM s QUALIFY rank <= 5
 """
+
+SQL["op5_substring_dedup"] = rf"""
+WITH w AS (
+  SELECT doc_id, regexp_extract_all(coalesce(text, ''), '{WORD}') AS ws FROM documents
+), win AS (
+  SELECT doc_id, i, array_to_string(ws[i:i + 49], ' ') AS k FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - 48)) AS i FROM w)
+), f AS (
+  SELECT k, min(doc_id) AS first FROM win GROUP BY k
+), gone AS (
+  SELECT DISTINCT doc_id, i + j AS word FROM (SELECT win.doc_id, win.i, unnest(range(50)) AS j FROM win JOIN f USING (k) WHERE f.first < win.doc_id)
+), g AS (
+  SELECT doc_id, list(word) AS words FROM gone GROUP BY doc_id
+)
+SELECT w.doc_id, len(ws)::BIGINT AS n_words, coalesce(len(g.words), 0)::BIGINT AS n_removed,
+       sha256(coalesce(array_to_string(list_transform(list_filter(range(1, len(ws) + 1), lambda i: g.words IS NULL OR NOT list_contains(g.words, i)), lambda i: ws[i]), ' '), '')) AS kept_sha256
+FROM w LEFT JOIN g USING (doc_id)
+"""

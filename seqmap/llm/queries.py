@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import fingerprints, language, line_dedup, mixing, packing, secrets, simhash, topk, warc
+from . import fingerprints, language, line_dedup, mixing, packing, secrets, simhash, substrings, topk, warc
 from .base import table
 
 
@@ -33,6 +33,11 @@ def op4_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.fingerprint_edits(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document less the words of fifty-word windows that a smaller doc_id has."""
+    return substrings.remove_repeats(table(spark, sf_dir, "documents").select("doc_id", "text"), window=50)
+
+
 def op6_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Secrets of all documents."""
     return secrets.scan(table(spark, sf_dir, "documents").select("doc_id", "text"))
@@ -67,6 +72,7 @@ QUERIES = {
     "op2_simhash_near_dedup": op2_simhash_near_dedup,
     "op3_line_dedup": op3_line_dedup,
     "op4_fingerprints": op4_fingerprints,
+    "op5_substring_dedup": op5_substring_dedup,
     "op6_secret_scans": op6_secret_scans,
     "op7_exact_top_k": op7_exact_top_k,
     "op8_language_id": op8_language_id,
