@@ -45,6 +45,15 @@ def settle(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Rows of narrow keys that a join may broadcast (under 64 MB); more are merged.
+BROADCAST_ROWS = 1_000_000
+
+
+def either_way(keys: DataFrame) -> DataFrame:
+    """A written table of narrow keys, hinted to be broadcast if its count allows and else to be merged."""
+    return F.broadcast(keys) if keys.count() <= BROADCAST_ROWS else keys.hint("merge")
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     ship(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")

@@ -133,8 +133,8 @@ def fit(docs: DataFrame, max_fit_rows: int | None = 200_000, bits: int = BITS) -
     return Model([r["lang"] for r in got], counts, np.array([r["n"] for r in got], float))
 
 
-def predict(docs: DataFrame, model: Model, column: str = "text") -> DataFrame:
-    """``docs`` with lang_pred string and score double, the posterior of that language; ``column`` holds the text."""
+def predict(docs: DataFrame, model: Model, column: str = "text", outs: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """``docs`` with lang_pred string and score double (named ``outs``), the posterior of that language; ``column`` holds the text."""
     told = docs.sparkSession.sparkContext.broadcast(model)
     names = docs.columns
     at = names.index(column)
@@ -157,6 +157,15 @@ def predict(docs: DataFrame, model: Model, column: str = "text") -> DataFrame:
                         t = texts[i].as_py()
                         if t and LETTER.search(t):
                             pred[i], score[i] = model.langs[best[i - lo]], share[i - lo]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(pred, pa.string()), pa.array(score)], [*names, "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(pred, pa.string()), pa.array(score)], [*names, *outs])
 
-    return docs.mapInArrow(run, f"{inner}, lang_pred string, score double")
+    return docs.mapInArrow(run, f"{inner}, `{outs[0]}` string, `{outs[1]}` double")
+
+
+def keep_known(docs: DataFrame, min_score: float = 0.0, max_fit_rows: int | None = 200_000) -> DataFrame:
+    """``docs`` less those that are ``und`` or score under ``min_score``; fitted on their own labels."""
+    outs = ("lang_pred", "score")
+    while set(outs) & set(docs.columns):
+        outs = tuple(f"{x}_" for x in outs)
+    found = predict(docs, fit(docs, max_fit_rows), outs=outs)
+    return found.filter((F.col(outs[0]) != UND) & (F.col(outs[1]) >= min_score)).select(*docs.columns)

@@ -130,3 +130,14 @@ def add_batch(docs: DataFrame, runs: LineRuns, min_chars: int = 1) -> DataFrame:
     out = strip_lines(docs, settle(gone, "batch_drops"))
     runs.add(firsts.select(*KEY, F.lit(1).cast("long").alias("n_docs")))
     return out
+
+
+def keep_first_lines(docs: DataFrame, batches: int = 2, min_chars: int = 1, fanout: int = 3) -> DataFrame:
+    """``docs``, taken in batches by a hash of the id, each line kept in its first holder only; rows that lose all their lines go."""
+    runs, out = LineRuns(docs.sparkSession, fanout=fanout), None
+    for k in range(batches):
+        kept = add_batch(docs.filter(F.pmod(F.xxhash64("doc_id", F.lit("batch")), F.lit(batches)) == k), runs, min_chars)
+        out = kept if out is None else out.unionByName(kept)
+    text = F.when(F.col("n_dropped") > 0, F.col("kept")).otherwise(F.col("row.text"))
+    left = out.filter("n_dropped = 0 OR n_dropped < n_lines")
+    return left.select(*[(text if c == "text" else F.col("row").getField(c)).alias(c) for c in docs.columns])

@@ -29,8 +29,9 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from .base import settle
+from .base import either_way, settle
 from .components import components
 
 LANES = np.uint64(0x0101010101010101)
@@ -177,7 +178,7 @@ def _compare(keys: np.ndarray, f: np.ndarray, budget: int, most: int = 1 << 21):
         of = np.repeat(np.arange(take), work)
         inner = np.arange(int(work.sum())) - np.repeat(np.cumsum(work) - work, work)
         i, j = part[0][of] + inner // nb[of], part[2][of] + inner % nb[of]
-        ok = (i < j) if take == 1 else (i < j) | (part[0][of] != part[2][of])
+        ok = i < j  # of two ranges that differ the first lies before the other
         i, j = i[ok], j[ok]
         near = np.bitwise_count(keys[i] ^ keys[j]) <= budget
         if near.any():
@@ -243,3 +244,148 @@ def link_documents(docs: DataFrame, size: int = 3, budget: int = 3) -> DataFrame
     least = settle(placed.groupBy("root").agg(F.min("first").alias("component_id")), "component_ids")
     of = settle(placed.join(least.hint("merge"), "root").select("fp", "component_id"), "fingerprint_components")
     return made.join(of.hint("merge"), "fp").select("doc_id", "fp", "component_id")
+
+
+#: Longs of a sketch, and its tables of 32 bits each.
+SKETCH = 4
+TABLES = 2 * SKETCH
+SEEDS = np.array([0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB, 0xD6E8FEB86659FD93], np.uint64)
+SKETCHES = "id long, d1 long, d2 long, " + ", ".join(f"s{k} long" for k in range(SKETCH))
+
+
+def sketches(docs: DataFrame, size: int) -> DataFrame:
+    """Of (id, text): a 128-bit digest of the set of shingles and a 256-bit SimHash of it, each shingle once."""
+
+    def run(batches):
+        for batch in batches:
+            digests, columns, held, sizes = [], [[] for _ in range(SKETCH)], [], []
+
+            def close():
+                h, n = np.concatenate(held), np.array(sizes)
+                for k in range(SKETCH):
+                    x = (h ^ (h >> np.uint64(31))) * SEEDS[k]
+                    columns[k].append(bit_majority((x ^ (x >> np.uint64(29))) * SEEDS[(k + 1) % SKETCH], n))
+                held.clear()
+                sizes.clear()
+
+            for text in batch.column(1):
+                h = np.unique(shingle_hashes(text.as_py(), size))
+                digests.append(xxhash.xxh3_128_digest(h.tobytes()))
+                held.append(h)
+                sizes.append(len(h))
+                if sum(sizes) > 1 << 20:
+                    close()
+            if sizes:
+                close()
+            d = np.frombuffer(b"".join(digests), np.int64).reshape(-1, 2)
+            arrays = [batch.column(0), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy())]
+            arrays += [pa.array(np.concatenate(c).view(np.int64) if c else np.zeros(0, np.int64)) for c in columns]
+            yield pa.RecordBatch.from_arrays(arrays, [f.split()[0] for f in SKETCHES.split(", ")])
+
+    return docs.mapInArrow(run, SKETCHES)
+
+
+def sketch_limit(similarity: float, bits: int = 64 * SKETCH, deviations: float = 4.0) -> int:
+    """Differing sketch bits up to which two sets may be as alike as ``similarity``."""
+    p = math.acos(min(1.0, 2 * similarity / (1 + similarity))) / math.pi
+    return math.ceil(bits * p + deviations * math.sqrt(bits * p * (1 - p)))
+
+
+def candidate_links(nodes: DataFrame, similarity: float, budget: int = 3) -> DataFrame:
+    """Candidate links (u, v) of nodes (id, s0..): spanning forests, least sketch distance first, of each group of each table."""
+    width = prefix_bits(nodes.count(), 32 // (budget + 1))
+    block, limit = 32 // (budget + 1), sketch_limit(similarity)
+    names = ["id", *(f"s{k}" for k in range(SKETCH))]
+    low = np.uint64(0xFFFFFFFF)
+
+    def table_key(sketch: np.ndarray, t: int, b: int) -> np.ndarray:
+        """The 32 bits of table ``t`` with block ``b`` first, in the high half."""
+        x = (sketch >> np.uint64(32 * (t % 2))) & low
+        turn = np.uint64(block * b)
+        return (((x << turn) | (x >> (np.uint64(32) - turn))) & low) << np.uint64(32) if b else x << np.uint64(32)
+
+    def deal(batches):
+        for batch in batches:
+            s = [batch.column(1 + k).to_numpy().view(np.uint64) for k in range(SKETCH)]
+            for t in range(TABLES):
+                for b in range(budget + 1):
+                    head = table_key(s[t // 2], t, b) >> np.uint64(64 - width) if width else np.zeros(batch.num_rows, np.uint64)
+                    g = (head.astype(np.int64) * TABLES + t) * (budget + 1) + b
+                    yield pa.RecordBatch.from_arrays([pa.array(g), *batch.columns], ["g", *names])
+
+    def join(group: pa.Table) -> pa.Table:
+        g = group.column("g")[0].as_py()
+        t, b = g // (budget + 1) % TABLES, g % (budget + 1)
+        ids = group.column("id").to_numpy()
+        s = np.array([group.column(f"s{k}").to_numpy().view(np.uint64) for k in range(SKETCH)])
+        keys = table_key(s[t // 2], t, b)
+        at = np.argsort(keys, kind="stable")
+        keys, ids, s = keys[at], ids[at], s[:, at]
+        forest = Forest(len(ids))
+        for i, j in trie_pairs(keys, budget, 32):
+            w = np.bitwise_count(s[:, i] ^ s[:, j]).sum(axis=0, dtype=np.int32)
+            ok = w <= limit
+            if ok.any():
+                forest.add(i[ok], j[ok], w[ok])
+        u, v = ids[forest.u], ids[forest.v]
+        return pa.table({"u": np.maximum(u, v), "v": np.minimum(u, v)})
+
+    dealt = nodes.select(*names).mapInArrow(deal, "g long, " + ", ".join(f"{n} long" for n in names))
+    return dealt.groupBy("g").applyInArrow(join, "u long, v long").filter("u <> v").distinct()
+
+
+def verified(links: DataFrame, docs: DataFrame, size: int, similarity: float) -> DataFrame:
+    """The links (u, v) whose documents' (id, text) sets of shingles have a Jaccard similarity of at least ``similarity``."""
+
+    def sets(batches):
+        for batch in batches:
+            made = [np.unique(shingle_hashes(t.as_py(), size)).tobytes() for t in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(made, pa.binary())], ["id", "hashes"])
+
+    def alike(batches):
+        for batch in batches:
+            keep = []
+            for a, b in zip(batch.column(2), batch.column(3)):
+                x, y = np.frombuffer(a.as_py(), np.uint64), np.frombuffer(b.as_py(), np.uint64)
+                common = len(np.intersect1d(x, y, assume_unique=True))
+                keep.append(common >= similarity * (len(x) + len(y) - common))
+            mask = pa.array(keep, pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], ["u", "v"])
+
+    ends = settle(links.select(F.col("u").alias("id")).union(links.select(F.col("v").alias("id"))).distinct(), "link_ends")
+    held = settle(docs.join(either_way(ends), "id").mapInArrow(sets, "id long, hashes binary").dropDuplicates(["id"]), "shingle_sets")
+    one = links.join(held.select(F.col("id").alias("u"), F.col("hashes").alias("a")).hint("merge"), "u")
+    both = one.join(held.select(F.col("id").alias("v"), F.col("hashes").alias("b")).hint("merge"), "v")
+    return both.select("u", "v", "a", "b").mapInArrow(alike, "u long, v long")
+
+
+def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
+    """(doc_id, group_id) of every different non-null doc_id: the least doc_id that verified links reach.
+
+    Equal sets of shingles are one node.  Eight tables of 32 bits, three of which may differ, find two documents at a
+    similarity of 0.8 with a chance of 0.9 or so, at 0.85 of 0.98, at 0.9 of 0.999; a verified link is exact.
+    """
+    texts = docs.filter("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("id"), "text")
+    made = settle(sketches(texts, size), "sketches")
+    sums = ["d1", "d2", *(f"s{k}" for k in range(SKETCH))]
+    nodes = settle(made.groupBy(*sums).agg(F.min("id").alias("id")), "shingle_set_nodes")
+    candidates = settle(candidate_links(nodes, similarity), "candidate_links")
+    found = settle(components(settle(verified(candidates, texts, size, similarity), "verified_links")), "near_components")
+    grouped = nodes.join(found.withColumnRenamed("u", "id").hint("merge"), "id", "left").select("d1", "d2", F.coalesce("root", "id").alias("group_id"))
+    members = made.select("id", "d1", "d2").join(settle(grouped, "node_groups").hint("merge"), ["d1", "d2"])
+    return members.groupBy(F.col("id").alias("doc_id")).agg(F.min("group_id").alias("group_id"))
+
+
+def keep_one(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
+    """``docs`` with one document of each group of near-duplicates, that of the least doc_id.
+
+    Rows of null doc_id stay; of rows that share a doc_id the one whose text hashes lowest stays.
+    """
+    groups = settle(near_duplicates(docs, size, similarity), "near_groups")
+    gone = settle(groups.filter("doc_id <> group_id").select(F.col("doc_id").alias("gone_")), "near_removed")
+    kept = docs.join(either_way(gone), docs["doc_id"].cast("long") == F.col("gone_"), "left_anti")
+    if docs.filter("doc_id IS NOT NULL").count() > groups.count():
+        order = Window.partitionBy("id").orderBy(F.xxhash64("row.text"))
+        packed = kept.select(F.struct("*").alias("row"), F.col("doc_id").alias("id")).withColumn("nth", F.row_number().over(order))
+        kept = packed.filter("id IS NULL OR nth = 1").select("row.*")
+    return kept
