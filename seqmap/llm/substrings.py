@@ -215,7 +215,7 @@ def bucket_firsts(pieces: DataFrame, window: int) -> DataFrame:
     return dealt.mapInArrow(run, "sk binary, firsts array<long>")
 
 
-def remove_repeats(docs: DataFrame, window: int = 50, gram: int = 16, hot: int = 5000) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = 50, gram: int = 16, hot: int = 2000) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 of every row: words of windows that also start in a document of smaller doc_id go."""
     keyed = docs.select(
         F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("id"), F.xxhash64("text").alias("th"), F.coalesce("text", F.lit("")).alias("text")
