@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import replace
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -387,8 +388,6 @@ def invalid_mappings(spark: SparkSession, d: str) -> DataFrame:
 @query(f"{EDIT} SELECT read_id, min(dist)::INT AS dist FROM starts GROUP BY read_id")
 def bit_parallel_distance(spark: SparkSession, d: str) -> DataFrame:
     """Least distance of every mapped read, by the bit-parallel aligner over the windows of its candidates."""
-    import pandas as pd
-
     reads, ref = T.real_reads(spark, d), _ref(spark, d)
     wins = verify.windows(mapper.candidate_positions(reads, _index(spark, d), Config()), reads, ref, K, L)
 

@@ -56,11 +56,16 @@ def simulated_reads(ref: DataFrame, length: int, edits: int, every: int = 10, al
         turned = lambda x: F.translate(x, "ACGT", "CGTA")
     else:
         turned = lambda x: F.translate(x, "abcdefghijklmnopqrstuvwxyz", "bcdefghijklmnopqrstuvwxyza")
-    for j in range(edits):
-        at = (j + 1) * length // (edits + 2)
-        head, symbol, tail = F.substring(read, F.lit(1), F.lit(at)), F.substring(read, F.lit(at + 1), F.lit(1)), F.substring(read, F.lit(at + 2), F.lit(length * 2))
-        done = [F.concat(head, turned(symbol), tail), F.concat(head, tail), F.concat(head, symbol, turned(symbol), tail)][j % 3]
-        read = F.when(F.col("n_edits") > j, done).otherwise(read)
+
+    def edited(acc, j):
+        at = F.floor((j + 1) * length / (edits + 2)).cast("int")
+        head, symbol, tail = F.substring(acc, F.lit(1), at), F.substring(acc, at + 1, F.lit(1)), F.substring(acc, at + 2, F.lit(length * 2))
+        new = F.when(j % 3 == 0, F.concat(head, turned(symbol), tail)).when(j % 3 == 1, F.concat(head, tail)).otherwise(F.concat(head, symbol, turned(symbol), tail))
+        return F.when(F.col("n_edits") > j, new).otherwise(acc)
+
+    # A fold, not nested columns: each of those would repeat the one before several times.
+    if edits:
+        read = F.aggregate(F.sequence(F.lit(0), F.lit(edits - 1)), read, edited)
     return base.select("read_id", F.substring(read, F.lit(1), F.lit(length)).alias("seq"), F.col("read_id").alias("origin_ref"), "origin_pos", "n_edits")
 
 
