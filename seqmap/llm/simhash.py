@@ -11,7 +11,8 @@ The bits are dealt to the blocks in order of balance, so that skewed bits do not
 
 ``fingerprints``/``link_documents`` serve any shingle size over all shingles; ``near_duplicates`` links documents whose
 sets of shingles are alike by Jaccard: several short tables of independent bits find candidates, a longer sketch orders
-them, and every link of the forests is checked exactly on the shingle sets.
+them, and every link of the forests is checked exactly on the shingle sets; then all candidates between the components
+that these links leave are checked too, so no forest of unchecked candidates loses a link.
 
 Edge cases: null texts and texts without words have fingerprint zero, which links like any other; fewer words than
 a shingle make one shingle; repeated rows and copies share one fingerprint and so one node; rows of null
@@ -291,11 +292,14 @@ def sketch_limit(similarity: float, bits: int = 64 * SKETCH, deviations: float =
     return math.ceil(bits * p + deviations * math.sqrt(bits * p * (1 - p)))
 
 
-def candidate_links(nodes: DataFrame, similarity: float, budget: int = 3) -> DataFrame:
-    """Candidate links (u, v) of nodes (id, s0..): spanning forests, least sketch distance first, of each group of each table."""
+def candidate_links(nodes: DataFrame, similarity: float, budget: int = 3, apart: str | None = None) -> DataFrame:
+    """Candidate links (u, v) of nodes (id, s0..): spanning forests, least sketch distance first, of each group of each table.
+
+    With a column ``apart``: all candidates whose nodes differ in it, and no forest.
+    """
     width = prefix_bits(nodes.count(), 32 // (budget + 1))
     block, limit = 32 // (budget + 1), sketch_limit(similarity)
-    names = ["id", *(f"s{k}" for k in range(SKETCH))]
+    names = ["id", *(f"s{k}" for k in range(SKETCH)), *([apart] if apart else [])]
     low = np.uint64(0xFFFFFFFF)
 
     def table_key(sketch: np.ndarray, t: int, b: int) -> np.ndarray:
@@ -321,13 +325,16 @@ def candidate_links(nodes: DataFrame, similarity: float, budget: int = 3) -> Dat
         keys = table_key(s[t // 2], t, b)
         at = np.argsort(keys, kind="stable")
         keys, ids, s = keys[at], ids[at], s[:, at]
-        forest = Forest(len(ids))
+        parts = group.column(apart).to_numpy()[at] if apart else ids
+        forest, found = Forest(len(ids)), [np.zeros((2, 0), np.int64)]
         for i, j in trie_pairs(keys, budget, 32):
             w = np.bitwise_count(s[:, i] ^ s[:, j]).sum(axis=0, dtype=np.int32)
-            ok = w <= limit
-            if ok.any():
+            ok = (w <= limit) & (parts[i] != parts[j])
+            if apart:
+                found.append(np.array([i[ok], j[ok]]))
+            elif ok.any():
                 forest.add(i[ok], j[ok], w[ok])
-        u, v = ids[forest.u], ids[forest.v]
+        u, v = ids[np.concatenate(found, axis=1)] if apart else (ids[forest.u], ids[forest.v])
         return pa.table({"u": np.maximum(u, v), "v": np.minimum(u, v)})
 
     dealt = nodes.select(*names).mapInArrow(deal, "g long, " + ", ".join(f"{n} long" for n in names))
@@ -370,7 +377,14 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8) ->
     sums = ["d1", "d2", *(f"s{k}" for k in range(SKETCH))]
     nodes = settle(made.groupBy(*sums).agg(F.min("id").alias("id")), "shingle_set_nodes")
     candidates = settle(candidate_links(nodes, similarity), "candidate_links")
-    found = settle(components(settle(verified(candidates, texts, size, similarity), "verified_links")), "near_components")
+    links = settle(verified(candidates, texts, size, similarity), "verified_links")
+    found = settle(components(links), "near_components")
+    # A forest may hold links that fail and leave out ones that do not: all candidates between components are tried.
+    placed = nodes.join(found.withColumnRenamed("u", "id").hint("merge"), "id", "left").withColumn("apart", F.coalesce("root", "id"))
+    rest = settle(candidate_links(settle(placed.drop("root"), "placed_nodes"), similarity, apart="apart"), "candidates_left")
+    more = settle(verified(rest, texts, size, similarity), "verified_left")
+    if not more.isEmpty():
+        found = settle(components(links.unionByName(more)), "near_components")
     grouped = nodes.join(found.withColumnRenamed("u", "id").hint("merge"), "id", "left").select("d1", "d2", F.coalesce("root", "id").alias("group_id"))
     members = made.select("id", "d1", "d2").join(settle(grouped, "node_groups").hint("merge"), ["d1", "d2"])
     return members.groupBy(F.col("id").alias("doc_id")).agg(F.min("group_id").alias("group_id"))

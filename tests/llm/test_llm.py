@@ -247,6 +247,47 @@ def test_near_duplicates_by_brute_force(spark):
     assert {3, 4} <= kept and len({7, 8} & kept) == 1
 
 
+def _variants(seed: int, length: int, tight: int, loose: int, groups: int):
+    """Texts of different words by group: a base, variants of one changed word, and variants of four to six."""
+    rng = np.random.default_rng(seed)
+    rows = []
+    for g in range(groups):
+        for edits in [0, *[1] * tight, *rng.integers(4, 7, loose).tolist()]:
+            words = [f"g{g}w{i}" for i in range(length)]
+            for at in rng.choice(length, edits, replace=False):
+                words[at] = f"x{rng.integers(1 << 40)}"
+            rows.append((len(rows), " ".join(words)))
+    return rows
+
+
+def _linked(rows, size: int = 5, similarity: float = 0.8) -> dict:
+    """The least id that links of all pairs reach."""
+    sets = [set(simhash.shingle_hashes(t, size).tolist()) for _, t in rows]
+    root = list(range(len(rows)))
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    holders = {}
+    for i, one in enumerate(sets):
+        for h in one:
+            holders.setdefault(h, []).append(i)
+    for i, j in {(i, j) for held in holders.values() for i in held for j in held if i < j}:
+        if (a := top(i)) != (b := top(j)):
+            common = len(sets[i] & sets[j])
+            if common >= similarity * (len(sets[i]) + len(sets[j]) - common):
+                root[max(a, b)] = min(a, b)
+    return {rows[i][0]: rows[top(i)][0] for i in range(len(rows))}
+
+
+def test_links_that_fail_do_not_hide_others(spark):
+    rows = _variants(seed=1, length=204, tight=20, loose=2, groups=30)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r.doc_id: r.group_id for r in simhash.near_duplicates(docs).collect()} == _linked(rows)
+
+
 @pytest.mark.parametrize("where", ["small", "edges"])
 def test_pipeline(spark, edges, where):
     sf_dir = SMALL if where == "small" else edges
