@@ -10,9 +10,8 @@ weight), so a group of copies never becomes all its pairs, and connectivity is k
 The bits are dealt to the blocks in order of balance, so that skewed bits do not make large groups.
 
 ``fingerprints``/``link_documents`` serve any shingle size over all shingles; ``near_duplicates`` links documents whose
-sets of shingles are alike by Jaccard: several short tables of independent bits find candidates, a longer sketch orders
-them, and every link of the forests is checked exactly on the shingle sets; then all candidates between the components
-that these links leave are checked too, so no forest of unchecked candidates loses a link.
+sets of shingles are alike by Jaccard, all of them: prefixes of the sets in one order of all shingles, rare ones first,
+find the candidates, bounds by size and place thin them, and every link is checked exactly on the shingle sets.
 
 Edge cases: null texts and texts without words have fingerprint zero, which links like any other; fewer words than
 a shingle make one shingle; repeated rows and copies share one fingerprint and so one node; rows of null
@@ -28,7 +27,7 @@ from itertools import repeat
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -247,98 +246,115 @@ def link_documents(docs: DataFrame, size: int = 3, budget: int = 3) -> DataFrame
     return made.join(of.hint("merge"), "fp").select("doc_id", "fp", "component_id")
 
 
-#: Longs of a sketch, and its tables of 32 bits each.
-SKETCH = 4
-TABLES = 2 * SKETCH
-SEEDS = np.array([0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB, 0xD6E8FEB86659FD93], np.uint64)
-SKETCHES = "id long, d1 long, d2 long, " + ", ".join(f"s{k} long" for k in range(SKETCH))
+#: Documents looked at for frequent shingles (or one in ``SAMPLE_SHARE``, if more), in how many of them a shingle must be, and most kept.
+SAMPLE, SAMPLE_SHARE, SAMPLE_HOLDERS, MOST_FREQUENT = 1 << 13, 64, 8, 1 << 16
+#: Nodes that those of a group of near-duplicates are first linked to, more or less: each is one more check a node, each too few leaves more to pair in full.
+PIVOTS = 2
+PREFIXES = "id long, d1 long, d2 long, n int, prefix array<long>"
+#: Allowance for binary fractions; only ever lets more pairs be checked.
+SLACK = 1e-9
 
 
-def sketches(docs: DataFrame, size: int) -> DataFrame:
-    """Of (id, text): a 128-bit digest of the set of shingles and a 256-bit SimHash of it, each shingle once."""
+def frequent_shingles(docs: DataFrame, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes, ascending, of frequent shingles of (id, text) and their class (the more holders, the higher), by a sample.
+
+    They only order the shingles: any set of them gives the same links.
+    """
+    n = docs.count()
+    share = max(1, min(SAMPLE_SHARE, n // SAMPLE))
 
     def run(batches):
         for batch in batches:
-            digests, columns, held, sizes = [], [[] for _ in range(SKETCH)], [], []
+            for text in batch.column(1):
+                yield pa.RecordBatch.from_arrays([pa.array(np.unique(shingle_hashes(text.as_py(), size)).view(np.int64))], ["h"])
+
+    sample = docs.filter(F.pmod(F.xxhash64("id"), F.lit(share)) == 0)
+    held = sample.mapInArrow(run, "h long").groupBy("h").agg(F.count("*").alias("c")).filter(F.col("c") >= SAMPLE_HOLDERS)
+    got = held.orderBy(F.desc("c"), "h").limit(MOST_FREQUENT).toArrow()
+    h, c = got.column("h").to_numpy().view(np.uint64), got.column("c").to_numpy()
+    at = np.argsort(h)
+    return h[at], np.frexp(c[at].astype(float))[1]
+
 
-            def close():
-                h, n = np.concatenate(held), np.array(sizes)
-                for k in range(SKETCH):
-                    x = (h ^ (h >> np.uint64(31))) * SEEDS[k]
-                    columns[k].append(bit_majority((x ^ (x >> np.uint64(29))) * SEEDS[(k + 1) % SKETCH], n))
-                held.clear()
-                sizes.clear()
+def prefixes(docs: DataFrame, size: int, similarity: float) -> DataFrame:
+    """Of (id, text): a 128-bit digest of the set of shingles, its size, and as many of its first shingles, rare ones before frequent
+    ones, that two sets as alike as ``similarity`` must share one of them."""
+    often, classes = frequent_shingles(docs, size)
 
+    def first(h: np.ndarray) -> np.ndarray:
+        keep = len(h) - math.ceil(similarity * len(h) - SLACK) + 1 if len(h) else 0  # as prefix_size
+        if len(often):
+            at = np.minimum(np.searchsorted(often, h), len(often) - 1)
+            h = h[np.lexsort((h, np.where(often[at] == h, classes[at], 0)))]
+        return h[:keep]
+
+    def run(batches):
+        for batch in batches:
+            digests, sizes, kept = [], [], []
             for text in batch.column(1):
                 h = np.unique(shingle_hashes(text.as_py(), size))
                 digests.append(xxhash.xxh3_128_digest(h.tobytes()))
-                held.append(h)
                 sizes.append(len(h))
-                if sum(sizes) > 1 << 20:
-                    close()
-            if sizes:
-                close()
+                kept.append(first(h).view(np.int64))
+            if not sizes:
+                continue
             d = np.frombuffer(b"".join(digests), np.int64).reshape(-1, 2)
-            arrays = [batch.column(0), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy())]
-            arrays += [pa.array(np.concatenate(c).view(np.int64) if c else np.zeros(0, np.int64)) for c in columns]
-            yield pa.RecordBatch.from_arrays(arrays, [f.split()[0] for f in SKETCHES.split(", ")])
+            ends = np.concatenate([[0], np.cumsum([len(k) for k in kept])]).astype(np.int32)
+            lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(kept)))
+            arrays = [batch.column(0), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy()), pa.array(sizes, pa.int32()), lists]
+            yield pa.RecordBatch.from_arrays(arrays, [f.split()[0] for f in PREFIXES.split(", ")])
 
-    return docs.mapInArrow(run, SKETCHES)
+    return docs.mapInArrow(run, PREFIXES)
 
 
-def sketch_limit(similarity: float, bits: int = 64 * SKETCH, deviations: float = 4.0) -> int:
-    """Differing sketch bits up to which two sets may be as alike as ``similarity``."""
-    p = math.acos(min(1.0, 2 * similarity / (1 + similarity))) / math.pi
-    return math.ceil(bits * p + deviations * math.sqrt(bits * p * (1 - p)))
+def prefix_size(n: Column, similarity: float) -> Column:
+    """Length of the prefix of a set of ``n`` shingles, one at least."""
+    return n - F.ceil(n * similarity - SLACK) + 1
 
 
-def candidate_links(nodes: DataFrame, similarity: float, budget: int = 3, apart: str | None = None) -> DataFrame:
-    """Candidate links (u, v) of nodes (id, s0..): spanning forests, least sketch distance first, of each group of each table.
+def may_link(similarity: float, one: str, other: str) -> Column:
+    """Whether sets of sizes n that share the shingle at place i (from 0) of their orders may be as alike as ``similarity``, if it is the first they share."""
+    n, m, i, j = (F.col(f"{side}.{c}") for c in ("n", "i") for side in (one, other))
+    most = F.lit(1) + F.least(n - i, m - j) - 1
+    return (F.least(n, m) >= F.greatest(n, m) * similarity - SLACK) & (most * (1 + similarity) >= (n + m) * similarity - SLACK)
 
-    With a column ``apart``: all candidates whose nodes differ in it, and no forest.
-    """
-    width = prefix_bits(nodes.count(), 32 // (budget + 1))
-    block, limit = 32 // (budget + 1), sketch_limit(similarity)
-    names = ["id", *(f"s{k}" for k in range(SKETCH)), *([apart] if apart else [])]
-    low = np.uint64(0xFFFFFFFF)
 
-    def table_key(sketch: np.ndarray, t: int, b: int) -> np.ndarray:
-        """The 32 bits of table ``t`` with block ``b`` first, in the high half."""
-        x = (sketch >> np.uint64(32 * (t % 2))) & low
-        turn = np.uint64(block * b)
-        return (((x << turn) | (x >> (np.uint64(32) - turn))) & low) << np.uint64(32) if b else x << np.uint64(32)
+def shared_shingles(nodes: DataFrame) -> DataFrame:
+    """(h, id, n, i) of the prefixes' shingles that several nodes hold in theirs, and one of these, ``pivot`` (id, n, i), another by shingle."""
+    every = nodes.select("id", "n", F.posexplode("prefix").alias("i", "h"))
+    me = F.struct(F.xxhash64(F.pmod("h", F.lit(PIVOTS)), "id").alias("x"), "id", "n", "i")
+    several = settle(every.groupBy("h").agg(F.count("*").alias("c"), F.min(me).alias("pivot")).filter("c > 1").drop("c"), "shared_shingles")
+    return every.join(either_way(several), "h")
 
-    def deal(batches):
-        for batch in batches:
-            s = [batch.column(1 + k).to_numpy().view(np.uint64) for k in range(SKETCH)]
-            for t in range(TABLES):
-                for b in range(budget + 1):
-                    head = table_key(s[t // 2], t, b) >> np.uint64(64 - width) if width else np.zeros(batch.num_rows, np.uint64)
-                    g = (head.astype(np.int64) * TABLES + t) * (budget + 1) + b
-                    yield pa.RecordBatch.from_arrays([pa.array(g), *batch.columns], ["g", *names])
 
-    def join(group: pa.Table) -> pa.Table:
-        g = group.column("g")[0].as_py()
-        t, b = g // (budget + 1) % TABLES, g % (budget + 1)
-        ids = group.column("id").to_numpy()
-        s = np.array([group.column(f"s{k}").to_numpy().view(np.uint64) for k in range(SKETCH)])
-        keys = table_key(s[t // 2], t, b)
-        at = np.argsort(keys, kind="stable")
-        keys, ids, s = keys[at], ids[at], s[:, at]
-        parts = group.column(apart).to_numpy()[at] if apart else ids
-        forest, found = Forest(len(ids)), [np.zeros((2, 0), np.int64)]
-        for i, j in trie_pairs(keys, budget, 32):
-            w = np.bitwise_count(s[:, i] ^ s[:, j]).sum(axis=0, dtype=np.int32)
-            ok = (w <= limit) & (parts[i] != parts[j])
-            if apart:
-                found.append(np.array([i[ok], j[ok]]))
-            elif ok.any():
-                forest.add(i[ok], j[ok], w[ok])
-        u, v = ids[np.concatenate(found, axis=1)] if apart else (ids[forest.u], ids[forest.v])
-        return pa.table({"u": np.maximum(u, v), "v": np.minimum(u, v)})
-
-    dealt = nodes.select(*names).mapInArrow(deal, "g long, " + ", ".join(f"{n} long" for n in names))
-    return dealt.groupBy("g").applyInArrow(join, "u long, v long").filter("u <> v").distinct()
+def pivot_links(shared: DataFrame, similarity: float) -> DataFrame:
+    """Candidate links (u, v) of every node with its shingles' pivots."""
+    found = shared.select(F.struct("id", "n", "i").alias("a"), "pivot").filter("a.id <> pivot.id").filter(may_link(similarity, "a", "pivot"))
+    return found.select(F.greatest("a.id", "pivot.id").alias("u"), F.least("a.id", "pivot.id").alias("v")).distinct()
+
+
+#: Holders of a shingle that meet in one place; more are dealt to several, each pair to one.
+HOLDERS = 1 << 11
+
+
+def candidate_links(shared: DataFrame, roots: DataFrame, similarity: float) -> DataFrame:
+    """All candidate links (u, v) of nodes in different components (``roots``: u, root; a node without a row is its own)."""
+    placed = shared.join(roots.withColumnRenamed("u", "id").hint("merge"), "id", "left").select("h", "id", "n", "i", F.coalesce("root", "id").alias("root"))
+    placed = settle(placed, "placed_shingles")
+    apart = settle(placed.groupBy("h").agg(F.count("*").alias("c"), F.min("root").alias("a"), F.max("root").alias("z")).filter("a <> z").select("h", "c"), "apart_shingles")
+    held = placed.join(either_way(apart), "h").withColumn("parts", F.ceil(F.col("c") / HOLDERS).cast("int"))
+    held = held.withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
+    me = F.struct("id", "n", "i", "root")
+    # A holder goes to the pairs of parts that have its own; sides are told apart by the part, so each pair meets once.
+    left = held.select("h", me.alias("a"), F.col("part").alias("p"), F.explode(F.sequence("part", F.col("parts") - 1)).alias("q"))
+    right = held.select("h", me.alias("b"), F.col("part").alias("q"), F.explode(F.sequence(F.lit(0), F.col("part"))).alias("p"))
+    n, m = F.col("a.n"), F.col("b.n")
+    alike = F.least(n, m) >= F.greatest(n, m) * similarity - SLACK
+    meet = left.hint("merge").join(right, ["h", "p", "q"]).filter("a.root <> b.root AND (p < q OR a.id < b.id)").filter(alike)
+    # Of the prefix that ends first in the order, the other set can only hold what both prefixes share, and all of the rest.
+    rest = F.greatest(*(x - prefix_size(x, similarity) for x in (n, m)))
+    both = meet.select(F.greatest("a.id", "b.id").alias("u"), F.least("a.id", "b.id").alias("v"), (((n + m) * similarity - SLACK) / (1 + similarity) - rest).alias("least"))
+    return both.groupBy("u", "v").agg(F.count("*").alias("c"), F.first("least").alias("least")).filter("c >= least").select("u", "v")
 
 
 def verified(links: DataFrame, docs: DataFrame, size: int, similarity: float) -> DataFrame:
@@ -369,19 +385,17 @@ def verified(links: DataFrame, docs: DataFrame, size: int, similarity: float) ->
 def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
     """(doc_id, group_id) of every different non-null doc_id: the least doc_id that verified links reach.
 
-    Equal sets of shingles are one node.  Eight tables of 32 bits, three of which may differ, find two documents at a
-    similarity of 0.8 with a chance of 0.9 or so, at 0.85 of 0.98, at 0.9 of 0.999; a verified link is exact.
+    Equal sets of shingles are one node.  No link is missed: two sets as alike as ``similarity`` share one of the first shingles of
+    both, in any order of all shingles.  Nodes are first linked to a few others by shingle; what these leave apart is then
+    paired in full.
     """
     texts = docs.filter("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("id"), "text")
-    made = settle(sketches(texts, size), "sketches")
-    sums = ["d1", "d2", *(f"s{k}" for k in range(SKETCH))]
-    nodes = settle(made.groupBy(*sums).agg(F.min("id").alias("id")), "shingle_set_nodes")
-    candidates = settle(candidate_links(nodes, similarity), "candidate_links")
-    links = settle(verified(candidates, texts, size, similarity), "verified_links")
+    made = settle(prefixes(texts, size, similarity), "prefixes")
+    nodes = settle(made.groupBy("d1", "d2").agg(F.min_by(F.struct("id", "n", "prefix"), "id").alias("node")).select("d1", "d2", "node.*"), "shingle_set_nodes")
+    shared = settle(shared_shingles(nodes), "shared_holders")
+    links = settle(verified(settle(pivot_links(shared, similarity), "pivot_links"), texts, size, similarity), "verified_links")
     found = settle(components(links), "near_components")
-    # A forest may hold links that fail and leave out ones that do not: all candidates between components are tried.
-    placed = nodes.join(found.withColumnRenamed("u", "id").hint("merge"), "id", "left").withColumn("apart", F.coalesce("root", "id"))
-    rest = settle(candidate_links(settle(placed.drop("root"), "placed_nodes"), similarity, apart="apart"), "candidates_left")
+    rest = settle(candidate_links(shared.drop("pivot"), found, similarity), "candidate_links")
     more = settle(verified(rest, texts, size, similarity), "verified_left")
     if not more.isEmpty():
         found = settle(components(links.unionByName(more)), "near_components")

@@ -288,6 +288,21 @@ def test_links_that_fail_do_not_hide_others(spark):
     assert {r.doc_id: r.group_id for r in simhash.near_duplicates(docs).collect()} == _linked(rows)
 
 
+def test_no_near_duplicate_is_missed(spark, monkeypatch):
+    """Short texts at exactly 0.8, pairs about it, a shingle that many hold; holders dealt to several places give the same."""
+    rows = []
+    for g in range(150):
+        words = [f"p{g}w{i}" for i in range(9)]
+        rows += [(2 * g, " ".join(words[:8])), (2 * g + 1, " ".join(words))]
+    rows += [(1000 + i, t) for i, t in _variants(seed=2, length=94, tight=3, loose=3, groups=30)]
+    rows += [(5000 + i, f"a b c d e f u{i} v{i} w{i % 7}") for i in range(50)]
+    docs, want = spark.createDataFrame(rows, "doc_id long, text string"), _linked(rows)
+    assert {r.doc_id: r.group_id for r in simhash.near_duplicates(docs).collect()} == want
+    monkeypatch.setattr(simhash, "HOLDERS", 3)
+    monkeypatch.setattr(simhash, "MOST_FREQUENT", 0)
+    assert {r.doc_id: r.group_id for r in simhash.near_duplicates(docs).collect()} == want
+
+
 @pytest.mark.parametrize("where", ["small", "edges"])
 def test_pipeline(spark, edges, where):
     sf_dir = SMALL if where == "small" else edges
