@@ -10,7 +10,8 @@ of the one before (hashes under ever smaller powers of two).  In each family a d
 has one of its terms: those terms, distinct and sorted, are hashed.  So long and short texts alike get hashes of a few
 terms, and an edit leaves as many of them as its share of the terms.
 
-A document without a term in the band gets one hash of all its distinct terms instead.
+A document with few terms in the band, or with few for its length, also gets such hashes (marked a) of all its distinct
+terms.  So copies that are a large share of all documents, whose common terms are too frequent for the band, still match.
 
 Edge cases: a null text counts as empty; an empty text has a fingerprint of its own, equal for all empty ones; equal
 texts have equal fingerprints; rows that repeat doc_id and text are one document in the order of documents and each
@@ -27,6 +28,8 @@ from pyspark.sql.window import Window
 from .base import ascii_lower, once, settle
 
 FAMILY_BITS = 5
+#: Band terms, and their share of all of a document's terms, below which all terms are used too.
+FEW, FEW_SHARE = 4, 0.125
 SPLIT = r"[\x20\x09-\x0D]+"
 
 
@@ -97,25 +100,33 @@ def _hex(h: Column) -> Column:
     return F.substring(F.lpad(F.lower(F.hex(h)), 16, "0"), 1, 8)
 
 
-def with_fingerprint(df: DataFrame, text: str, out: str, lex: Lookup) -> DataFrame:
-    """``df`` with the fingerprint of column ``text``: entries of a family and eight hex digits, joined by blanks."""
-    df = once(df, _all=term_hashes(F.col(text)))
-    df = once(df, _in=F.sort_array(F.filter("_all", lex.contains)))
+def with_entries(df: DataFrame, terms: str, out: str, mark: str) -> DataFrame:
+    """``df`` with an array of entries ``mark``family:hash of a column of sorted terms."""
     # Sorted hashes lie family by family, each from its smallest on.
-    places = F.when(F.size("_in") > 0, F.sequence(F.lit(0), F.size("_in") - 1)).otherwise(F.array().cast("array<int>"))
-    at = lambda i: F.get("_in", i)
+    places = F.when(F.size(terms) > 0, F.sequence(F.lit(0), F.size(terms) - 1)).otherwise(F.array().cast("array<int>"))
+    at = lambda i: F.get(terms, i)
     df = once(df, _heads=F.filter(places, lambda i: (i == 0) | (_family(at(i)) != _family(at(i - 1)))))
 
     def entry(p: Column, j: Column) -> Column:
-        own = F.slice("_in", p + 1, F.coalesce(F.get("_heads", j + 1), F.size("_in")) - p)
+        own = F.slice(terms, p + 1, F.coalesce(F.get("_heads", j + 1), F.size(terms)) - p)
         low_bits = F.lit((1 << (64 - FAMILY_BITS)) - 1)
         width = lambda h: F.length(F.bin(h.bitwiseAND(low_bits)))
         subset = F.filter(own, lambda h: width(h) == width(at(p)))
-        return F.concat(_family(at(p)).cast("string"), F.lit(":"), _hex(F.xxhash64(subset)))
+        return F.concat(F.lit(mark), _family(at(p)).cast("string"), F.lit(":"), _hex(F.xxhash64(subset)))
+
+    return once(df, **{out: F.transform("_heads", entry)}).drop("_heads")
 
-    whole = F.concat(F.lit("all:"), _hex(F.xxhash64(F.sort_array("_all"))))
-    made = F.when(F.size("_heads") > 0, F.array_join(F.transform("_heads", entry), " ")).otherwise(whole)
-    return df.withColumn(out, made).drop("_all", "_in", "_heads")
+
+def with_fingerprint(df: DataFrame, text: str, out: str, lex: Lookup) -> DataFrame:
+    """``df`` with the fingerprint of column ``text``: entries of a family and eight hex digits, joined by blanks."""
+    df = once(df, _all=term_hashes(F.col(text)))
+    df = once(df, _in=F.sort_array(F.filter("_all", lex.contains)))
+    few = (F.size("_in") < FEW) | (F.size("_in") < FEW_SHARE * F.size("_all"))
+    df = once(df, _more=F.when(few, F.sort_array("_all")).otherwise(F.array().cast("array<bigint>")))
+    df = with_entries(with_entries(df, "_in", "_band", ""), "_more", "_whole", "a")
+    # Only a text without a word has no entry.
+    entries = F.when(F.size("_all") > 0, F.array_join(F.concat("_band", "_whole"), " "))
+    return df.withColumn(out, F.coalesce(entries, F.lit("none:"))).drop("_all", "_in", "_more", "_band", "_whole")
 
 
 def likeness(a: Column, b: Column) -> Column:

@@ -132,6 +132,17 @@ def test_fingerprints(spark, edges, where):
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 
 
+def test_fingerprints_of_a_large_group_of_near_copies(spark, tmp_path):
+    """Copies that hold a third of all rows have their common terms above the band, and each one or two words of its own."""
+    rows = [(3 * g + k, " ".join(f"w{g}x{k}y{i}" for i in range(60)), "en", "web") for g in range(100) for k in (1, 2)]
+    rows += [(3 * g, " ".join([*(f"c{i}" for i in range(58)), f"own{g}", f"own{g // 2}"]), "en", "web") for g in range(100)]
+    _documents(rows, tmp_path)
+    made = {r.doc_id: r.fingerprint for r in QUERIES["op4_fingerprints"](spark, str(tmp_path)).collect()}
+    parts = [set(made[3 * g].split()) for g in range(100)]
+    assert min(len(a & b) / len(a | b) for a, b in zip(parts, parts[1:])) > 0.5
+    assert not set(made[1].split()) & set(made[2].split())
+
+
 @pytest.mark.parametrize("where", ["small", "edges"])
 def test_secrets_base_by_brute_force(spark, edges, where):
     sf_dir = SMALL if where == "small" else edges
