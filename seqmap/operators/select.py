@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 from ..functions.cost import tiles, work
 from ..functions.encode import gram_codes, packed_rows
 from ..session import ship
+from . import index as grams
 from .index import GramIndex
 
 SIGNATURES = "read_id long, sig_no int, b int, e int, cost long, tiles array<struct<off:int,gram:long,freq:long>>"
@@ -141,22 +142,24 @@ def signatures(reads: DataFrame, index: GramIndex, choice: Choice, chunk: int =
     """(read_id, sig_no, b, e, cost, tiles) of all reads (read_id, seq) that are long enough; others give no row."""
     spark = reads.sparkSession
     ship(spark)
-    told = spark.sparkContext.broadcast(index.dense)
+    joined = index.codes > grams.DENSE
+    told = None if joined else spark.sparkContext.broadcast(index.dense)
     q, alphabet, n = index.q, index.alphabet, choice.count
 
     def run(batches):
-        dense = told.value
+        dense = None if joined else told.value
         for batch in batches:
             raw, offsets = packed_rows(batch.column(1))
             ids, sizes = batch.column(0).to_numpy(zero_copy_only=False), np.diff(offsets)
             code, row, pos = gram_codes(raw, offsets, q, alphabet)
             whole = np.bincount(row, minlength=len(sizes)) == np.maximum(sizes - q + 1, 0)  # no symbol outside the alphabet
             firsts = np.searchsorted(row, np.arange(len(sizes)))
+            vectors = batch.column(2) if joined else None
             for length in np.unique(sizes[(sizes >= n * q) & whole]):
                 mine = np.flatnonzero((sizes == length) & whole)
                 for part in np.array_split(mine, -(-len(mine) // chunk)):
                     codes = code[firsts[part][:, None] + np.arange(length - q + 1)]
-                    freqs = dense[codes]
+                    freqs = np.array([vectors[int(r)].as_py() for r in part], np.int64) if joined else dense[codes]
                     chosen, costs = choose(freqs, q, choice, int(length))
                     out = {k: [] for k in ("read_id", "sig_no", "b", "e", "cost", "tiles")}
                     for r in range(len(part)):
@@ -168,7 +171,10 @@ def signatures(reads: DataFrame, index: GramIndex, choice: Choice, chunk: int =
                     kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.list_(pa.struct([("off", pa.int32()), ("gram", pa.int64()), ("freq", pa.int64())]))]
                     yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), kinds)], list(out))
 
-    return reads.select(F.col("read_id").cast("long"), "seq").mapInArrow(run, SIGNATURES)
+    given = reads.select(F.col("read_id").cast("long"), "seq")
+    if joined:
+        given = given.join(frequency_vectors(given, index), "read_id").select("read_id", "seq", "freqs")
+    return given.mapInArrow(run, SIGNATURES)
 
 
 def read_costs(sigs: DataFrame) -> DataFrame:
@@ -181,6 +187,6 @@ def frequency_vectors(reads: DataFrame, index: GramIndex) -> DataFrame:
     """(read_id, freqs array) by a join, for codes too many for a dense array."""
     from ..functions.encode import explode_grams
 
-    grams = explode_grams(reads, "read_id", "seq", index.q, index.alphabet)
-    joined = grams.join(index.freqs, "gram", "left").select("read_id", F.struct("pos", F.coalesce("freq", F.lit(0).cast("long")).alias("freq")).alias("f"))
+    every = explode_grams(reads, "read_id", "seq", index.q, index.alphabet)
+    joined = every.join(index.freqs, "gram", "left").select("read_id", F.struct("pos", F.coalesce("freq", F.lit(0).cast("long")).alias("freq")).alias("f"))
     return joined.groupBy("read_id").agg(F.array_sort(F.collect_list("f")).alias("fs")).select("read_id", F.transform("fs", lambda x: x["freq"]).alias("freqs"))

@@ -557,7 +557,7 @@ def sweep_gram_length(spark: SparkSession, d: str) -> DataFrame:
     out = None
     for k in (5, 6, 7):
         for q in (8, q_good(L, k), q_upper(L, k)):
-            one = _counts(spark, d, {"variable_k2": Config(k=k)}, min(q, 12))
+            one = _counts(spark, d, {"variable_k2": Config(k=k)}, q)
             out = one if out is None else out.unionByName(one)
     return out
 

@@ -142,3 +142,16 @@ def test_text_formats(spark, tmp_path):
     T.write_fastq(rows, str(tmp_path / "fq"))
     assert {tuple(r) for r in T.read_fasta(spark, str(tmp_path / "fa")).collect()} == {("a", "ACGT"), ("b", "GG")}
     assert {tuple(r) for r in T.read_fastq(spark, str(tmp_path / "fq")).collect()} == {("a", "ACGT", "IIII"), ("b", "GG", "I@")}
+
+
+def test_signatures_by_joined_frequencies(spark, monkeypatch):
+    """Codes too many for a dense array: the same signatures; and the longest gram of 100 symbols at five edits."""
+    rng = random.Random(5)
+    text = "".join(rng.choice("ACGT") for _ in range(600))
+    reads = spark.createDataFrame([(i, text[40 * i : 40 * i + 100]) for i in range(10)] + [(90, "ACGT"), (91, text[:50] + "N" + text[51:100])], "read_id long, seq string")
+    ref = spark.createDataFrame([(0, text)], "ref_id long, seq string")
+    found = lambda q: sorted(map(str, select.signatures(reads, index.build(ref, q), select.Choice(5)).collect()))
+    dense = found(8)
+    monkeypatch.setattr(index, "DENSE", 100)
+    assert found(8) == dense and len(dense) == 70
+    assert len(found(q_upper(100, 5))) == 70
