@@ -92,3 +92,18 @@ def slices(offsets: np.ndarray, most: int = 4 << 20):
         stop = max(start + 1, int(np.searchsorted(offsets, offsets[start] + most, "right")) - 1)
         yield start, min(stop, n)
         start = min(stop, n)
+
+
+def cut_slices(raw: np.ndarray, offsets: np.ndarray, most: int = 256 << 10):
+    """(first row, end row, bytes, offsets in them) of row ranges of at most ``most`` bytes; a longer row comes alone, in several parts."""
+    for lo, hi in slices(offsets, most):
+        at, stop = int(offsets[lo]), int(offsets[hi])
+        if stop - at <= most:
+            yield lo, hi, raw[at:stop].tobytes(), offsets[lo : hi + 1] - at
+            continue
+        while at < stop:
+            end = min(stop, at + most)
+            while end < stop and raw[end] & 0xC0 == 0x80:  # not inside a character
+                end -= 1
+            yield lo, hi, raw[at:end].tobytes(), np.array([0, end - at])
+            at = end

@@ -1,93 +1,130 @@
 """Language identification: multinomial naive Bayes over hashed character n-grams.
 
-Fitting counts n-grams by language over the labelled rows (all of them, or a bounded hash sample
-of ``max_fit_rows`` documents); what meets on the driver is one count row a language, so its
-size is languages times buckets whatever the corpus.  The log-probability matrix is broadcast and
-documents are scored a batch at a time: hashed n-grams are gathered from the matrix and summed
-by document.
-
-Edge cases: a null text, or one without a letter, is ``und`` with score 0; very long texts are
-scored in slices; without any labelled row all documents are ``und``; ties go to the first language by code point;
-rows are scored each by itself, so repeated rows agree; further columns are carried by ``predict``'s caller, not read.
+Characters are code points.  Letters (and the marks on them) are lower-cased, every stretch of anything else is one blank, and the
+n-grams of one to three such characters are hashed to buckets.  Fitting counts n-grams by language over the labelled rows (all of
+them, or a bounded hash sample of ``max_fit_rows`` documents); what meets on the driver is one count row a language, so
+its size is languages times buckets whatever the corpus.  The log-probability matrix is broadcast and documents are scored in
+sparse batches: hashed n-grams are gathered from the matrix and summed by document.
+
+Texts are taken in slices of 256 KiB, of which working memory is a small multiple; a single text that is longer is cut from its
+own start on, so its result depends on itself alone (the two or three n-grams across each cut are not counted).
+
+Edge cases: a null text, or one without a letter, is ``und`` with score 0; without any labelled row all documents are
+``und``; ties go to the first language by code point; a null doc_id is never held out; rows are scored each by itself, so
+repeated rows agree; all columns are carried by ``predict`` and none but the text is read.
 """
 
 from __future__ import annotations
 
-import re
+import unicodedata
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .base import slices, utf8
+from .base import cut_slices, utf8
 
-LETTER = re.compile(r"[^\W\d_]")
 ORDERS = (1, 2, 3)
 BITS = 16
 UND = "und"
-#: Odd 64-bit multipliers, one an n-gram order; any odd numbers do.
-MIXERS = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93], np.uint64)
+BLANK = 32
+#: Code points of the first two planes; those behind them are told apart one by one.
+TABLE = 0x20000
 
 
 def held_out(doc_id: Column) -> Column:
-    """The held-out third: crc32 of the id as text leaves 1 modulo 3."""
-    return F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1
+    """The held-out third: crc32 of the id as text leaves 1 modulo 3; a null id is not of it."""
+    return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1, F.lit(False))
 
 
-def _classes() -> np.ndarray:
-    """Bytes as n-grams see them: A-Z lower-cased; digits, punctuation and white space one class."""
-    c = np.arange(256, dtype=np.uint64)
-    c[65:91] += 32
-    other = np.array([not (97 <= b < 123 or b >= 128) for b in c])
-    c[other] = 32
-    return c
+def _class(c: int) -> int:
+    x = chr(c)
+    if unicodedata.category(x)[0] not in "LM":
+        return BLANK
+    low = x.lower()
+    return ord(low) if len(low) == 1 else c
 
 
-CLASS = _classes()
+@lru_cache(1)
+def tables() -> tuple[np.ndarray, np.ndarray]:
+    """By code point: the character that n-grams see, and whether it is a letter."""
+    return np.array([_class(c) for c in range(TABLE)], np.uint32), np.array([chr(c).isalpha() for c in range(TABLE)])
 
 
-def features(raw: np.ndarray, offsets: np.ndarray, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
-    """Hashed byte n-grams of the rows laid end to end, and each one's row.  None spans two rows; stretches of non-letters are one."""
-    c = CLASS[raw]
-    row = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
-    if len(c):  # runs of the non-letter class count once
+def characters(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """N-gram characters of UTF-8 bytes, and which of them are letters."""
+    classes, letters = tables()
+    points = np.frombuffer(raw.decode("utf-8", "replace").encode("utf-32-le", "surrogatepass"), np.uint32)
+    near = np.minimum(points, TABLE - 1)
+    seen, letter = classes[near], letters[near]
+    far = np.flatnonzero(points >= TABLE)
+    if len(far):
+        own, at = np.unique(points[far], return_inverse=True)
+        seen[far] = np.array([_class(int(c)) for c in own], np.uint32)[at]
+        letter[far] = np.array([chr(int(c)).isalpha() for c in own])[at]
+    return seen, letter
+
+
+def features(raw: bytes, offsets: np.ndarray, bits: int = BITS):
+    """For each order of n-grams the buckets and rows of all n-grams of the rows laid end to end (byte ``offsets``); none spans two rows.
+
+    First comes, by row, whether it has a letter.
+    """
+    c, letter = characters(raw)
+    # A byte that does not go on with a character begins one, so byte offsets become offsets in characters.
+    begins = np.concatenate([[0], np.cumsum((np.frombuffer(raw, np.uint8) & 0xC0) != 0x80, dtype=np.int64)])
+    row = np.repeat(np.arange(len(offsets) - 1, dtype=np.int32), np.diff(begins[offsets]))
+    yield np.bincount(row[letter], minlength=len(offsets) - 1) > 0
+    if len(c):
         keep = np.ones(len(c), bool)
-        keep[1:] = (c[1:] != 32) | (c[:-1] != 32) | (row[1:] != row[:-1])
+        keep[1:] = (c[1:] != BLANK) | (c[:-1] != BLANK) | (row[1:] != row[:-1])
         c, row = c[keep], row[keep]
-    ids, rows = [], []
-    code = np.zeros(len(c), np.uint64)
+    code = np.zeros(len(c), np.uint32)
     for n in range(1, max(ORDERS) + 1):
         if len(c) < n:
-            break
-        code = c.copy() if n == 1 else (code[:-1] << np.uint64(8)) | c[n - 1 :]
+            return
+        code = c + np.uint32(0) if n == 1 else (code[:-1] * np.uint32(0x01000193)) ^ c[n - 1 :]
         if n in ORDERS:
             ok = row[: len(code)] == row[n - 1 :]
-            mixed = (code[ok] * MIXERS[0] + np.uint64(n)) * MIXERS[n % 4]
-            ids.append((mixed >> np.uint64(64 - bits)).astype(np.int64))
-            rows.append(row[: len(code)][ok])
-    if not ids:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    return np.concatenate(ids), np.concatenate(rows)
+            own = code[ok] + np.uint32(n)
+            own ^= own >> np.uint32(15)
+            own *= np.uint32(0x85EBCA6B)
+            own ^= own >> np.uint32(13)
+            own *= np.uint32(0xC2B2AE35)
+            yield (own >> np.uint32(32 - bits)).astype(np.int32), row[: len(code)][ok]
 
 
 class Model:
-    """Languages by code point and the matrix of log probabilities, buckets by languages."""
+    """Languages by code point and the matrix of log probabilities, languages by buckets."""
 
     def __init__(self, langs: list[str], counts: np.ndarray, docs: np.ndarray, alpha: float = 0.5):
         self.langs = langs
         smooth = counts.astype(np.float64) + alpha
-        self.matrix = np.log(smooth / smooth.sum(axis=1, keepdims=True)).T.astype(np.float32).copy() if langs else np.zeros((1, 0), np.float32)
+        self.matrix = np.log(smooth / smooth.sum(axis=1, keepdims=True)).astype(np.float32) if langs else np.zeros((0, 1), np.float32)
         self.prior = np.log(docs / docs.sum()) if langs else np.zeros(0)
 
-    def scores(self, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Summed log probabilities (rows by languages) and n-grams of the rows."""
-        ids, rows = features(raw, offsets)
-        n = len(offsets) - 1
-        out = np.empty((n, len(self.langs)))
-        for k in range(len(self.langs)):
-            out[:, k] = np.bincount(rows, self.matrix[ids, k], n)
-        return out, np.bincount(rows, minlength=n)
+    def predict(self, texts: pa.Array) -> tuple[list[str], np.ndarray]:
+        """Language and posterior of every text."""
+        n = len(texts)
+        pred, score = [UND] * n, np.zeros(n)
+        if not self.langs or not n:
+            return pred, score
+        raw, offsets = utf8(texts)
+        logs, lettered = np.zeros((n, len(self.langs))), np.zeros(n, bool)
+        for lo, hi, part, ends in cut_slices(raw, offsets):
+            found = features(part, ends)
+            lettered[lo:hi] |= next(found)
+            for ids, rows in found:
+                for k, known in enumerate(self.matrix):
+                    logs[lo:hi, k] += np.bincount(rows, known[ids], hi - lo)
+        logs += self.prior
+        best = logs.argmax(axis=1)
+        share = 1 / np.exp(logs - logs.max(axis=1, keepdims=True)).sum(axis=1)
+        for i in np.flatnonzero(lettered).tolist():
+            pred[i], score[i] = self.langs[best[i]], share[i]
+        return pred, score
 
 
 def fit(docs: DataFrame, max_fit_rows: int | None = 200_000, bits: int = BITS) -> Model:
@@ -106,16 +143,18 @@ def fit(docs: DataFrame, max_fit_rows: int | None = 200_000, bits: int = BITS) -
         seen: dict[str, list] = {}
         for batch in batches:
             langs = batch.column(1).to_pylist()
+            for name in langs:
+                seen.setdefault(name, [np.zeros(size, np.int64), 0])[1] += 1
             raw, offsets = utf8(batch.column(0))
-            for lo, hi in slices(offsets):
-                ids, row = features(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], bits)
+            for lo, hi, part, ends in cut_slices(raw, offsets):
                 names = sorted(set(langs[lo:hi]))
-                code = {x: i for i, x in enumerate(names)}
-                of = np.array([code[x] for x in langs[lo:hi]])
-                for i, name in enumerate(names):
-                    own = seen.setdefault(name, [np.zeros(size, np.int64), 0])
-                    own[0] += np.bincount(ids[of[row] == i], minlength=size)
-                    own[1] += int((of == i).sum())
+                of = np.array([names.index(x) for x in langs[lo:hi]], np.int32)
+                found = features(part, ends, bits)
+                next(found)
+                for ids, row in found:
+                    counts = np.bincount(of[row] * size + ids, minlength=size * len(names)).reshape(-1, size)
+                    for i, name in enumerate(names):
+                        seen[name][0] += counts[i]
         for name, (counts, n) in seen.items():
             yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([n], pa.int64()), pa.array([counts.astype("<i8").tobytes()], pa.binary())], ["lang", "n", "counts"])
 
@@ -133,39 +172,43 @@ def fit(docs: DataFrame, max_fit_rows: int | None = 200_000, bits: int = BITS) -
     return Model([r["lang"] for r in got], counts, np.array([r["n"] for r in got], float))
 
 
+def predicted(spark, models: list[Model], text: Column, which: Column) -> Column:
+    """Struct of lang and score of ``text`` by the model number ``which``; only these two columns go to the Python workers."""
+    told = spark.sparkContext.broadcast(models)
+
+    @F.arrow_udf("struct<lang:string,score:double>")
+    def run(texts: pa.Array, numbers: pa.Array) -> pa.Array:
+        own = numbers.to_numpy(zero_copy_only=False)
+        pred, score = np.full(len(texts), UND, object), np.zeros(len(texts))
+        for k, model in enumerate(told.value):
+            mine = np.flatnonzero(own == k)
+            if len(mine):
+                pred[mine], score[mine] = model.predict(texts if len(mine) == len(texts) else texts.take(pa.array(mine)))
+        return pa.StructArray.from_arrays([pa.array(pred, pa.string()), pa.array(score)], ["lang", "score"])
+
+    return run(text, which)
+
+
 def predict(docs: DataFrame, model: Model, column: str = "text", outs: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
     """``docs`` with lang_pred string and score double (named ``outs``), the posterior of that language; ``column`` holds the text."""
-    told = docs.sparkSession.sparkContext.broadcast(model)
-    names = docs.columns
-    at = names.index(column)
-    inner = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
+    said = predicted(docs.sparkSession, [model], F.col(f"`{column}`"), F.lit(0))
+    rows = docs.select(F.struct("*").alias("row"), said.alias("said"))
+    return rows.select("row.*", F.col("said.lang").alias(outs[0]), F.col("said.score").alias(outs[1]))
 
-    def run(batches):
-        model = told.value
-        for batch in batches:
-            texts = batch.column(at)
-            n = len(texts)
-            pred, score = [UND] * n, np.zeros(n)
-            if model.langs and n:
-                raw, offsets = utf8(texts)
-                for lo, hi in slices(offsets):
-                    logs, grams = model.scores(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
-                    logs += model.prior
-                    best = logs.argmax(axis=1)
-                    share = 1 / np.exp(logs - logs.max(axis=1, keepdims=True)).sum(axis=1)
-                    for i in range(lo, hi):
-                        t = texts[i].as_py()
-                        if t and LETTER.search(t):
-                            pred[i], score[i] = model.langs[best[i - lo]], share[i - lo]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(pred, pa.string()), pa.array(score)], [*names, *outs])
-
-    return docs.mapInArrow(run, f"{inner}, `{outs[0]}` string, `{outs[1]}` double")
-
-
-def keep_known(docs: DataFrame, min_score: float = 0.0, max_fit_rows: int | None = 200_000) -> DataFrame:
-    """``docs`` less those that are ``und`` or score under ``min_score``; fitted on their own labels."""
-    outs = ("lang_pred", "score")
-    while set(outs) & set(docs.columns):
-        outs = tuple(f"{x}_" for x in outs)
-    found = predict(docs, fit(docs, max_fit_rows), outs=outs)
-    return found.filter((F.col(outs[0]) != UND) & (F.col(outs[1]) >= min_score)).select(*docs.columns)
+
+def keep_known(docs: DataFrame, min_score: float = 0.5, languages: list[str] | None = None, max_fit_rows: int | None = 200_000) -> DataFrame:
+    """``docs`` of a language that is known: those go that are ``und``, whose best language has a posterior under ``min_score``, or whose
+    language is none of ``languages`` (None: all that were learned).
+
+    Each half of the documents (by crc32 of the id) is judged by a model of the other half's labels, so that no document is judged
+    by its own label; where one half has no labels its model is the other's.
+    """
+    half = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 2, F.lit(0)).cast("int")
+    models = [fit(docs.filter(half != k), max_fit_rows and max_fit_rows // 2) for k in (0, 1)]
+    models = [m if m.langs else other for m, other in zip(models, models[::-1])]
+    said = predicted(docs.sparkSession, models, F.col("text"), half)
+    rows = docs.select(F.struct("*").alias("row"), said.alias("said"))
+    known = (F.col("said.lang") != UND) & (F.col("said.score") >= min_score)
+    if languages is not None:
+        known &= F.col("said.lang").isin(languages)
+    return rows.filter(known).select("row.*")

@@ -11,9 +11,10 @@ import pyarrow.parquet as pq
 import pytest
 import xxhash
 from conftest import SMALL
+from pyspark.sql import functions as F
 
 import corpus_pipeline
-from seqmap.llm import packing, secrets, simhash, topk, warc
+from seqmap.llm import language, packing, secrets, simhash, topk, warc
 from seqmap.llm.oracles import SQL
 from seqmap.llm.queries import QUERIES
 
@@ -164,6 +165,48 @@ def test_secrets_confirmation():
     assert secrets.is_der_key(key) and not secrets.is_der_key(key[:-1]) and not secrets.is_der_key(b"\x30" * 40)
 
 
+def _characters(text):
+    """Letters and marks in lower case, all else blanks, one a stretch."""
+    import unicodedata
+
+    kept = [x if unicodedata.category(x)[0] in "LM" else " " for x in text]
+    kept = [x.lower() if x != " " and len(x.lower()) == 1 else x for x in kept]
+    return [ord(x) for i, x in enumerate(kept) if x != " " or i == 0 or kept[i - 1] != " "]
+
+
+def _buckets(text):
+    """Bucket of every n-gram of one to three characters, one by one."""
+    c, low = _characters(text), 0xFFFFFFFF
+    for n in (1, 2, 3):
+        for i in range(len(c) - n + 1):
+            h = c[i]
+            for x in c[i + 1 : i + n]:
+                h = (h * 0x01000193 & low) ^ x
+            h = h + n & low
+            h = (h ^ h >> 15) * 0x85EBCA6B & low
+            yield ((h ^ h >> 13) * 0xC2B2AE35 & low) >> 16
+
+
+def _bayes(fitted, asked):
+    """(language, posterior) of the texts ``asked``, learned from (text, language) pairs; None for texts without a letter."""
+    counts, docs = {}, {}
+    for text, name in fitted:
+        docs[name] = docs.get(name, 0) + 1
+        for b in _buckets(text):
+            own = counts.setdefault(name, {})
+            own[b] = own.get(b, 0) + 1
+    names, out = sorted(docs), []
+    total = {name: sum(counts.get(name, {}).values()) + 0.5 * 65536 for name in names}
+    for text in asked:
+        if not any(x.isalpha() for x in text or ""):
+            out.append(None)
+            continue
+        grams = list(_buckets(text))
+        logs = [np.log(docs[name] / sum(docs.values())) + sum(np.log((counts.get(name, {}).get(b, 0) + 0.5) / total[name]) for b in grams) for name in names]
+        out.append((names[int(np.argmax(logs))], 1 / sum(np.exp(x - max(logs)) for x in logs)))
+    return out
+
+
 def test_language_held_out_accuracy(spark):
     rows = QUERIES["op8_language_id"](spark, SMALL).collect()
     lang = dict(duckdb.execute(f"SELECT doc_id, lang FROM read_parquet('{SMALL}/documents.parquet')").fetchall())
@@ -174,9 +217,50 @@ def test_language_held_out_accuracy(spark):
     assert all((r.lang_pred == "und") == (not any(c.isalpha() for c in text[r.doc_id] or "")) for r in rows)
 
 
+@pytest.mark.parametrize("where", ["small", "edges"])
+def test_language_by_brute_force(spark, edges, where):
+    sf_dir = SMALL if where == "small" else edges
+    docs = duckdb.execute(f"SELECT doc_id, text, lang FROM read_parquet('{sf_dir}/documents.parquet') ORDER BY doc_id").fetchall()
+    docs = [d for d in docs if len(d[1] or "") < 20_000]  # only here: the slow count; long texts are left to the next test
+    fitted = [(t, name) for i, t, name in docs if t is not None and name is not None and (i is None or zlib.crc32(str(i).encode()) % 3 != 1)]
+    frame = spark.createDataFrame(docs, "doc_id long, text string, lang string").withColumn("held", language.held_out(F.col("doc_id")))
+    model = language.fit(frame.filter("NOT held"))
+    got = {(r.doc_id, r.text): (r.lang_pred, r.score) for r in language.predict(frame, model).collect()}
+    for (i, t, _), want in zip(docs, _bayes(fitted, [t for _, t, _ in docs])):
+        said, score = got[i, t]
+        assert (said, score) == ("und", 0.0) if want is None else score == pytest.approx(want[1], abs=1e-3) and (said == want[0] or score < 0.51)
+
+
+def test_language_of_very_long_texts():
+    """Slices of one text agree with the whole, but for the n-grams across a cut."""
+    text = "die straße führt 12 km übers land, 𠀀 the road leads on " * 40_000
+    raw, offsets = np.frombuffer(text.encode(), np.uint8), np.array([0, len(text.encode())])
+    parts = list(language.cut_slices(raw, offsets))
+    assert len(parts) > 8 and b"".join(p[2] for p in parts) == text.encode() and all(len(p[2]) <= 256 << 10 for p in parts)
+    total = lambda found: [next(found).sum() > 0, *(np.bincount(ids, minlength=1 << 16) for ids, _ in found)]
+    whole, cut = total(language.features(text.encode(), offsets)), [total(language.features(p, e)) for _, _, p, e in parts]
+    for n in (1, 2, 3):
+        assert np.abs(whole[n] - sum(c[n] for c in cut)).sum() <= 2 * n * len(parts)
+
+
 def test_language_edges(spark, edges):
-    got = {r.doc_id: r.lang_pred for r in QUERIES["op8_language_id"](spark, edges).collect()}
-    assert {i for i, p in got.items() if p == "und"} == {1, 2, 3}
+    got = {r.doc_id: r for r in QUERIES["op8_language_id"](spark, edges).collect()}
+    assert {i for i, r in got.items() if r.lang_pred == "und"} == {1, 2, 3}
+    frame = spark.createDataFrame([(None, "the end", "en"), (7, "²", "en"), (7, "²", "en"), (8, "das ende", None)], "doc_id long, text string, lang string")
+    assert [r.h for r in frame.select(language.held_out(F.col("doc_id")).alias("h")).collect()][0] is False
+    assert language.predict(frame, language.fit(frame)).filter("lang_pred = 'und' AND score = 0").count() == 2
+    assert language.predict(frame, language.fit(frame.filter("lang IS NULL"))).filter("lang_pred = 'und'").count() == 4
+
+
+def test_keep_known_judges_by_the_other_half(spark):
+    words = {"xx": "lorem ipsum dolor sit amet", "yy": "krk vlk prst skrz hrb"}
+    rows = [(i, words[name], name) for i in range(40) for name in ("xx" if i % 4 < 2 else "yy",)] + [(100, "12 34", "xx"), (101, None, "yy"), (102, "k", None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    assert {r.doc_id for r in language.keep_known(docs).collect()} >= set(range(40))
+    assert not {100, 101} & {r.doc_id for r in language.keep_known(docs).collect()}
+    assert {r.doc_id for r in language.keep_known(docs, languages=["yy"]).collect()} - {102} == {i for i in range(40) if i % 4 >= 2}
+    sure = {r.doc_id for r in language.keep_known(docs, min_score=0.9999).collect()}
+    assert set(range(40)) <= sure and 102 not in sure
 
 
 def test_warc_salvage():
@@ -325,8 +409,15 @@ def test_pipeline(spark, edges, where):
         before, after = {r.doc_id for r in docs.select("doc_id").collect()}, {r.doc_id for r in out.select("doc_id").collect()}
         assert after <= before
         if name == "language_id":
-            texts = {i: t for i, t in _docs(sf_dir)}
-            assert before - after == {i for i in before if not any(c.isalpha() for c in texts[i] or "")}
+            if where == "small":
+                half = lambda i: zlib.crc32(str(i).encode()) % 2
+                held = [tuple(r) for r in docs.select("doc_id", "text", "lang").collect()]
+                for k in (0, 1):
+                    mine = [d for d in held if half(d[0]) == k]
+                    said = _bayes([(t, x) for i, t, x in held if half(i) != k and t is not None and x is not None], [t for _, t, _ in mine])
+                    want = {i for (i, _, _), p in zip(mine, said) if p and p[1] >= 0.5}
+                    assert {i for i in after if half(i) == k} == want
+            assert before - after >= {i for i, t in _docs(sf_dir) if not any(c.isalpha() for c in t or "")}
         if name == "line_dedup":
             lines = [k for r in out.collect() for k in {x.strip(" \t\n\x0b\x0c\r").translate(UPPER) for x in r.text.split("\n")} if k]
             assert len(lines) == len(set(lines))
