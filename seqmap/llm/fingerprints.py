@@ -1,22 +1,22 @@
 """I-Match fingerprints over randomised subsets of a document-frequency band.
 
-Native DataFrame operations only.  The lexicon holds the terms whose document frequency lies in a band, hence whose inverse
-document frequency does.  A term in the band stands in at least ``low_share`` of the documents, so the lexicon has
-at most (distinct terms a document) / ``low_share`` terms however many documents there are; its size is checked, and the
-band's lower end rises until it fits ``max_terms``, before it goes to the executors.
+Native DataFrame operations only.  The lexicon holds the terms whose document frequency lies in a band of fixed shares of the
+documents, hence whose inverse document frequency does.  A term in the band stands in at least ``low_share`` of the documents, so
+the lexicon has at most (mean distinct terms a document) / ``low_share`` terms however many documents there are.  It is a written table
+that is joined to the documents' terms: broadcast if its count allows, else merged.
 
-Terms are 64-bit hashes.  The first bits of a hash deal the lexicon into families of nested random subsets, each half
-of the one before (hashes under ever smaller powers of two).  In each family a document uses the sparsest subset that still
-has one of its terms: those terms, distinct and sorted, are hashed.  So long and short texts alike get hashes of a few
-terms, and an edit leaves as many of them as its share of the terms.
+Terms are 63-bit hashes.  A second, seeded hash deals the lexicon into ``DENSE`` random subsets (each term is in one) and into
+``SPARSE`` thinner ones (each term is in one of them or, mostly, in none).  The subsets are the same for all documents and corpora.  A
+document's distinct terms of a subset are sorted and hashed; a subset of which it has no term gives no entry.  Short texts have
+their entries in the dense subsets; of long ones the thin subsets too hold only a few terms, so that an edit leaves some.
 
-A document with few terms in the band, or with few for its length, also gets such hashes (marked a) of all its distinct
+A document with few terms in the band, or with few for its length, also gets such entries (marked w) of all its distinct
 terms.  So copies that are a large share of all documents, whose common terms are too frequent for the band, still match.
 
 Edge cases: a null text counts as empty; an empty text has a fingerprint of its own, equal for all empty ones; equal
 texts have equal fingerprints; rows that repeat doc_id and text are one document in the order of documents and each
-appear in the result; a null doc_id comes last; of texts under one doc_id the order is that of their hashes; an
-empty table gives an empty result; further columns are not read.
+appear in the result; a null doc_id comes last; of texts under one doc_id the order is that of their hashes; a single document is
+its own next; an empty table gives an empty result; further columns are not read.
 """
 
 from __future__ import annotations
@@ -25,18 +25,23 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .base import ascii_lower, once, settle
+from .base import ascii_lower, either_way, once, settle
 
-FAMILY_BITS = 5
+#: Random subsets that share out the lexicon, and thin ones that hold ``SPARSE`` in ``2 ** SPARSE_BITS`` of it.
+DENSE, SPARSE, SPARSE_BITS = 64, 64, 10
+SEED = 20
 #: Band terms, and their share of all of a document's terms, below which all terms are used too.
 FEW, FEW_SHARE = 4, 0.125
+#: Thin subsets with a term of either text from which on they alone tell the likeness.
+ENOUGH = 16
 SPLIT = r"[\x20\x09-\x0D]+"
+NONE = "none"
 
 
 def term_hashes(text: Column) -> Column:
-    """Distinct hashes of a text's words, A-Z lower-cased."""
+    """Distinct hashes of a text's words, A-Z lower-cased; the lowest bit is free."""
     words = F.split(ascii_lower(F.coalesce(text, F.lit(""))), SPLIT)
-    return F.array_distinct(F.transform(F.filter(words, lambda w: w != ""), lambda w: F.xxhash64(w)))
+    return F.array_distinct(F.transform(F.filter(words, lambda w: w != ""), lambda w: F.xxhash64(w).bitwiseAND(F.lit(-2))))
 
 
 def document_frequencies(docs: DataFrame) -> DataFrame:
@@ -44,152 +49,118 @@ def document_frequencies(docs: DataFrame) -> DataFrame:
     return docs.select(F.explode(term_hashes(F.col("text"))).alias("h")).groupBy("h").agg(F.count("*").alias("df"))
 
 
-def lexicon(docs: DataFrame, low_share: float = 0.005, high_share: float = 0.05, max_terms: int = 65_536) -> list[int]:
-    """Hashes of the band's terms: ``max_terms`` at most."""
+def lexicon(docs: DataFrame, low_share: float = 0.005, high_share: float = 0.05) -> DataFrame:
+    """(h): the terms that stand in ``low_share`` to ``high_share`` of the documents, and in two at least; a written table."""
     n = docs.count()
-    df = settle(document_frequencies(docs), "document_frequencies")
     low = max(2.0, low_share * n)
-    while True:
-        band = df.filter((F.col("df") >= low) & (F.col("df") <= max(low, high_share * n))).select("h")
-        if band.count() <= max_terms:
-            return sorted(r["h"] for r in band.collect())
-        low *= 2
+    df = document_frequencies(docs)
+    return settle(df.filter((F.col("df") >= low) & (F.col("df") <= max(low, high_share * n))).select("h"), "lexicon")
 
 
-class Lookup:
-    """A two-place hash table as one array literal, so that membership is two array reads whatever the lexicon's size."""
+def _subset(packed: Column) -> Column:
+    return F.shiftrightunsigned(packed, 56)
 
-    def __init__(self, hashes: list[int]):
-        self.bits = max(4, (2 * len(hashes)).bit_length())
-        while not self._fill(hashes):
-            self.bits += 1
 
-    def _places(self, h: int) -> tuple[int, int]:
-        mask = (1 << self.bits) - 1
-        return h & mask, (h >> 24) & mask
-
-    def _fill(self, hashes: list[int]) -> bool:
-        self.slots: list[int | None] = [None] * (1 << self.bits)
-        for h in hashes:
-            at = self._places(h)[0]
-            for _ in range(500):
-                h, self.slots[at] = self.slots[at], h
-                if h is None:
-                    break
-                one, two = self._places(h)
-                at = two if at == one else one
-            else:
-                return False
-        return True
-
-    def contains(self, h: Column) -> Column:
-        # One string literal that constant folding turns into an array of numbers.
-        held = F.split(F.lit(",".join("" if x is None else str(x) for x in self.slots)), ",")
-        held = held.try_cast("array<bigint>")
-        mask = F.lit((1 << self.bits) - 1)
-        return F.coalesce(F.get(held, h.bitwiseAND(mask).cast("int")) == h, F.lit(False)) | F.coalesce(
-            F.get(held, F.shiftright(h, 24).bitwiseAND(mask).cast("int")) == h, F.lit(False)
-        )
-
-
-def _family(h: Column) -> Column:
-    return F.shiftrightunsigned(h, 64 - FAMILY_BITS)
-
-
-def _hex(h: Column) -> Column:
-    return F.substring(F.lpad(F.lower(F.hex(h)), 16, "0"), 1, 8)
+def _hex(number: Column, digits: int) -> Column:
+    return F.substring(F.lpad(F.lower(F.hex(number)), 16, "0"), 17 - digits, digits)
 
 
 def with_entries(df: DataFrame, terms: str, out: str, mark: str) -> DataFrame:
-    """``df`` with an array of entries ``mark``family:hash of a column of sorted terms."""
-    # Sorted hashes lie family by family, each from its smallest on.
-    places = F.when(F.size(terms) > 0, F.sequence(F.lit(0), F.size(terms) - 1)).otherwise(F.array().cast("array<int>"))
-    at = lambda i: F.get(terms, i)
-    df = once(df, _heads=F.filter(places, lambda i: (i == 0) | (_family(at(i)) != _family(at(i - 1)))))
+    """``df`` with an array of entries of a column of distinct terms: ``mark``, two digits of the subset, six of the hash of its sorted terms."""
+    # The subset above the term's first 56 bits: sorted, these lie subset by subset.
+    packed = lambda subset, h: F.shiftleft(subset, 56).bitwiseOR(F.shiftrightunsigned(h, 8))
+    dealt = lambda h: F.xxhash64(F.lit(SEED), h)
+    dense = F.transform(terms, lambda h: packed(dealt(h).bitwiseAND(F.lit(DENSE - 1)), h))
+    thin = lambda h: F.shiftright(dealt(h), 32).bitwiseAND(F.lit((1 << SPARSE_BITS) - 1))
+    sparse = F.transform(F.filter(terms, lambda h: thin(h) < SPARSE), lambda h: packed(F.lit(DENSE) + thin(h), h))
+    df = once(df, _packed=F.sort_array(F.concat(dense, sparse)))
+    places = F.when(F.size("_packed") > 0, F.sequence(F.lit(0), F.size("_packed") - 1)).otherwise(F.array().cast("array<int>"))
+    at = lambda i: F.get("_packed", i)
+    df = once(df, _heads=F.filter(places, lambda i: (i == 0) | (_subset(at(i)) != _subset(at(i - 1)))))
 
     def entry(p: Column, j: Column) -> Column:
-        own = F.slice(terms, p + 1, F.coalesce(F.get("_heads", j + 1), F.size(terms)) - p)
-        low_bits = F.lit((1 << (64 - FAMILY_BITS)) - 1)
-        width = lambda h: F.length(F.bin(h.bitwiseAND(low_bits)))
-        subset = F.filter(own, lambda h: width(h) == width(at(p)))
-        return F.concat(F.lit(mark), _family(at(p)).cast("string"), F.lit(":"), _hex(F.xxhash64(subset)))
+        own = F.slice("_packed", p + 1, F.coalesce(F.get("_heads", j + 1), F.size("_packed")) - p)
+        return F.concat(F.lit(mark), _hex(_subset(at(p)), 2), _hex(F.xxhash64(own), 6))
 
-    return once(df, **{out: F.transform("_heads", entry)}).drop("_heads")
+    return once(df, **{out: F.transform("_heads", entry)}).drop("_heads", "_packed")
 
 
-def with_fingerprint(df: DataFrame, text: str, out: str, lex: Lookup) -> DataFrame:
-    """``df`` with the fingerprint of column ``text``: entries of a family and eight hex digits, joined by blanks."""
-    df = once(df, _all=term_hashes(F.col(text)))
-    df = once(df, _in=F.sort_array(F.filter("_all", lex.contains)))
+def fingerprint(df: DataFrame, terms: str, out: str) -> DataFrame:
+    """``df`` with the fingerprint of a column of distinct term hashes, of which those of the lexicon have the lowest bit set."""
+    bare = lambda h: h.bitwiseAND(F.lit(-2))
+    df = once(df, _all=F.transform(terms, bare), _in=F.transform(F.filter(terms, lambda h: h.bitwiseAND(F.lit(1)) == 1), bare))
     few = (F.size("_in") < FEW) | (F.size("_in") < FEW_SHARE * F.size("_all"))
-    df = once(df, _more=F.when(few, F.sort_array("_all")).otherwise(F.array().cast("array<bigint>")))
-    df = with_entries(with_entries(df, "_in", "_band", ""), "_more", "_whole", "a")
+    df = once(df, _more=F.when(few, F.col("_all")).otherwise(F.array().cast("array<bigint>")))
+    df = with_entries(with_entries(df, "_in", "_band", ""), "_more", "_whole", "w")
     # Only a text without a word has no entry.
     entries = F.when(F.size("_all") > 0, F.array_join(F.concat("_band", "_whole"), " "))
-    return df.withColumn(out, F.coalesce(entries, F.lit("none:"))).drop("_all", "_in", "_more", "_band", "_whole")
+    return df.withColumn(out, F.coalesce(entries, F.lit(NONE))).drop("_all", "_in", "_more", "_band", "_whole")
 
 
 def likeness(a: Column, b: Column) -> Column:
-    """Share of the families used by either text in which both have the same hash."""
+    """Share of the subsets of which either text has a term, in which both have the same hash: of the thin subsets if there are enough, else of all."""
+    label = lambda e: F.substring(e, F.lit(1), F.char_length(e) - 6)
+    thin = lambda e: F.substring(e, -8, 1) >= F.lit(f"{DENSE:02x}"[0])
+
+    def met(x: Column, y: Column) -> tuple[Column, Column]:
+        return F.size(F.array_intersect(x, y)), F.size(F.array_union(F.transform(x, label), F.transform(y, label)))
+
     x, y = F.split(a, " "), F.split(b, " ")
-    family = lambda e: F.substring_index(e, ":", 1)
-    either = F.array_union(F.transform(x, family), F.transform(y, family))
-    return F.size(F.array_intersect(x, y)) / F.size(either).cast("double")
+    (same, either), (thin_same, thin_either) = met(x, y), met(F.filter(x, thin), F.filter(y, thin))
+    return F.when(thin_either >= ENOUGH, thin_same / thin_either).otherwise(same / either).cast("double")
 
 
 def successors(keys: DataFrame) -> DataFrame:
-    """``keys`` (key, id, th, n) with the key of the next document in the order of descending id, and key and n of the one before.
+    """``keys`` (key, id, th, n, rows) with key of the document before in the order of descending id, and half of its length.
 
-    Neighbours are found inside range partitions; only the partitions' first and last rows meet in one place.
+    Neighbours are found inside range partitions; only the partitions' last rows meet in one place.
     """
     order = [F.col("id").desc_nulls_last(), F.col("th").asc()]
     ranged = keys.repartitionByRange(*order).withColumn("part", F.spark_partition_id())
     w = Window.partitionBy("part").orderBy(*order)
     me = F.struct("key", "n")
-    inner = settle(ranged.withColumns({"next": F.lead(me).over(w), "prev": F.lag(me).over(w)}), "ordered_documents")
-    edges = inner.groupBy("part").agg(  # one row a range partition
-        F.min(F.when(F.col("prev").isNull(), F.struct("key", "n"))).alias("first"), F.min(F.when(F.col("next").isNull(), F.struct("key", "n"))).alias("last")
-    )
+    inner = settle(ranged.withColumns({"prev": F.lag(me).over(w), "last": F.lead("key").over(w).isNull()}), "ordered_documents")
+    edges = inner.filter("last").select("part", me.alias("end"))  # one row a range partition
     p = Window.orderBy("part")
     every = p.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    edges = edges.select(
-        "part",
-        F.coalesce(F.lead("first").over(p), F.first("first").over(every)).alias("after"),
-        F.coalesce(F.lag("last").over(p), F.last("last").over(every)).alias("before"),
-    )
-    joined = inner.join(F.broadcast(edges), "part")
-    return joined.select(
-        "key", "id", "n", F.coalesce("next", "after").getField("key").alias("next_key"),
-        F.coalesce("prev", "before").getField("key").alias("prev_key"), F.coalesce("prev", "before").getField("n").alias("prev_n"),
-    )
+    edges = edges.select("part", F.coalesce(F.lag("end").over(p), F.last("end").over(every)).alias("before"))
+    joined = inner.join(F.broadcast(edges), "part").withColumn("prev", F.coalesce("prev", "before"))
+    return joined.select("key", "id", "n", "rows", F.col("prev.key").alias("prev_key"), F.floor(F.col("prev.n") / 2).cast("int").alias("lends"))
 
 
-def fingerprint_edits(docs: DataFrame, low_share: float = 0.005, high_share: float = 0.05, max_terms: int = 65_536) -> DataFrame:
+def fingerprint_edits(docs: DataFrame, low_share: float = 0.005, high_share: float = 0.05) -> DataFrame:
     """Fingerprints of all texts and of their edited texts, and how alike they and the next document's are."""
     keyed = docs.select(
         F.concat_ws(":", F.coalesce(F.col("doc_id").cast("string"), F.lit("null")), F.xxhash64("text").cast("string")).alias("key"),
         F.col("doc_id").alias("id"), F.xxhash64("text").alias("th"), F.coalesce("text", F.lit("")).alias("text"),
     )
-    lex = Lookup(lexicon(keyed, low_share, high_share, max_terms))
-    order = settle(successors(keyed.select("key", "id", "th", F.char_length("text").alias("n")).distinct()), "document_order")
+    lex = lexicon(keyed, low_share, high_share)
+    keys = keyed.select("key", "id", "th", F.char_length("text").alias("n")).groupBy("key", "id", "th", "n").agg(F.count("*").alias("rows"))
+    order = settle(successors(keys), "document_order")
     texts = keyed.select("key", "text").join(order.hint("merge"), "key")
-    half = F.floor(F.col("n") / 2).cast("int")
-    # What a document lends to the one before it; one row a key, as repeated rows lend the same.
-    lent = texts.select(F.col("prev_key").alias("key"), F.substring(F.col("text"), F.lit(1), F.floor(F.col("prev_n") / 2).cast("int")).alias("lent"))
-    if order.count() < docs.count():
-        lent = lent.groupBy("key").agg(F.first("lent").alias("lent"))
-    both = texts.join(lent.hint("merge"), "key").select(
-        "key", "id", "n", "next_key", "text", F.concat(F.substring(F.col("text"), F.lit(1), (F.col("n") - half).cast("int")), F.col("lent")).alias("edited")
-    )
-    made = with_fingerprint(both, "text", "fingerprint", lex)
-    made = with_fingerprint(made, "edited", "edited_fingerprint", lex)
-    made = settle(
-        made.select("key", "id", F.col("n").cast("long").alias("n_chars"), "next_key", F.sha2("edited", 256).alias("edited_sha256"), "fingerprint", "edited_fingerprint"),
-        "fingerprints",
+    if not order.filter("rows > 1").isEmpty():  # rows that repeat a key are one until the end
+        texts = texts.dropDuplicates(["key"])
+    # What a document lends to the one before it.
+    lent = texts.select(F.col("prev_key").alias("key"), F.expr("substring(text, 1, lends)").alias("lent"))
+    kept = F.col("n") - F.floor(F.col("n") / 2).cast("int")
+    both = texts.join(lent.hint("merge"), "key").select("key", "id", "n", "rows", "prev_key", "text", F.concat(F.substring(F.col("text"), F.lit(1), kept), F.col("lent")).alias("edited"))
+    sides = F.array(F.struct(F.lit(0).alias("side"), term_hashes(F.col("text")).alias("terms")), F.struct(F.lit(1).alias("side"), term_hashes(F.col("edited")).alias("terms")))
+    told = F.struct("id", "n", "rows", "prev_key", F.sha2("edited", 256).alias("sha"))
+    dealt = both.select("key", told.alias("told"), F.inline(sides))
+    dealt = dealt.select("key", "side", "told", F.posexplode_outer("terms").alias("at", "h"))
+    # A document's own figures travel with the first of its terms only.
+    dealt = dealt.select("key", "side", F.when((F.col("side") == 0) & (F.coalesce("at", F.lit(0)) == 0), F.col("told")).alias("told"), "h")
+    flagged = dealt.join(either_way(lex.select("h", F.lit(1).cast("long").alias("in_"))), "h", "left")
+    found = flagged.groupBy("key", "side").agg(F.collect_list(F.col("h").bitwiseOR(F.coalesce("in_", F.lit(0).cast("long")))).alias("terms"), F.max("told").alias("told"))
+    prints = fingerprint(found, "terms", "fingerprint")
+    made = prints.groupBy("key").agg(
+        F.max("told").alias("told"), F.max(F.when(F.col("side") == 0, F.col("fingerprint"))).alias("fingerprint"), F.max(F.when(F.col("side") == 1, F.col("fingerprint"))).alias("edited_fingerprint")
     )
-    following = made.select(F.col("key").alias("next_key"), F.col("fingerprint").alias("next_fingerprint")).distinct()
-    return made.join(following.hint("merge"), "next_key").select(
-        F.col("id").alias("doc_id"), "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint",
+    made = settle(made.select("key", "told.*", "fingerprint", "edited_fingerprint"), "fingerprints")
+    following = made.select(F.col("prev_key").alias("key"), F.col("fingerprint").alias("next_fingerprint"))
+    out = made.drop("prev_key").join(following.hint("merge"), "key").select(
+        F.col("id").alias("doc_id"), F.col("n").cast("long").alias("n_chars"), F.col("sha").alias("edited_sha256"), "fingerprint", "edited_fingerprint",
         likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"),
-        likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"),
+        likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"), "rows",
     )
+    return out.select("*", F.explode(F.array_repeat(F.lit(0), F.col("rows").cast("int"))).alias("row_")).drop("rows", "row_")

@@ -14,7 +14,7 @@ from conftest import SMALL
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from seqmap.llm import language, packing, secrets, simhash, topk, warc
+from seqmap.llm import fingerprints, language, packing, secrets, simhash, topk, warc
 from seqmap.llm.oracles import SQL
 from seqmap.llm.queries import QUERIES
 
@@ -112,22 +112,83 @@ def test_trie_pairs_by_brute_force():
     assert got == want
 
 
-@pytest.mark.parametrize("where", ["small", "edges"])
-def test_fingerprints(spark, edges, where):
-    sf_dir = SMALL if where == "small" else edges
+def _xx(*values, seed=42):
+    """Spark's xxhash64 of words and whole numbers, one after the other."""
+    for v in values:
+        raw = v.encode() if isinstance(v, str) else v.to_bytes(8, "little", signed=True)
+        seed = xxhash.xxh64_intdigest(raw, seed)
+    return seed - (1 << 64) if seed >> 63 else seed
+
+
+def _fingerprints(texts):
+    """I-Match, one text at a time: function of a text, with the band of ``texts``."""
+    terms = lambda t: {_xx(w) & ~1 for w in WORD.findall((t or "").translate(UPPER))}
+    df = {}
+    for t in texts:
+        for h in terms(t):
+            df[h] = df.get(h, 0) + 1
+    low = max(2, 0.005 * len(texts))
+    band = {h for h, n in df.items() if low <= n <= max(low, 0.05 * len(texts))}
+    seed = xxhash.xxh64_intdigest((20).to_bytes(4, "little"), 42)
+
+    def entries(own, mark):
+        held = {}
+        for h in own:
+            dealt = _xx(h, seed=seed)
+            held.setdefault(dealt & 63, []).append(h)
+            if (thin := (dealt >> 32) & 1023) < 64:
+                held.setdefault(64 + thin, []).append(h)
+        packed = lambda k, h: k << 56 | (h & (1 << 64) - 1) >> 8
+        return [f"{mark}{k:02x}{_xx(*sorted(packed(k, h) for h in held[k])) & 0xFFFFFF:06x}" for k in sorted(held)]
+
+    def one(text):
+        every = terms(text)
+        own = every & band
+        few = len(own) < 4 or len(own) < 0.125 * len(every)
+        return " ".join(entries(own, "") + entries(every if few else (), "w")) or "none"
+
+    return one
+
+
+def _likeness(a, b):
+    x, y = set(a.split(" ")), set(b.split(" "))
+    thin = lambda es: {e for e in es if e[-8:-7] >= "4"}
+    either = lambda p, q: len({e[: max(0, len(e) - 6)] for e in p | q})
+    if either(thin(x), thin(y)) >= 16:
+        x, y = thin(x), thin(y)
+    return len(x & y) / either(x, y)
+
+
+@pytest.mark.parametrize("where", ["small", "edges", "merged"])
+def test_fingerprints(spark, edges, where, monkeypatch):
+    from seqmap.llm import base
+
+    if where == "merged":  # as with a lexicon too large to broadcast
+        monkeypatch.setattr(base, "BROADCAST_ROWS", -1)
+    sf_dir = edges if where == "edges" else SMALL
     docs = [(i, t or "") for i, t in _docs(sf_dir)][::-1]
     got = {r.doc_id: r for r in QUERIES["op4_fingerprints"](spark, sf_dir).collect()}
     assert len(got) == len(docs)
-    by_text = {}
+    prints = _fingerprints([t for _, t in docs])
     for at, (i, t) in enumerate(docs):
         following = docs[(at + 1) % len(docs)][1]
         half = len(t) // 2
         edited = t[: len(t) - half] + following[:half]
         assert (got[i].n_chars, got[i].edited_sha256) == (len(t), hashlib.sha256(edited.encode()).hexdigest())
-        assert 0 <= got[i].near_edited <= 1 and 0 <= got[i].near_next <= 1
-        assert by_text.setdefault(t, got[i].fingerprint) == got[i].fingerprint
+        assert (got[i].fingerprint, got[i].edited_fingerprint) == (prints(t), prints(edited))
+        assert got[i].near_edited == pytest.approx(_likeness(prints(t), prints(edited)))
+        assert got[i].near_next == pytest.approx(_likeness(prints(t), prints(following)))
     if where == "small":
-        assert np.mean([r.near_edited for r in got.values()]) > np.mean([r.near_next for r in got.values()]) + 0.1
+        assert np.mean([r.near_edited > r.near_next for r in got.values()]) > 0.9
+
+
+def test_fingerprints_of_repeated_rows_and_null_ids(spark):
+    rows = [(2, "b c d e f"), (2, "b c d e f"), (2, "other text of two"), (None, "b c d e f"), (None, None), (None, None), (1, "")]
+    got = fingerprints.fingerprint_edits(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r.doc_id or 0, r.n_chars) for r in got) == sorted((i or 0, len(t or "")) for i, t in rows)
+    assert len({r.fingerprint for r in got if r.n_chars == 9}) == 1 and {r.fingerprint for r in got if not r.n_chars} == {"none"}
+    alone = fingerprints.fingerprint_edits(spark.createDataFrame([(7, "one two three four")], "doc_id long, text string")).collect()
+    assert len(alone) == 1 and alone[0].near_next == 1.0
 
 
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
@@ -139,8 +200,7 @@ def test_fingerprints_of_a_large_group_of_near_copies(spark, tmp_path):
     rows += [(3 * g, " ".join([*(f"c{i}" for i in range(58)), f"own{g}", f"own{g // 2}"]), "en", "web") for g in range(100)]
     _documents(rows, tmp_path)
     made = {r.doc_id: r.fingerprint for r in QUERIES["op4_fingerprints"](spark, str(tmp_path)).collect()}
-    parts = [set(made[3 * g].split()) for g in range(100)]
-    assert min(len(a & b) / len(a | b) for a, b in zip(parts, parts[1:])) > 0.5
+    assert min(_likeness(made[3 * g], made[3 * g + 3]) for g in range(99)) > 0.5
     assert not set(made[1].split()) & set(made[2].split())
 
 
