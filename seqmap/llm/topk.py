@@ -1,19 +1,20 @@
 """Exact top-k by inner product: columnar branch-and-bound.
 
-Vectors travel as packed blocks.  A block of candidates holds its components dimension by dimension (vertical
-layout), in the order of falling variance of the dimensions, with the mass (norm) that remains after each block of
-dimensions.  For a block of queries partial products are accumulated one block of dimensions at a time; after each,
-a candidate is bounded by partial product +- remaining mass of both, the k-th best lower bound is the threshold, and
-only survivors are compacted into the next block of dimensions.  Bounds are widened by a rounding margin, so the
-result is exact.
-
-Queries are a stated set: they meet all candidates in blocks, ``wave`` queries at a time, so what is sent to
-the executors at once has a fixed bound (``wave`` vectors), and the work is queries times candidates and no more.
-Each candidate block sends k rows a query at most to the merge, which itself keeps k a partition before it shuffles.
-
-Edge cases: vectors that are null or hold null or non-finite components take no part, as query or candidate; shorter
-vectors count as followed by zeros; ties go to the smaller vec_id; a row is never its query's candidate if it has the same
-vec_id, so rows that repeat an id neither find each other nor count twice (one of them, the largest vector, takes
+A block of candidates holds its components dimension by dimension (vertical layout), in the order of falling sums of squares,
+with the mass (norm) that remains after each block of dimensions.  For a block of queries partial products are
+accumulated one block of dimensions at a time; after each, a candidate is bounded by partial product +- remaining mass of
+both, the k-th best lower bound is the threshold, and only survivors are compacted into the next block of
+dimensions.  Bounds are widened by a rounding margin, so the result is exact.
+
+Queries are a stated set that meets all candidates in blocks: candidates are dealt to parts and queries to parts, both by a
+hash of the id and of at most ``cell_bytes`` each, and each pair of parts is one cell of a grid, joined by the pair's
+numbers.  The driver sees counts only, nothing is broadcast, and a cell's products are taken ``QUERY_ROWS`` by ``BLOCK_ROWS`` at a
+time.  The work is queries times candidates and no more; each cell sends k rows a query at most to the merge,
+which itself keeps k a partition before it shuffles.
+
+Edge cases: vectors that are null or hold null or non-finite components, and rows without a vec_id, take no part, as query or
+candidate; shorter vectors count as followed by zeros; ties go to the smaller vec_id; a row is never its query's candidate if it
+has the same vec_id, so rows that repeat an id neither find each other nor count twice (one of them, the largest vector, takes
 part); an empty table gives an empty result; further columns are not read.
 """
 
@@ -28,7 +29,7 @@ from pyspark.sql.window import Window
 from .base import settle
 
 FOUND = "query_id long, vec_id long, score double"
-BLOCK_ROWS = 4096
+BLOCK_ROWS, QUERY_ROWS = 4096, 256
 DIMS = 16
 
 
@@ -85,27 +86,35 @@ def best(ids: np.ndarray, scores: np.ndarray, k: int) -> np.ndarray:
     return np.lexsort((ids, -scores))[:k]
 
 
-def top_k(vectors: DataFrame, queries: DataFrame, k: int = 5, wave: int = 16_384, dims: int = DIMS) -> DataFrame:
+def _usable(vectors: DataFrame) -> DataFrame:
+    return vectors.filter("v IS NOT NULL AND vec_id IS NOT NULL").groupBy(F.col("vec_id").cast("long").alias("vec_id")).agg(F.max("v").alias("v"))
+
+
+def top_k(vectors: DataFrame, queries: DataFrame, k: int = 5, dims: int = DIMS, cell_bytes: int = 32 << 20) -> DataFrame:
     """The k candidates of highest inner product of every query: query_id, rank, vec_id, score.
 
-    Both frames: vec_id long, v array of doubles or null.  ``queries`` are counted and taken ``wave`` at a time.
+    Both frames: vec_id long, v array of doubles or null.
     """
     spark = vectors.sparkSession
-    usable = settle(vectors.filter("v IS NOT NULL").groupBy(F.col("vec_id").cast("long")).agg(F.max("v").alias("v")), "vectors")
-    asked = queries.filter("v IS NOT NULL").groupBy(F.col("vec_id").cast("long")).agg(F.max("v").alias("v"))
-    # Waves by rank among the queries: ranks inside a range partition, so that no task orders all of them.
-    numbered = settle(asked.withColumn("n_", F.monotonically_increasing_id()), "queries")
-    total = numbered.count()
-    waves = max(1, -(-total // wave))
-    # A wave is a residue of a hash; twice the expected size is the bound that the collecting side checks.
-    found = None
-    for w in range(waves):
-        part = numbered.filter(F.pmod(F.xxhash64("n_"), F.lit(waves)) == w).select("vec_id", "v")
-        got = part.limit(4 * wave + 1).toArrow()
-        if got.num_rows > 4 * wave:
-            raise ValueError("a wave of queries is larger than its bound")
-        one = _wave(spark, usable, got, k, dims)
-        found = one if found is None else found.unionByName(one)
+    usable, asked = settle(_usable(vectors), "vectors"), settle(_usable(queries), "queries")
+    n, longest = usable.agg(F.count("*"), F.max(F.size("v"))).first()
+    m, longer = asked.agg(F.count("*"), F.max(F.size("v"))).first()
+    width = max(1, longest or 0, longer or 0)
+    rows = max(1, cell_bytes // (8 * width))  # of a part
+    spread = min(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n // BLOCK_ROWS))  # small tables too are spread over tasks
+    parts, groups = max(1, -(-n // rows), spread), max(1, -(-m // rows))
+    deal = lambda count: F.pmod(F.xxhash64("vec_id"), F.lit(count))
+    every = lambda count: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(count - 1).cast("long")))
+    held = usable.select(deal(parts).alias("p"), every(groups).alias("g"), "vec_id", "v").repartition(parts * groups, "p", "g")
+    met = asked.select(every(parts).alias("p"), deal(groups).alias("g"), "vec_id", "v").repartition(parts * groups, "p", "g")
+
+    def cell(queries: pa.Table, candidates: pa.Table) -> pa.Table:
+        ids, q = queries.column("vec_id").to_numpy(), _matrix(queries.column("v"), width)
+        c_ids, c = candidates.column("vec_id").to_numpy(), _matrix(candidates.column("v"), width)
+        found = list(_cell(ids, q, c_ids, c, k, dims)) or [(np.zeros(0, np.int64),) * 2 + (np.zeros(0),)]
+        return pa.table({x: np.concatenate(y) for x, y in zip(("query_id", "vec_id", "score"), zip(*found))})
+
+    found = met.groupBy("p", "g").cogroup(held.groupBy("p", "g")).applyInArrow(cell, FOUND)
     order = Window.partitionBy("query_id").orderBy(F.col("score").desc(), F.col("vec_id").asc())
     return (
         found.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k)
@@ -113,44 +122,35 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 5, wave: int = 16_384
     )
 
 
-def _matrix(column: pa.ChunkedArray | pa.Array, width: int) -> np.ndarray:
-    """Lists as a dims by vectors matrix, padded with zeros."""
-    rows = [np.array(x, float) for x in column.to_pylist()]
-    out = np.zeros((max([width, *map(len, rows)]), len(rows)))
-    for i, r in enumerate(rows):
-        out[: len(r), i] = r
+def _matrix(column: pa.ChunkedArray, width: int) -> np.ndarray:
+    """Lists as a vectors by dims matrix, padded with zeros."""
+    out, at = np.zeros((len(column), width)), 0
+    for part in column.chunks:
+        sizes, values = part.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64), part.flatten().to_numpy(zero_copy_only=False)
+        row = np.repeat(np.arange(len(part)), sizes)
+        out[at + row, np.arange(len(values)) - np.repeat(np.cumsum(sizes) - sizes, sizes)] = values
+        at += len(part)
     return out
 
 
-def _wave(spark, usable: DataFrame, got: pa.Table, k: int, dims: int) -> DataFrame:
-    q = _matrix(got.column("v"), 0)
-    told = spark.sparkContext.broadcast((np.array(got.column("vec_id").to_pylist(), np.int64), q))
-
-    def run(batches):
-        ids, q = told.value
-        floor = np.full(len(ids), -np.inf)  # the k-th best score so far in this task prunes its later blocks
-        kept: list[tuple[np.ndarray, np.ndarray]] = [(np.zeros(0, np.int64), np.zeros(0))] * len(ids)
-        for batch in batches:
-            for at in range(0, batch.num_rows, BLOCK_ROWS):
-                part = batch.slice(at, BLOCK_ROWS)
-                c_ids = np.array(part.column(0).to_pylist(), np.int64)
-                c = _matrix(part.column(1), len(q))
-                own = q if len(q) == len(c) else np.vstack([q, np.zeros((len(c) - len(q), q.shape[1]))])
-                order = np.argsort(-np.square(c).sum(axis=1), kind="stable")  # heavy dimensions first
-                c, own = c[order], own[order]
-                place = {v: i for i, v in enumerate(c_ids.tolist())}
-                same = np.array([place.get(v, -1) for v in ids.tolist()], np.int64)
-                for j, (alive, scores) in enumerate(branch_and_bound(own, c, k, floor, dims, same)):
-                    all_ids, all_scores = np.concatenate([kept[j][0], c_ids[alive]]), np.concatenate([kept[j][1], scores])
-                    top = best(all_ids, all_scores, k)
-                    kept[j] = all_ids[top], all_scores[top]
-                    if len(top) == k:
-                        floor[j] = kept[j][1][-1]
-        if len(ids):
-            n = [len(a) for a, _ in kept]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(np.repeat(ids, n)), pa.array(np.concatenate([a for a, _ in kept])), pa.array(np.concatenate([s for _, s in kept]))],
-                ["query_id", "vec_id", "score"],
-            )
-
-    return usable.select("vec_id", "v").mapInArrow(run, FOUND)
+def _cell(ids: np.ndarray, q: np.ndarray, c_ids: np.ndarray, c: np.ndarray, k: int, dims: int):
+    """(query ids, vec ids, scores) of the k best of each query (rows of ``q``) among the candidates (rows of ``c``), block by block."""
+    blocks = []
+    for at in range(0, len(c), BLOCK_ROWS):
+        part = c[at : at + BLOCK_ROWS].T
+        order = np.argsort(-np.square(part).sum(axis=1), kind="stable")  # heavy dimensions first
+        own = c_ids[at : at + BLOCK_ROWS]
+        blocks.append((own, np.ascontiguousarray(part[order]), order, dict(zip(own.tolist(), range(len(own))))))
+    for at in range(0, len(q) if blocks else 0, QUERY_ROWS):
+        some, asked = q[at : at + QUERY_ROWS].T, ids[at : at + QUERY_ROWS]
+        floor = np.full(len(asked), -np.inf)  # the k-th best score so far prunes the later blocks
+        kept: list[tuple[np.ndarray, np.ndarray]] = [(np.zeros(0, np.int64), np.zeros(0))] * len(asked)
+        for own, block, order, place in blocks:
+            same = np.array([place.get(v, -1) for v in asked.tolist()], np.int64)
+            for j, (alive, scores) in enumerate(branch_and_bound(some[order], block, k, floor, dims, same)):
+                every, points = np.concatenate([kept[j][0], own[alive]]), np.concatenate([kept[j][1], scores])
+                top = best(every, points, k)
+                kept[j] = every[top], points[top]
+                if len(top) == k:
+                    floor[j] = points[top[-1]]
+        yield np.repeat(asked, [len(a) for a, _ in kept]), np.concatenate([a for a, _ in kept]), np.concatenate([s for _, s in kept])

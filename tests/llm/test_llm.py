@@ -49,7 +49,7 @@ def edges(tmp_path_factory):
     rows += [(50 + i, "exact copy of a text of several words for all", "en", "hot") for i in range(20)]
     _documents(rows, path)
     same = [1.0, -0.5, 0.25]
-    vectors = [(0, same), (50, same), (1, same), (2, None), (3, [1.0, None, 0.0]), (4, [float("nan"), 0.0, 0.0]), (100, [float("inf"), 0.0, 0.0]), (5, [0.0] * 3), (6, [2.0, 0.0, 1.0]), (150, [0.1, 0.1, 0.1])]
+    vectors = [(None, same), (0, same), (50, same), (1, same), (2, None), (3, [1.0, None, 0.0]), (4, [float("nan"), 0.0, 0.0]), (100, [float("inf"), 0.0, 0.0]), (5, [0.0] * 3), (6, [2.0, 0.0, 1.0]), (150, [0.1, 0.1, 0.1])]
     pages = [(1, "http://a", "<p>é</p>"), (2, None, None), (3, "http://b", ""), (4, "http://c", "<p>é</p>"), (5, "http://ü x", "z" * 100_000)]
     _others(vectors, pages, path)
     return str(path)
@@ -392,6 +392,24 @@ def test_branch_and_bound_by_brute_force():
         assert alive[top].tolist() == want.tolist()
 
 
+def test_top_k_over_many_cells(spark, monkeypatch):
+    """Cells, blocks and query blocks of a few rows; ragged vectors, null and repeated ids."""
+    monkeypatch.setattr(topk, "BLOCK_ROWS", 7)
+    monkeypatch.setattr(topk, "QUERY_ROWS", 3)
+    rng = np.random.default_rng(4)
+    rows = [(i, rng.integers(-9, 9, rng.integers(1, 6)).astype(float).tolist()) for i in range(90)]
+    frame = lambda rows: spark.createDataFrame(rows, "vec_id long, v array<double>")
+    given = frame(rows + rows[:5] + [(None, [9.0] * 5), (95, None), (None, None)])
+    asked = frame([r for r in rows if r[0] % 4 == 0] + [(None, [1.0]), (200, [1.0, 1.0])])
+    got = sorted(tuple(r) for r in topk.top_k(given, asked, k=4, dims=2, cell_bytes=8 * 5 * 10).collect())
+    dot = lambda a, b: int(sum(x * y for x, y in zip(a, b)))
+    want = []
+    for i, v in [*(r for r in rows if r[0] % 4 == 0), (200, [1.0, 1.0])]:
+        scored = sorted((-dot(v, w), j) for j, w in rows if j != i)[:4]
+        want += [(i, n + 1, j, -s) for n, (s, j) in enumerate(scored)]
+    assert got == sorted(want)
+
+
 def test_near_duplicates_by_brute_force(spark):
     """Links at five-word shingles and a Jaccard similarity of 0.8; clean documents stay alone."""
     words = [f"t{i}" for i in range(200)]
