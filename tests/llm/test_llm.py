@@ -14,7 +14,7 @@ from conftest import SMALL
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from seqmap.llm import fingerprints, language, packing, secrets, simhash, topk, warc
+from seqmap.llm import fingerprints, language, line_dedup, packing, secrets, simhash, topk, warc
 from seqmap.llm.oracles import SQL
 from seqmap.llm.queries import QUERIES
 
@@ -79,6 +79,49 @@ def test_empty_tables(spark, empty, name):
     assert QUERIES[name](spark, empty).count() == 0
 
 
+def _first_lines(rows):
+    """(id, text) of ``rows`` with each line in its first holder only."""
+    key = lambda line: line.strip(" \t\n\x0b\x0c\r").translate(UPPER)
+    holder = {}
+    for i, t in rows:
+        for at, line in enumerate((t or "").split("\n")):
+            if key(line):
+                rank = (i is None, i or 0, _xx(t) if t is not None else 42, at)
+                holder[key(line)] = min(holder.get(key(line), rank), rank)
+    out = []
+    for i, t in rows:
+        lines = list(enumerate((t or "").split("\n")))
+        kept = [x for at, x in lines if not key(x) or holder[key(x)] == (i is None, i or 0, _xx(t), at)]
+        if kept:
+            out.append((i, "\n".join(kept) if len(kept) < len(lines) else t))
+    return out
+
+
+def test_first_lines_by_brute_force(spark):
+    rng = np.random.default_rng(6)
+    rows = [(int(i), "\n".join(f" Line {x} " if x % 3 else f"line {x}" for x in rng.integers(0, 150, 6))) for i in rng.permutation(120)]
+    rows += [(None, "line 1\nonly here"), (None, None), (7, "line 2\nmore"), (500, ""), (501, "Line 4\n\nLINE 4"), (502, "a\na")]
+    docs = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, h1 string")
+    text = lambda got: sorted(map(repr, got))
+    for batches in (1, 2, 5):
+        kept = line_dedup.keep_first_lines(docs, batches=batches, fanout=2)
+        assert kept.columns == docs.columns
+        assert text((r.doc_id, r.text) for r in kept.collect()) == text(_first_lines(rows))
+
+
+def test_runs_are_joined_and_compacted_without_a_shuffle(spark):
+    runs = line_dedup.LineRuns(spark, fanout=3)
+    batch = lambda lo, hi: spark.range(lo, hi).selectExpr("id AS h1", "id * 7 AS h2", "1L AS n_docs").repartition(runs.buckets, "h1", "h2")
+    for k in range(5):
+        runs.add(batch(10 * k, 10 * k + 15), decided_at=2)
+    assert [len(level) for level in runs.levels] == [2, 1]
+    plan = runs.fresh(batch(0, 60))._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") == 1 and "SortMergeJoin" in plan
+    assert "Exchange" not in runs._sums(runs.levels[0])._jdf.queryExecution().executedPlan().toString()
+    assert runs.fresh(batch(0, 60)).count() == 5 and runs.known(2).count() == 20
+    runs.close()
+
+
 def _fingerprint(text):
     words = WORD.findall((text or "").translate(UPPER))
     grams = [" ".join(words[i : i + 3]) for i in range(max(1, len(words) - 2))] if words else []
