@@ -3,10 +3,12 @@
 Three base patterns report what looks like a secret.  The method adds spans of candidates that prove to be one:
 base64 and hex stretches are decoded, and are reported only if their inside holds together as a key encoding
 (nested DER lengths that add up, an SSH key's length-prefixed fields) or, for dotted tokens, if the head is a JSON object
-that names an algorithm.
+that names an algorithm.  Base64 may be wrapped over lines, and line ends may be written as escapes (\\n), as in JSON
+and source code.  An encrypted PEM body cannot be parsed; it counts if its header names the cipher and its length is whole blocks.
 
 Scans run over the UTF-8 bytes, a document at a time, so memory is a document's; only matches are turned
-into code-point offsets.
+into code-point offsets.  Every pattern starts at the beginning of a stretch and does not give back what it took, so a scan is
+linear in the text.
 
 Edge cases: null and empty texts have no spans and the digest of the empty string; every row is scanned by
 itself, so repeated rows and ties need no rule; further columns are not read.
@@ -30,18 +32,25 @@ KINDS = BASE + ADDED
 ASSIGN = re.compile(rb"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I)
 ACCESS = re.compile(rb"AKIA[A-Z0-9]+")
 HEX = re.compile(rb"[0-9a-f]{24,}")
-PEM = re.compile(rb"-----BEGIN ([A-Z0-9 ]*KEY)-----([A-Za-z0-9+/=\s]+)-----END \1-----")
-BASE64 = re.compile(rb"[A-Za-z0-9+/_-]{40,}={0,2}")
-LONG_HEX = re.compile(rb"[0-9A-Fa-f]{48,}")
-TOKEN = re.compile(rb"eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]+\.[A-Za-z0-9_-]*")
+LINE_END = rb"(?:\r?\n|(?:\\r)?\\n)"
+PEM = re.compile(
+    rb"-----BEGIN ([A-Z0-9 ]*KEY)-----((?:\s*+(?:\\r)?(?:\\n)?[A-Za-z0-9-]++:\x20[^\r\n\\]*+" + LINE_END + rb")*+)((?:[A-Za-z0-9+/=\s]++|\\[rnt])++)-----END \1-----"
+)
+BASE64 = re.compile(rb"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{40,}+(?:" + LINE_END + rb"[A-Za-z0-9+/_-]{4,}+)*+={0,2}")
+LONG_HEX = re.compile(rb"(?<![0-9A-Fa-f])[0-9A-Fa-f]{48,}+")
+TOKEN = re.compile(rb"(?<![A-Za-z0-9_-])([A-Za-z0-9_-]{4,}+)\.([A-Za-z0-9_-]{2,}+)\.[A-Za-z0-9_-]*+")
+#: Where the head of a token may begin within a stretch: at its start or behind a joining sign; base64 of a brace begins so.
+HEAD = re.compile(rb"(?:^|(?<=[_-]))e[yw]")
+OBJECT = re.compile(rb'\s*\{\s*"[^"]*(?:"\s*:|$)')
+ESCAPE = re.compile(rb"\\[rnt]")
 #: Outer tags that a key encoding starts with.
 SEQUENCE, SSH_MAGIC = 0x30, b"openssh-key-v1\x00"
 SCAN = "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string"
 
 
 def decode64(raw: bytes) -> bytes | None:
-    """Standard or URL-safe base64, padded or not."""
-    bare = raw.translate(bytes.maketrans(b"-_", b"+/"), b" \t\r\n=")
+    """Standard or URL-safe base64, padded or not; white space and escaped line ends do not count."""
+    bare = ESCAPE.sub(b"", raw).translate(bytes.maketrans(b"-_", b"+/"), b" \t\r\n=")
     if len(bare) % 4 == 1:
         return None
     try:
@@ -89,30 +98,62 @@ def is_der_key(data: bytes | None) -> bool:
     return data[start] in (0x02, SEQUENCE) and first is not None and first < len(data)
 
 
+def fields(data: bytes, at: int = 0, most: int | None = None) -> tuple[list[bytes], int] | None:
+    """Length-prefixed fields from ``at`` on (``most``, or as many as fill the data) and where they end; None if one does not fit."""
+    out: list[bytes] = []
+    while len(out) < most if most is not None else at < len(data):
+        n = int.from_bytes(data[at : at + 4], "big")
+        if at + 4 > len(data) or n > len(data) - at - 4:
+            return None
+        out.append(data[at + 4 : at + 4 + n])
+        at += 4 + n
+    return out, at
+
+
+KEY_TYPE = re.compile(rb"(ssh|ecdsa|sk)-[a-z0-9@.-]+")
+
+
 def is_ssh_key(data: bytes | None) -> bool:
-    """An OpenSSH private key, or length-prefixed fields that add up, the first of them a key type's name."""
+    """Length-prefixed fields that add up, the first of them a key type's name; or an OpenSSH private key: behind its magic cipher, key
+    derivation and its options, a number of keys, each of these public keys, and the private part, which fills the rest."""
     if not data:
         return False
-    if data.startswith(SSH_MAGIC):
-        return True
-    at, fields = 0, []
-    while at + 4 <= len(data):
-        n = int.from_bytes(data[at : at + 4], "big")
-        if n > len(data) - at - 4:
-            return False
-        fields.append(data[at + 4 : at + 4 + n])
-        at += 4 + n
-    return at == len(data) and len(fields) >= 2 and re.fullmatch(rb"(ssh|ecdsa|sk)-[a-z0-9@.-]+", fields[0]) is not None
+    if not data.startswith(SSH_MAGIC):
+        got = fields(data)
+        return got is not None and len(got[0]) >= 2 and KEY_TYPE.fullmatch(got[0][0]) is not None
+    got = fields(data, len(SSH_MAGIC), 3)
+    if got is None or not all(re.fullmatch(rb"[a-z0-9@.-]+", x) for x in got[0][:2]):
+        return False
+    n = int.from_bytes(data[got[1] : got[1] + 4], "big")
+    if not 1 <= n <= len(data) // 8:
+        return False
+    keys = fields(data, got[1] + 4, n + 1)
+    return keys is not None and keys[1] == len(data) and all(is_ssh_key(x) for x in keys[0][:-1]) and len(keys[0][-1]) % 8 == 0
+
+
+def is_encrypted(head: bytes, data: bytes | None) -> bool:
+    """Whole cipher blocks under a header that names the cipher."""
+    return b"DEK-Info: " in head and b"ENCRYPTED" in head and bool(data) and len(data) % 8 == 0
 
 
-def is_token(raw: bytes) -> bool:
-    """A signed token: its head decodes to a JSON object with an algorithm, its body to a JSON object."""
-    head, body, _ = raw.split(b".", 2)
+def token_start(m: re.Match) -> int | None:
+    """Where a signed token begins in a dotted stretch: its head decodes to a JSON object with an algorithm, its body to a JSON object."""
     try:
-        told, claims = json.loads(decode64(head) or b""), json.loads(decode64(body) or b"")
-    except ValueError:
-        return False
-    return isinstance(told, dict) and isinstance(told.get("alg"), str) and isinstance(claims, dict)
+        claims = json.loads(decode64(m[2]) or b"")
+    except (ValueError, RecursionError):
+        return None
+    if not isinstance(claims, dict):
+        return None
+    for h in HEAD.finditer(m[1]):
+        if not OBJECT.match(decode64(m[1][h.start() : h.start() + 64][: (len(m[1]) - h.start()) // 4 * 4 or None]) or b""):
+            continue
+        try:
+            told = json.loads(decode64(m[1][h.start() :]) or b"")
+        except (ValueError, RecursionError):
+            continue
+        if isinstance(told, dict) and isinstance(told.get("alg"), str):
+            return m.start() + h.start()
+    return None
 
 
 def base_spans(raw: bytes) -> list[tuple[str, int, int]]:
@@ -122,32 +163,50 @@ def base_spans(raw: bytes) -> list[tuple[str, int, int]]:
     return found + [("hex", m.start(), m.end()) for m in HEX.finditer(raw)]
 
 
+def key_kind(data: bytes | None) -> str | None:
+    return "der" if is_der_key(data) else "ssh" if is_ssh_key(data) else None
+
+
 def confirmed_spans(raw: bytes) -> list[tuple[str, int, int]]:
     """Byte spans of candidates whose structure confirms them."""
     found = []
     if b"-----BEGIN " in raw:
         for m in PEM.finditer(raw):
-            data = decode64(m[2])
-            if is_der_key(data) or is_ssh_key(data):
+            data = decode64(m[3])
+            if key_kind(data) or is_encrypted(m[2], data):
                 found.append(("pem", m.start(), m.end()))
-    within = lambda a, b: any(s <= a and b <= e for _, s, e in found)
-    if b"eyJ" in raw:
-        found += [("token", m.start(), m.end()) for m in TOKEN.finditer(raw) if is_token(m[0])]
+    armoured = iter([*found, ("", len(raw), len(raw))])
+    _, low, high = next(armoured)
+    for m in TOKEN.finditer(raw):
+        if (start := token_start(m)) is not None:
+            found.append(("token", start, m.end()))
     for m in BASE64.finditer(raw):
-        if not within(m.start(), m.end()):
-            data = decode64(m[0])
-            kind = "der" if is_der_key(data) else "ssh" if is_ssh_key(data) else None
-            if kind:
-                found.append((kind, m.start(), m.end()))
+        while high < m.end():
+            _, low, high = next(armoured)
+        if m.start() < low:
+            found += keys_of(raw, m.start(), m.end())
     for m in LONG_HEX.finditer(raw):
-        if len(m[0]) % 2 == 0 and not within(m.start(), m.end()):
-            data = bytes.fromhex(m[0].decode())
-            kind = "der" if is_der_key(data) else "ssh" if is_ssh_key(data) else None
-            if kind:
-                found.append((kind, m.start(), m.end()))
+        kind = key_kind(bytes.fromhex(m[0].decode())) if len(m[0]) % 2 == 0 else None
+        if kind:
+            found.append((kind, m.start(), m.end()))
     return found
 
 
+def keys_of(raw: bytes, start: int, end: int) -> list[tuple[str, int, int]]:
+    """The key that a base64 stretch holds: in all its lines, or else those that its single lines hold."""
+    if raw[start - 1 : start] == b"\\" and raw[start : start + 1] in (b"n", b"r", b"t"):
+        start += 1  # an escape's letter
+    if kind := key_kind(decode64(raw[start:end])):
+        return [(kind, start, end)]
+    out, at = [], start
+    for m in [*re.finditer(LINE_END, raw[start:end]), None]:
+        stop = start + m.start() if m else end
+        if (at, stop) != (start, end) and stop - at >= 40 and (kind := key_kind(decode64(raw[at:stop]))):
+            out.append((kind, at, stop))
+        at = start + m.end() if m else end
+    return out
+
+
 def _points(raw: bytes, spans: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
     """Byte spans as code-point spans, by start, then kind as listed, then end."""
     if not spans:

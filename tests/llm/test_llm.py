@@ -1,7 +1,9 @@
 """The ten operators and the pipeline: SQL, brute force and round trips on the small tables, on edge cases and on empty tables."""
 
+import base64
 import hashlib
 import re
+import time
 import zlib
 
 import duckdb
@@ -268,6 +270,54 @@ def test_secrets_confirmation():
     assert secrets.is_der_key(key) and not secrets.is_der_key(key[:-1]) and not secrets.is_der_key(b"\x30" * 40)
 
 
+def _der(rng, size):
+    body = bytes(rng.integers(0, 256, size, dtype=np.uint8))
+    length = lambda n: bytes([n]) if n < 128 else bytes([0x82]) + n.to_bytes(2, "big") if n > 255 else bytes([0x81, n])
+    inner = b"\x02\x01\x00" + b"\x04" + length(size) + body
+    return b"\x30" + length(len(inner)) + inner
+
+
+def _ssh(rng, private):
+    field = lambda x: len(x).to_bytes(4, "big") + x
+    public = field(b"ssh-ed25519") + field(bytes(rng.integers(0, 256, 32, dtype=np.uint8)))
+    if not private:
+        return public
+    return secrets.SSH_MAGIC + field(b"none") + field(b"none") + field(b"") + (1).to_bytes(4, "big") + field(public) + field(bytes(rng.integers(0, 256, 64, dtype=np.uint8)))
+
+
+def test_secrets_planted_in_all_forms():
+    """Every form of key and token between other text is found, whole and nothing else; the same forms with a broken inside are not."""
+    rng = np.random.default_rng(8)
+    b64 = lambda x: base64.b64encode(x).decode()
+    wrap = lambda x, end: end.join(x[i : i + 64] for i in range(0, len(x), 64))
+    url = lambda x: base64.urlsafe_b64encode(x.encode()).decode().rstrip("=")
+    for size in (40, 100, 190, 400):
+        der, ssh, public = _der(rng, size), _ssh(rng, True), _ssh(rng, False)
+        pem = lambda x, end, head="": f"-----BEGIN PRIVATE KEY-----{end}{head}{wrap(b64(x), end)}{end}-----END PRIVATE KEY-----"
+        token = lambda head: f"{url(head)}.{url('{' + chr(34) + 'sub' + chr(34) + ':1}')}.c2ln"
+        planted = [
+            ("pem", pem(der, "\n")), ("pem", pem(ssh, "\r\n")), ("pem", pem(der, "\\n")), ("der", b64(der)), ("der", wrap(b64(der), "\n")), ("der", wrap(b64(der), "\\n")), ("der", der.hex()),
+            ("ssh", b64(ssh)), ("ssh", b64(public)), ("token", token('{"alg":"none"}')), ("token", token('{ "alg": "HS256"}')), ("token", token('{\n "typ":"x","alg":"a"}')),
+            ("pem", pem(bytes(48), "\n", "Proc-Type: 4,ENCRYPTED\nDEK-Info: AES-128-CBC,00\n\n")),
+        ]
+        broken = [pem(der[:-1], "\n"), b64(der[:-1]), b64(ssh + b"x"), b64(secrets.SSH_MAGIC + bytes(60)), der[:-2].hex(), token('{"typ":"x"}'), token("[1]"), pem(bytes(48), "\n")]
+        text, want = "é ", []
+        for k in rng.permutation(len(planted) + len(broken)):
+            if k < len(planted):
+                want.append((planted[k][0], len(text), len(text) + len(planted[k][1])))
+            text += (planted[k][1] if k < len(planted) else broken[k - len(planted)]) + " ü \n ü "
+        assert [x for x in secrets.find(text) if x[0] in secrets.ADDED] == want
+    assert [x[1:] for x in secrets.find("see id_" + COUNTER_SIGNED) if x[0] == "token"] == [(7, 7 + len(COUNTER_SIGNED))]
+
+
+@pytest.mark.parametrize("part", ["eyJ", "-ey-", "a", "eyJ.", "A" * 50 + "\n", "-----BEGIN KEY-----", "0a", "eyJhbGciOiJIUzI1NiJ9."])
+def test_secrets_scan_is_linear(part):
+    """A megabyte of what candidates begin with takes seconds at most."""
+    began = time.perf_counter()
+    secrets.find(part * (1_000_000 // len(part)))
+    assert time.perf_counter() - began < 20
+
+
 def _characters(text):
     """Letters and marks in lower case, all else blanks, one a stretch."""
     import unicodedata
