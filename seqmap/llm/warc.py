@@ -1,12 +1,13 @@
 """WARC archives: a writer with one gzip member a record, and a reader that salvages damaged files.
 
 Records are made on the executors and written by Spark's own text sink, so they reach any store that Spark
-writes.  The sink puts a separator after every row; a gzip member of under 16 MB ends with a zero byte, which
-is left to the separator.  A larger one is followed by an empty member, whose last byte serves.
+writes.  A row of the sink is a file: members one after the other, ``file_bytes`` of them or little more.  The sink puts a
+separator after it; a gzip member of under 16 MB ends with a zero byte, which is left to the separator.  A larger one is
+followed by an empty member, whose last byte serves.
 
-The reader takes files whole (a file holds ``records_per_file`` records at most), checks each member's
-checksum, block length and payload digest, and after a failure searches for the next valid member (or, in
-plain files, version line), recovers what follows and reports the bytes between as a gap.
+The reader takes files whole, checks each member's checksum, block length and payload digest, and after a failure searches for
+the next valid member (or version line), recovers what follows and reports the bytes between as a gap.  Inside
+a member too, and in what a damaged member gave before it broke, records that pass their own checks are recovered.
 
 Edge cases: null html is an empty payload; rows that repeat the largest page_id of a payload are all
 responses; a null page_id is written as an absent one and counts as the smallest; a null url leaves its header out;
@@ -70,7 +71,7 @@ def member(raw: bytes, level: int = 3) -> bytes:
     return out if out[-1] == 0 else out + EMPTY_MEMBER
 
 
-def write(pages: DataFrame, path: str, min_payload: int = 0, records_per_file: int = 2000, date: str = "1970-01-01T00:00:00Z") -> None:
+def write(pages: DataFrame, path: str, min_payload: int = 0, file_bytes: int = 32 << 20, date: str = "1970-01-01T00:00:00Z") -> None:
     """Archive pages (page_id, url, html) under ``path``.
 
     Of equal payloads of at least ``min_payload`` bytes the one with the largest page_id is the response
@@ -82,17 +83,23 @@ def write(pages: DataFrame, path: str, min_payload: int = 0, records_per_file: i
     firsts = settle(firsts.filter("n > 1").drop("n"), "first_payloads")
 
     def run(batches):
+        held, size = [], 0
+        whole = lambda: pa.RecordBatch.from_arrays([pa.array([b"".join(held)[:-1]], pa.binary())], ["value"])
         for batch in batches:
-            out = []
-            for page_id, url, html, first in zip(*(batch.column(i).to_pylist() for i in range(4))):
+            for i in range(batch.num_rows):
+                page_id, url, html, first = (batch.column(c)[i].as_py() for c in range(4))
                 response = first is None or page_id == first
-                out.append(member(record(page_id, url, html.encode(), response, None if response else first, date))[:-1])
-            yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], ["value"])
+                held.append(member(record(page_id, url, html.encode(), response, None if response else first, date)))
+                size += len(held[-1])
+                if size >= file_bytes:
+                    yield whole()
+                    held, size = [], 0
+        if held:
+            yield whole()
 
     rows = named.join(firsts.hint("merge"), "sha", "left").select("page_id", "url", "html", "first")
-    rows.mapInArrow(run, "value binary").select(F.col("value").cast("string").alias("value")).write.option("lineSep", "\x00").option(
-        "maxRecordsPerFile", records_per_file
-    ).text(path)
+    files = rows.mapInArrow(run, "value binary").select(F.col("value").cast("string").alias("value"))
+    files.write.option("lineSep", "\x00").option("maxRecordsPerFile", 1).text(path)
 
 
 def parse(raw: bytes, at: int = 0) -> tuple[dict[str, str], bytes, int]:
@@ -125,49 +132,81 @@ def _payload(head: dict[str, str], block: bytes) -> bytes | None:
     return payload
 
 
-def _inflate(data: memoryview, at: int, step: int = 1 << 16) -> tuple[bytes, int]:
-    """The member at ``at`` and where it ends."""
-    gz, parts = zlib.decompressobj(31), []
+def _inflate(data: memoryview, at: int, step: int = 1 << 16) -> tuple[bytes, int, str | None]:
+    """The member at ``at``, where it ends, and what broke it if it did; then the bytes are those before the break."""
+    gz, parts, why = zlib.decompressobj(31), [], None
     try:
         while not gz.eof:
             if at >= len(data):
-                raise ValueError("member cut short")
+                why = "member cut short"
+                break
             parts.append(gz.decompress(data[at : at + step]))
             at += min(step, len(data) - at)
     except zlib.error as e:
-        raise ValueError(f"member: {e}") from None
-    return b"".join(parts), at - len(gz.unused_data)
+        why = f"member: {e}"
+    return b"".join(parts), at - len(gz.unused_data), why
+
+
+def _records(raw: bytes) -> Iterator[tuple[int, int, str | None, dict[str, str], bytes | None]]:
+    """(at, size, gap, headers, payload) of the records of plain bytes, and of the gaps between them."""
+    at, bad, why = 0, None, ""
+    while at < len(raw):
+        try:
+            head, block, end = parse(raw, at)
+            payload = _payload(head, block)
+        except ValueError as e:
+            if bad is None:
+                bad, why = at, str(e)
+            following = VERSION_LINE.search(raw, at + 1)
+            at = following.start() if following else len(raw)
+            continue
+        if bad is not None:
+            yield bad, at - bad, why, {}, None
+            bad = None
+        yield at, end - at, None, head, payload
+        at = end
+    if bad is not None:
+        yield bad, len(raw) - bad, why, {}, None
 
 
 def salvage(data: bytes) -> Iterator[tuple[int, int, str | None, dict[str, str], bytes | None]]:
     """(at, size, gap, headers, payload) of all records and gaps of a file; ``gap`` says why bytes were passed over.
 
-    What lies between two valid records is one gap.  Compressed and plain records may stand in one file.
+    What lies between two valid members or plain records is one gap.  A gap inside a sound member has its place, and size 0 as no
+    byte of the file is lost with it; records from a damaged member have size 0 too, as its bytes are a gap's.
+    Compressed and plain records may stand in one file.
     """
     view, at, bad, why = memoryview(data), 0, None, ""
     starts = re.compile(re.escape(MAGIC) + b"|" + VERSION_LINE.pattern)
     while at < len(data):
-        try:
-            if data[at : at + 3] == MAGIC:
-                raw, end = _inflate(view, at)
-                found, inner = [], 0
-                while inner < len(raw):
-                    head, block, inner = parse(raw, inner)
-                    found.append((head, _payload(head, block)))
-            else:
+        if data[at : at + 3] == MAGIC:
+            raw, end, broken = _inflate(view, at)
+            found = list(_records(raw))
+            sound = [x for x in found if x[2] is None]
+            inner = [(at, 0, f"{x[2]}, {x[1]} bytes at {x[0]} of the member", {}, None) for x in found if x[2] and (sound or not broken)]
+            if not broken and not sound and found:
+                broken, inner = found[0][2], []
+        else:
+            sound, inner, broken = [], [], None
+            try:
                 head, block, end = parse(data, at)
-                found = [(head, _payload(head, block))]
-        except ValueError as e:
+                sound = [(at, end - at, None, head, _payload(head, block))]
+            except ValueError as e:
+                broken = str(e)
+        if broken:
+            for x in sound:
+                yield at, 0, None, x[3], x[4]
             if bad is None:
-                bad, why = at, str(e)
+                bad, why = at, broken
             following = starts.search(data, at + 1)
             at = following.start() if following else len(data)
             continue
         if bad is not None:
             yield bad, at - bad, why, {}, None
             bad = None
-        for head, payload in found:
-            yield at, end - at, None, head, payload
+        for x in sound:
+            yield at, end - at, None, x[3], x[4]
+        yield from inner
         at = end
     if bad is not None:
         yield bad, len(data) - bad, why, {}, None

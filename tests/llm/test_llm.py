@@ -428,6 +428,53 @@ def test_warc_salvage():
     assert sum(n for _, n, _, _, _ in found) == len(broken)
 
 
+def test_warc_salvage_inside_members(spark, tmp_path):
+    """Records of one large member are recovered one by one, from a broken record and from a member cut short."""
+    made = [warc.record(i, f"http://x/{i}", b"payload %d " % i * 500, True, None, "1970-01-01T00:00:00Z") for i in range(6)]
+    ids = lambda data: [h["warc-record-id"] for _, _, gap, h, _ in warc.salvage(data) if gap is None]
+    names = [f"<urn:page:{i}>" for i in range(6)]
+    inner = made.copy()
+    inner[2] = inner[2].replace(b"payload 2 ", b"payload X ", 1)
+    whole = warc.member(b"".join(inner))
+    assert ids(whole) == names[:2] + names[3:]
+    (at, size, why, _, _), = [x for x in warc.salvage(whole) if x[2]]
+    assert (at, size) == (0, 0) and f"{len(made[2])} bytes at {len(made[0]) + len(made[1])}" in why
+    noise = np.random.default_rng(1).integers(0, 256, 200_000, dtype=np.uint8).tobytes()
+    big = warc.member(b"".join([*made[:4], warc.record(9, None, noise, True, None, "1970-01-01T00:00:00Z"), made[4]]))
+    cut = big[: len(big) - 5000]
+    tail = warc.member(made[5])
+    assert ids(cut + tail) == names[:4] + names[5:]
+    assert sum(n for _, n, _, _, _ in warc.salvage(cut + tail)) == len(cut + tail)
+    assert ids(b"junk" + made[0] + made[1][:-3] + made[2]) == [names[0], names[2]]
+
+
+def test_warc_files_are_bounded_by_bytes(spark, tmp_path):
+    rng = np.random.default_rng(2)
+    rows = [(i, None, rng.integers(0, 1 << 30, 400).tobytes().hex()) for i in range(60)] + [(None, "u", "x"), (7, "again", "y"), (7, None, "y"), (3, None, "y")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1)
+    warc.write(pages, str(tmp_path / "w"), file_bytes=20_000)
+    sizes = [p.stat().st_size for p in (tmp_path / "w").glob("part-*")]
+    assert len(sizes) > 3 and max(sizes) < 20_000 + 5_000
+    got = warc.read(spark, str(tmp_path / "w")).collect()
+    assert all(r.gap is None for r in got) and len(got) == len(rows)
+    assert sorted((r.page_id, r.record_type, r.refers_to or -1) for r in got if r.payload_bytes == 1 and r.page_id) == [(3, "revisit", 7), (7, "response", -1), (7, "response", -1)]
+    assert {bytes(r.payload).decode() for r in got if r.payload is not None} == {h for _, _, h in rows}
+
+
+def test_packing_knows_added_tokens(spark):
+    from seqmap import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    texts = ["a <|endoftext|> b", "<|endoftext|>", "<|endoftext|", " x" * 3000 + "<|endoftext|>", "z" * 9000, None, ""]
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)] + [(None, "x"), (0, texts[0])], "doc_id long, text string")
+    got = packing.pieces(docs, with_ids=True).collect()
+    for i, t in enumerate(texts):
+        own = sorted({(r.piece, bytes(r.ids)) for r in got if r.doc_id == i})
+        assert np.frombuffer(b"".join(x for _, x in own), "<u4").tolist() == [*tok.encode(t or "", add_special_tokens=False).ids, 2]
+    assert packing.pack(docs).count() == len(got)
+
+
 @pytest.mark.parametrize("where", ["small", "edges"])
 def test_packing_is_whole_and_gapless(spark, edges, where):
     from seqmap import _tokenizer_assets
@@ -469,11 +516,26 @@ def packed_count(lengths):
     return len(gaps)
 
 
-def test_sweeps_are_best_fit_decreasing():
-    rng = np.random.default_rng(2)
-    lengths = rng.integers(1, 1025, 300).tolist()
+@pytest.mark.parametrize("seed", range(8))
+def test_sweeps_are_best_fit_decreasing(seed):
+    """The seats hold every document once, none overlaps, and the sequences are those of sequential best-fit decreasing."""
+    rng = np.random.default_rng(seed)
+    top = [1024, 600, 300, 90, 1024, 1024, 513, 20][seed]
+    lengths = np.minimum(1024, rng.geometric(3 / top, 600) if seed % 2 else rng.integers(1, top + 1, 600)).tolist()
     counts = {int(n): lengths.count(n) for n in set(lengths)}
-    assert packing.sweeps(counts, 1024)
+    seen, held = {}, {}
+    for length, rank, n, each, first, offset in packing.sweeps(counts, 1024):
+        for k in range(n):
+            seen.setdefault(length, []).append(rank + k)
+            held.setdefault(first + k // each, []).append((offset + k % each * length, length))
+    assert {length: sorted(r) for length, r in seen.items()} == {length: list(range(n)) for length, n in counts.items()}
+    for own in held.values():
+        at = 0
+        for offset, length in sorted(own):
+            assert offset == at
+            at += length
+        assert at <= 1024
+    assert len(held) == packed_count(lengths)
 
 
 def test_branch_and_bound_by_brute_force():
