@@ -45,7 +45,11 @@ def public_paths(name: str = "byte_bpe_50k") -> tuple[str, str]:
 
 @lru_cache(4)
 def encoder(paths: tuple[str, str]):
-    """text -> ids as an array.  Both libraries give the same ids; the ranks' one is several times quicker."""
+    """text -> ids as an array, those of tokenizers.
+
+    tiktoken with the same vocabulary's ranks gives the same ids several times quicker; texts that hold an added token (such as
+    the end of a text, which tokenizers gives its own id) or a very long stretch go to tokenizers itself.
+    """
     import base64
 
     from seqmap import _tokenizer_assets
@@ -53,14 +57,14 @@ def encoder(paths: tuple[str, str]):
     from tokenizers import Tokenizer
 
     whole = Tokenizer.from_file(paths[0])
-    whole.encode_special_tokens = True
+    added = [t.content for t in whole.get_added_tokens_decoder().values()]
     with open(paths[1], "rb") as f:
         ranks = {base64.b64decode(token): int(rank) for token, rank in (line.split() for line in f if line.strip())}
     quick = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
     stretch = re.compile(rf"\S{{{LONG_STRETCH}}}|\s{{{LONG_STRETCH}}}")
 
     def encode(text: str) -> np.ndarray:
-        if len(text) >= LONG_STRETCH and stretch.search(text):
+        if any(t in text for t in added) or len(text) >= LONG_STRETCH and stretch.search(text):
             return np.array(whole.encode(text, add_special_tokens=False).ids, np.uint32)
         return np.array(quick.encode_ordinary(text), np.uint32)
 
