@@ -11,7 +11,8 @@ The bits are dealt to the blocks in order of balance, so that skewed bits do not
 
 ``fingerprints``/``link_documents`` serve any shingle size over all shingles; ``near_duplicates`` links documents whose
 sets of shingles are alike by Jaccard, all of them: prefixes of the sets in one order of all shingles, rare ones first,
-find the candidates, bounds by size and place thin them, and every link is checked exactly on the shingle sets.
+find the candidates, bounds by size, by place and by a sketch of the sets thin them, and every link is checked exactly on the
+shingle sets.
 
 Edge cases: null texts and texts without words have fingerprint zero, which links like any other; fewer words than
 a shingle make one shingle; repeated rows and copies share one fingerprint and so one node; rows of null
@@ -250,7 +251,8 @@ def link_documents(docs: DataFrame, size: int = 3, budget: int = 3) -> DataFrame
 SAMPLE, SAMPLE_SHARE, SAMPLE_HOLDERS, MOST_FREQUENT = 1 << 13, 64, 8, 1 << 16
 #: Nodes that those of a group of near-duplicates are first linked to, more or less: each is one more check a node, each too few leaves more to pair in full.
 PIVOTS = 2
-PREFIXES = "id long, d1 long, d2 long, n int, prefix array<long>"
+SKETCH = ("m0", "m1", "m2", "m3")
+PREFIXES = "id long, d1 long, d2 long, n int, m0 long, m1 long, m2 long, m3 long, prefix array<long>"
 #: Allowance for binary fractions; only ever lets more pairs be checked.
 SLACK = 1e-9
 
@@ -277,12 +279,15 @@ def frequent_shingles(docs: DataFrame, size: int) -> tuple[np.ndarray, np.ndarra
 
 
 def prefixes(docs: DataFrame, size: int, similarity: float) -> DataFrame:
-    """Of (id, text): a 128-bit digest of the set of shingles, its size, and as many of its first shingles, rare ones before frequent
-    ones, that two sets as alike as ``similarity`` must share one of them."""
+    """Of (id, text): a 128-bit digest of the set of shingles, its size, a sketch, and as many of its first shingles, rare ones before
+    frequent ones, that two sets as alike as ``similarity`` must share one of them.
+
+    The sketch deals the shingles to 256 places and has the parity of each: two sketches differ in no more bits than the sets in shingles.
+    """
     often, classes = frequent_shingles(docs, size)
 
     def first(h: np.ndarray) -> np.ndarray:
-        keep = len(h) - math.ceil(similarity * len(h) - SLACK) + 1 if len(h) else 0  # as prefix_size
+        keep = len(h) - math.ceil(similarity * len(h) - SLACK) + 1 if len(h) else 0
         if len(often):
             at = np.minimum(np.searchsorted(often, h), len(often) - 1)
             h = h[np.lexsort((h, np.where(often[at] == h, classes[at], 0)))]
@@ -291,8 +296,10 @@ def prefixes(docs: DataFrame, size: int, similarity: float) -> DataFrame:
     def run(batches):
         for batch in batches:
             digests, sizes, kept = [], [], []
-            for text in batch.column(1):
+            sketch = np.zeros((batch.num_rows, 32), np.uint8)
+            for at, text in enumerate(batch.column(1)):
                 h = np.unique(shingle_hashes(text.as_py(), size))
+                sketch[at] = np.packbits(np.bincount((h >> np.uint64(56)).astype(np.int64), minlength=256).astype(np.uint8) & 1)
                 digests.append(xxhash.xxh3_128_digest(h.tobytes()))
                 sizes.append(len(h))
                 kept.append(first(h).view(np.int64))
@@ -301,17 +308,12 @@ def prefixes(docs: DataFrame, size: int, similarity: float) -> DataFrame:
             d = np.frombuffer(b"".join(digests), np.int64).reshape(-1, 2)
             ends = np.concatenate([[0], np.cumsum([len(k) for k in kept])]).astype(np.int32)
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(kept)))
-            arrays = [batch.column(0), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy()), pa.array(sizes, pa.int32()), lists]
+            arrays = [batch.column(0), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy()), pa.array(sizes, pa.int32()), *map(pa.array, sketch.view(np.int64).T.copy()), lists]
             yield pa.RecordBatch.from_arrays(arrays, [f.split()[0] for f in PREFIXES.split(", ")])
 
     return docs.mapInArrow(run, PREFIXES)
 
 
-def prefix_size(n: Column, similarity: float) -> Column:
-    """Length of the prefix of a set of ``n`` shingles, one at least."""
-    return n - F.ceil(n * similarity - SLACK) + 1
-
-
 def may_link(similarity: float, one: str, other: str) -> Column:
     """Whether sets of sizes n that share the shingle at place i (from 0) of their orders may be as alike as ``similarity``, if it is the first they share."""
     n, m, i, j = (F.col(f"{side}.{c}") for c in ("n", "i") for side in (one, other))
@@ -327,17 +329,26 @@ def shared_shingles(nodes: DataFrame) -> DataFrame:
     return every.join(either_way(several), "h")
 
 
-def pivot_links(shared: DataFrame, similarity: float) -> DataFrame:
+def pivot_links(shared: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
     """Candidate links (u, v) of every node with its shingles' pivots."""
     found = shared.select(F.struct("id", "n", "i").alias("a"), "pivot").filter("a.id <> pivot.id").filter(may_link(similarity, "a", "pivot"))
-    return found.select(F.greatest("a.id", "pivot.id").alias("u"), F.least("a.id", "pivot.id").alias("v")).distinct()
+    return plausible(found.select(F.greatest("a.id", "pivot.id").alias("u"), F.least("a.id", "pivot.id").alias("v")).distinct(), nodes, similarity)
+
+
+def plausible(links: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """The links (u, v) whose sketches differ in few enough bits."""
+    for side in "uv":
+        links = links.join(nodes.select(F.col("id").alias(side), *[F.col(c).alias(f"{side}_{c}") for c in ("n", *SKETCH)]).hint("merge"), side)
+    differ = sum(F.bit_count(F.col(f"u_{c}").bitwiseXOR(F.col(f"v_{c}"))) for c in SKETCH)
+    both = F.col("u_n") + F.col("v_n")
+    return links.filter((both - differ) / 2 * (1 + similarity) >= both * similarity - SLACK).select("u", "v")
 
 
 #: Holders of a shingle that meet in one place; more are dealt to several, each pair to one.
 HOLDERS = 1 << 11
 
 
-def candidate_links(shared: DataFrame, roots: DataFrame, similarity: float) -> DataFrame:
+def candidate_links(shared: DataFrame, roots: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
     """All candidate links (u, v) of nodes in different components (``roots``: u, root; a node without a row is its own)."""
     placed = shared.join(roots.withColumnRenamed("u", "id").hint("merge"), "id", "left").select("h", "id", "n", "i", F.coalesce("root", "id").alias("root"))
     placed = settle(placed, "placed_shingles")
@@ -348,13 +359,9 @@ def candidate_links(shared: DataFrame, roots: DataFrame, similarity: float) -> D
     # A holder goes to the pairs of parts that have its own; sides are told apart by the part, so each pair meets once.
     left = held.select("h", me.alias("a"), F.col("part").alias("p"), F.explode(F.sequence("part", F.col("parts") - 1)).alias("q"))
     right = held.select("h", me.alias("b"), F.col("part").alias("q"), F.explode(F.sequence(F.lit(0), F.col("part"))).alias("p"))
-    n, m = F.col("a.n"), F.col("b.n")
-    alike = F.least(n, m) >= F.greatest(n, m) * similarity - SLACK
-    meet = left.hint("merge").join(right, ["h", "p", "q"]).filter("a.root <> b.root AND (p < q OR a.id < b.id)").filter(alike)
-    # Of the prefix that ends first in the order, the other set can only hold what both prefixes share, and all of the rest.
-    rest = F.greatest(*(x - prefix_size(x, similarity) for x in (n, m)))
-    both = meet.select(F.greatest("a.id", "b.id").alias("u"), F.least("a.id", "b.id").alias("v"), (((n + m) * similarity - SLACK) / (1 + similarity) - rest).alias("least"))
-    return both.groupBy("u", "v").agg(F.count("*").alias("c"), F.first("least").alias("least")).filter("c >= least").select("u", "v")
+    # At the first shingle that a pair shares the bound by place holds, so a pair that never passes it is none.
+    meet = left.hint("merge").join(right, ["h", "p", "q"]).filter("a.root <> b.root AND (p < q OR a.id < b.id)").filter(may_link(similarity, "a", "b"))
+    return plausible(meet.select(F.greatest("a.id", "b.id").alias("u"), F.least("a.id", "b.id").alias("v")).distinct(), nodes, similarity)
 
 
 def verified(links: DataFrame, docs: DataFrame, size: int, similarity: float) -> DataFrame:
@@ -391,11 +398,11 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8) ->
     """
     texts = docs.filter("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("id"), "text")
     made = settle(prefixes(texts, size, similarity), "prefixes")
-    nodes = settle(made.groupBy("d1", "d2").agg(F.min_by(F.struct("id", "n", "prefix"), "id").alias("node")).select("d1", "d2", "node.*"), "shingle_set_nodes")
+    nodes = settle(made.groupBy("d1", "d2").agg(F.min_by(F.struct("id", "n", *SKETCH, "prefix"), "id").alias("node")).select("d1", "d2", "node.*"), "shingle_set_nodes")
     shared = settle(shared_shingles(nodes), "shared_holders")
-    links = settle(verified(settle(pivot_links(shared, similarity), "pivot_links"), texts, size, similarity), "verified_links")
+    links = settle(verified(settle(pivot_links(shared, nodes, similarity), "pivot_links"), texts, size, similarity), "verified_links")
     found = settle(components(links), "near_components")
-    rest = settle(candidate_links(shared.drop("pivot"), found, similarity), "candidate_links")
+    rest = settle(candidate_links(shared.drop("pivot"), found, nodes, similarity), "candidate_links")
     more = settle(verified(rest, texts, size, similarity), "verified_left")
     if not more.isEmpty():
         found = settle(components(links.unionByName(more)), "near_components")
