@@ -110,55 +110,55 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when(thin_either >= ENOUGH, thin_same / thin_either).otherwise(same / either).cast("double")
 
 
+KEY = ["kid", "kth"]
+LAST = (1 << 63) - 1
+
+
 def successors(keys: DataFrame) -> DataFrame:
-    """``keys`` (key, id, th, n, rows) with key of the document before in the order of descending id, and half of its length.
+    """``keys`` (kid, kth, id, n, rows) with the key of the document before in the order of descending id, and half of its length.
 
     Neighbours are found inside range partitions; only the partitions' last rows meet in one place.
     """
-    order = [F.col("id").desc_nulls_last(), F.col("th").asc()]
+    order = [F.col("id").desc_nulls_last(), F.col("kth").asc()]
     ranged = keys.repartitionByRange(*order).withColumn("part", F.spark_partition_id())
     w = Window.partitionBy("part").orderBy(*order)
-    me = F.struct("key", "n")
-    inner = settle(ranged.withColumns({"prev": F.lag(me).over(w), "last": F.lead("key").over(w).isNull()}), "ordered_documents")
+    me = F.struct(*KEY, "n")
+    inner = settle(ranged.withColumns({"prev": F.lag(me).over(w), "last": F.lead("kth").over(w).isNull()}), "ordered_documents")
     edges = inner.filter("last").select("part", me.alias("end"))  # one row a range partition
     p = Window.orderBy("part")
     every = p.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     edges = edges.select("part", F.coalesce(F.lag("end").over(p), F.last("end").over(every)).alias("before"))
     joined = inner.join(F.broadcast(edges), "part").withColumn("prev", F.coalesce("prev", "before"))
-    return joined.select("key", "id", "n", "rows", F.col("prev.key").alias("prev_key"), F.floor(F.col("prev.n") / 2).cast("int").alias("lends"))
+    return joined.select(*KEY, "id", "n", "rows", F.col("prev.kid").alias("prev_kid"), F.col("prev.kth").alias("prev_kth"), F.floor(F.col("prev.n") / 2).cast("int").alias("lends"))
 
 
 def fingerprint_edits(docs: DataFrame, low_share: float = 0.005, high_share: float = 0.05) -> DataFrame:
     """Fingerprints of all texts and of their edited texts, and how alike they and the next document's are."""
-    keyed = docs.select(
-        F.concat_ws(":", F.coalesce(F.col("doc_id").cast("string"), F.lit("null")), F.xxhash64("text").cast("string")).alias("key"),
-        F.col("doc_id").alias("id"), F.xxhash64("text").alias("th"), F.coalesce("text", F.lit("")).alias("text"),
-    )
+    # A document's key: its id (a null one has a place and hashes of its own) and its text's hash.
+    th = F.when(F.col("doc_id").isNull(), F.xxhash64("text", F.lit(1))).otherwise(F.xxhash64("text"))
+    keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("kid"), th.alias("kth"), F.col("doc_id").alias("id"), F.coalesce("text", F.lit("")).alias("text"))
     lex = lexicon(keyed, low_share, high_share)
-    keys = keyed.select("key", "id", "th", F.char_length("text").alias("n")).groupBy("key", "id", "th", "n").agg(F.count("*").alias("rows"))
+    keys = keyed.select(*KEY, "id", F.char_length("text").alias("n")).groupBy(*KEY, "id", "n").agg(F.count("*").alias("rows"))
     order = settle(successors(keys), "document_order")
-    texts = keyed.select("key", "text").join(order.hint("merge"), "key")
+    texts = keyed.select(*KEY, "text").join(order.hint("merge"), KEY)
     if not order.filter("rows > 1").isEmpty():  # rows that repeat a key are one until the end
-        texts = texts.dropDuplicates(["key"])
+        texts = texts.dropDuplicates(KEY)
     # What a document lends to the one before it.
-    lent = texts.select(F.col("prev_key").alias("key"), F.expr("substring(text, 1, lends)").alias("lent"))
+    lent = texts.select(F.col("prev_kid").alias("kid"), F.col("prev_kth").alias("kth"), F.expr("substring(text, 1, lends)").alias("lent"))
     kept = F.col("n") - F.floor(F.col("n") / 2).cast("int")
-    both = texts.join(lent.hint("merge"), "key").select("key", "id", "n", "rows", "prev_key", "text", F.concat(F.substring(F.col("text"), F.lit(1), kept), F.col("lent")).alias("edited"))
+    both = texts.join(lent.hint("merge"), KEY).select(*KEY, "text", F.concat(F.substring(F.col("text"), F.lit(1), kept), F.col("lent")).alias("edited"))
     sides = F.array(F.struct(F.lit(0).alias("side"), term_hashes(F.col("text")).alias("terms")), F.struct(F.lit(1).alias("side"), term_hashes(F.col("edited")).alias("terms")))
-    told = F.struct("id", "n", "rows", "prev_key", F.sha2("edited", 256).alias("sha"))
-    dealt = both.select("key", told.alias("told"), F.inline(sides))
-    dealt = dealt.select("key", "side", "told", F.posexplode_outer("terms").alias("at", "h"))
-    # A document's own figures travel with the first of its terms only.
-    dealt = dealt.select("key", "side", F.when((F.col("side") == 0) & (F.coalesce("at", F.lit(0)) == 0), F.col("told")).alias("told"), "h")
-    flagged = dealt.join(either_way(lex.select("h", F.lit(1).cast("long").alias("in_"))), "h", "left")
-    found = flagged.groupBy("key", "side").agg(F.collect_list(F.col("h").bitwiseOR(F.coalesce("in_", F.lit(0).cast("long")))).alias("terms"), F.max("told").alias("told"))
+    dealt = both.select(*KEY, F.sha2("edited", 256).alias("sha"), F.inline(sides)).select(*KEY, "side", "sha", F.posexplode_outer("terms").alias("at", "h"))
+    # The digest travels with a document's first term only: these rows are many, and are kept narrow.
+    dealt = dealt.select(*KEY, "side", F.when((F.col("side") == 0) & (F.coalesce("at", F.lit(0)) == 0), F.col("sha")).alias("sha"), "h")
+    flagged = dealt.join(either_way(lex.select("h", F.lit(1).cast("long").alias("in_"))), "h", "left").select(*KEY, "side", "sha", F.col("h").bitwiseOR(F.coalesce("in_", F.lit(0).cast("long"))).alias("h"))
+    found = flagged.groupBy(*KEY, "side").agg(F.collect_list("h").alias("terms"), F.max("sha").alias("sha"))
     prints = fingerprint(found, "terms", "fingerprint")
-    made = prints.groupBy("key").agg(
-        F.max("told").alias("told"), F.max(F.when(F.col("side") == 0, F.col("fingerprint"))).alias("fingerprint"), F.max(F.when(F.col("side") == 1, F.col("fingerprint"))).alias("edited_fingerprint")
-    )
-    made = settle(made.select("key", "told.*", "fingerprint", "edited_fingerprint"), "fingerprints")
-    following = made.select(F.col("prev_key").alias("key"), F.col("fingerprint").alias("next_fingerprint"))
-    out = made.drop("prev_key").join(following.hint("merge"), "key").select(
+    side = lambda k: F.max(F.when(F.col("side") == k, F.col("fingerprint")))
+    made = settle(prints.groupBy(*KEY).agg(F.max("sha").alias("sha"), side(0).alias("fingerprint"), side(1).alias("edited_fingerprint")), "fingerprints")
+    placed = made.join(order.hint("merge"), KEY)
+    following = placed.select(F.col("prev_kid").alias("kid"), F.col("prev_kth").alias("kth"), F.col("fingerprint").alias("next_fingerprint"))
+    out = placed.join(following.hint("merge"), KEY).select(
         F.col("id").alias("doc_id"), F.col("n").cast("long").alias("n_chars"), F.col("sha").alias("edited_sha256"), "fingerprint", "edited_fingerprint",
         likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"),
         likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"), "rows",
