@@ -42,6 +42,19 @@ def tiles(b: int, e: int, q: int) -> list[int]:
     return offs if offs[-1] == e - q + 1 else [*offs, e - q + 1]
 
 
+def cheapest_tiles(freqs, b: int, e: int, q: int) -> list[int]:
+    """Offsets of the grams that tile [b..e] with the least summed frequency; of equal ones the least offsets from the end on."""
+    last = e - q + 1
+    best, way = {b: int(freqs[b])}, {}
+    for o in range(b + 1, last + 1):
+        way[o] = min(range(max(b, o - q), o), key=lambda p: (best[p], p))
+        best[o] = best[way[o]] + int(freqs[o])
+    out = [last]
+    while out[-1] != b:
+        out.append(way[out[-1]])
+    return out[::-1]
+
+
 def tiles_sql(b: Column, e: Column, q: int) -> Column:
     last = e - q + 1
     return F.array_distinct(F.concat(F.sequence(b, last, F.lit(q)), F.array(last)))

@@ -93,6 +93,13 @@ def grams_sql(seq: Column, q: int) -> Column:
     )
 
 
+def gram_code(gram: Column, alphabet: str = "dna4") -> Column:
+    """A gram's code from its string; null if a symbol is outside the alphabet."""
+    letters = BASES if alphabet == "dna4" else LETTERS
+    digits = "0123456789ABCDEFGHIJKLMNOPQRSTUV"[: len(letters)]
+    return F.when(gram.rlike(f"^[{letters}]+$"), F.conv(F.translate(gram, letters, digits), 1 << BITS[alphabet], 10).cast("long"))
+
+
 def gram_text(code: Column, q: int) -> Column:
     """A four-letter gram's string from its code."""
     return F.concat(*[F.substring(F.lit(BASES), (F.shiftright(code, 2 * (q - 1 - i)).bitwiseAND(F.lit(3)) + 1).cast("int"), F.lit(1)) for i in range(q)])

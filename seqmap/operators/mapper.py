@@ -1,4 +1,9 @@
-"""Mapping of single and paired reads."""
+"""Mapping of single and paired reads.
+
+Reads of any length are mapped.  Those that the chosen signatures cannot serve (too short for so many grams, or with symbols outside the
+alphabet) are seeded by k + 1 equal parts, of which one must be intact; only reads of at most k symbols, which lie within k edits
+of every place, are left to ``unserved``.
+"""
 
 from __future__ import annotations
 
@@ -8,7 +13,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from . import candidates, segments, select, verify
+from ..functions.encode import BITS
+from ..store import settle
+from . import baselines, candidates, chunks, segments, select, verify
 from .index import GramIndex
 
 
@@ -27,22 +34,26 @@ class Config:
     keep: str = "one"
     starts: str = "best"
     full: bool = True
-    max_len: int = 500
+    tiling: str = "anchor"
+    max_hits: int | None = None
 
     @property
     def choice(self) -> select.Choice:
-        return select.Choice(self.k, self.extra, self.mu_milli, self.distance, self.shape, self.estimate, self.scan)
+        return select.Choice(self.k, self.extra, self.mu_milli, self.distance, self.shape, self.estimate, self.scan, self.tiling)
 
 
 #: The earlier methods that the recommended one is held against.
 PREDECESSOR_1 = Config(extra=1, shape="fixed", keep="union")
-PREDECESSOR_2 = Config(extra=2, shape="fixed", keep="both")
+PREDECESSOR_2 = Config(extra=2, shape="fixed", keep="both", full=False)
 PLAIN_GRAMS = Config(extra=1, shape="even", keep="union")
 LEAST_FREQUENT = Config(scan=False)
 
 
-def candidate_positions(reads: DataFrame, index: GramIndex, cfg: Config) -> DataFrame:
-    hits = segments.locate(select.signatures(reads, index, cfg.choice), index.postings, cfg.strategy)
+def candidates_of(signatures: DataFrame, index: GramIndex, cfg: Config) -> DataFrame:
+    """(read_id, ref_id, cpos) from chosen signatures."""
+    hits = segments.locate(signatures, index, cfg.strategy)
+    if cfg.max_hits:
+        hits = baselines.capped_hits(hits, cfg.max_hits)
     if cfg.keep == "union" or cfg.extra < 2:
         return candidates.union(hits)
     if cfg.distance == "hamming":
@@ -50,15 +61,46 @@ def candidate_positions(reads: DataFrame, index: GramIndex, cfg: Config) -> Data
     return candidates.keep_one(hits, cfg.k) if cfg.keep == "one" else candidates.keep_both(hits, cfg.k)
 
 
+def candidate_positions(reads: DataFrame, index: GramIndex, cfg: Config) -> DataFrame:
+    return candidates_of(settle(select.signatures(reads, index, cfg.choice), "signatures"), index, cfg)
+
+
+def unserved(reads: DataFrame, cfg: Config) -> DataFrame:
+    """Reads that are not mapped: of at most k symbols, or null."""
+    return reads.filter(F.coalesce(F.char_length("seq"), F.lit(0)) <= cfg.k)
+
+
+def seeded(reads: DataFrame, ref: DataFrame, index: GramIndex, cfg: Config) -> DataFrame:
+    """Candidates of the reads that signatures do not serve; the gram length follows the read's, so there are at most as many as a code has symbols."""
+    rest = reads.filter(~select.servable(reads, index, cfg.choice) & (F.char_length("seq") > cfg.k))
+    longest = 62 // BITS[index.alphabet]
+    part = F.least(F.floor(F.char_length("seq") / (cfg.k + 1)), F.lit(longest)).cast("int")
+    out = None
+    for row in rest.groupBy(part.alias("part")).agg(F.count("*")).orderBy("part").collect():
+        own = rest.filter(part == row["part"]).select("read_id", "seq")
+        one = baselines.seeded_by_parts(baselines.equal_segments(own, cfg.k), ref, row["part"], index.alphabet)
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def map_reads(reads: DataFrame, ref: DataFrame, index: GramIndex, cfg: Config) -> DataFrame:
     """(read_id, ref_id, pos, end_pos, dist) of reads (read_id, seq) on contigs (ref_id, seq)."""
     cands = candidate_positions(reads, index, cfg)
+    rest = seeded(reads, ref, index, cfg)
+    if rest is not None:
+        cands = cands.unionByName(rest)
+    return verify_candidates(cands, reads, ref, index, cfg)
+
+
+def verify_candidates(cands: DataFrame, reads: DataFrame, ref: DataFrame, index: GramIndex, cfg: Config) -> DataFrame:
+    """Mappings from candidates (read_id, ref_id, cpos)."""
+    held = index.chunks if index.chunks is not None else chunks.cut(ref)
     if cfg.distance == "hamming":
-        wins = verify.windows(cands.filter("cpos >= 0"), reads, ref, 0, cfg.max_len)
+        wins = verify.windows(cands.filter("cpos >= 0"), reads, held, 0)
         dist = verify.hamming(F.col("read"), F.col("window"))
         found = wins.select("read_id", "ref_id", F.col("cpos").alias("pos"), (F.col("cpos") + F.char_length("read")).alias("end_pos"), dist.cast("int").alias("dist"))
         return found.filter(F.col("dist") <= cfg.k)
-    wins = verify.windows(cands, reads, ref, cfg.k, cfg.max_len)
+    wins = verify.windows(cands, reads, held, cfg.k)
     return verify.distinct_best(verify.align(wins, cfg.k, cfg.starts, cfg.full))
 
 
@@ -83,30 +125,36 @@ def pair(one: DataFrame, two: DataFrame, low: int = 110, high: int = 290) -> Dat
     width = max(1, high)
     a = one.select("frag_id", "ref_id", F.col("pos").alias("pos1"), F.col("dist").alias("dist1"), F.explode(F.array(F.floor(F.col("pos") / width), F.floor(F.col("pos") / width) + 1)).alias("slot"))
     b = two.select("frag_id", "ref_id", F.col("pos").alias("pos2"), F.col("dist").alias("dist2"), F.floor(F.col("pos") / width).alias("slot"))
-    gap = F.col("pos2") - F.col("pos1")
+    gap = F.col("pos2") - F.col("pos1")  # by start positions
     return a.join(b, ["frag_id", "ref_id", "slot"]).filter((gap >= low) & (gap <= high)).select("frag_id", "ref_id", "pos1", "pos2", "dist1", "dist2")
 
 
 def pair_integrated(frags: DataFrame, ref: DataFrame, index: GramIndex, cfg: Config, low: int = 110, high: int = 290) -> DataFrame:
-    """Map first mates, then verify second mates only where the range allows them: no signatures of theirs are located."""
-    first = frags.filter("mate = 1").select(F.col("frag_id").alias("read_id"), "seq")
-    second = frags.filter("mate = 2").select(F.col("frag_id").alias("read_id"), "seq")
-    one = map_reads(first, ref, index, cfg)
-    steps = F.sequence(F.lit(low), F.lit(high), F.lit(cfg.k))  # windows of 2k + 1 starts around each step cover the range
-    places = one.select("read_id", "ref_id", F.explode(F.transform(steps, lambda s: F.col("pos") + s)).alias("cpos")).distinct()
-    wins = verify.windows(places, second, ref, cfg.k, cfg.max_len)
-    two = verify.distinct_best(verify.align(wins, cfg.k, "all"))
-    named = lambda m: m.withColumnRenamed("read_id", "frag_id")
-    return pair(named(one), named(two), low, high)
+    """Map the mate of each fragment whose signatures cost less, then verify the other only where the range allows it: its
+    signatures are not located.  (frag_id, mate, seq) to pairs."""
+    keyed = settle(frags.select("frag_id", "mate", "seq", (F.col("frag_id") * 2 + F.col("mate") - 1).alias("read_id")), "mates")
+    costs = select.read_costs(select.signatures(keyed.select("read_id", "seq"), index, cfg.choice)).select("read_id", "cost")
+    costed = keyed.join(costs, "read_id", "left").groupBy("frag_id").agg(F.min(F.struct(F.coalesce("cost", F.lit(select.NEVER.item())).alias("cost"), "mate")).alias("m"))
+    anchored = settle(keyed.join(costed.select("frag_id", F.col("m.mate").alias("anchor")), "frag_id"), "anchored_mates")
+    one = settle(map_reads(anchored.filter("mate = anchor").select("read_id", "seq"), ref, index, cfg), "anchor_mappings")
+    named = one.join(anchored.select("read_id", "frag_id", "mate"), "read_id")
+    steps = F.sequence(F.lit(low), F.lit(high), F.lit(max(1, cfg.k)))  # windows of 2k + 1 starts around each step cover the range
+    sign = F.when(F.col("mate") == 1, 1).otherwise(-1)
+    places = named.select((F.col("frag_id") * 2 + 2 - F.col("mate")).alias("read_id"), "ref_id", F.explode(F.transform(steps, lambda s: F.col("pos") + sign * s)).alias("cpos")).distinct()
+    two = verify_candidates(places, anchored.filter("mate <> anchor").select("read_id", "seq"), ref, index, cfg)
+    every = one.unionByName(two).withColumn("frag_id", F.floor(F.col("read_id") / 2))
+    return pair(*(every.filter(F.col("read_id") % 2 == m).drop("read_id") for m in (0, 1)), low, high)
 
 
 def scan_reads(reads: DataFrame, ref: DataFrame, index: GramIndex, cfg: Config) -> DataFrame:
-    """Hits without an index: signatures' grams, few and of bounded number, go to the executors and the reference is read once.
+    """Hits without stored postings: the reads' grams go to the reference, which is read once and emits only the needed postings.
 
-    ``index`` serves the frequencies only.  For few reads and a large reference this emits the needed postings alone.
+    ``index`` serves the frequencies only.
     """
-    sigs = select.signatures(reads, index, cfg.choice)
-    needed = segments.exploded_tiles(sigs).select("gram").distinct()
-    few = needed.count() <= 1_000_000
-    kept = index.postings.join(F.broadcast(needed) if few else needed, "gram", "left_semi")
-    return segments.locate(sigs, kept, cfg.strategy)
+    from .index import build
+
+    sigs = settle(select.signatures(reads, index, cfg.choice), "signatures")
+    needed = settle(segments.exploded_tiles(sigs).select("gram").distinct(), "needed_grams")
+    fresh = build(ref, index.q, index.alphabet)
+    fresh.postings = fresh.postings.join(segments.either_way(needed), "gram", "left_semi")
+    return segments.locate(sigs, fresh, cfg.strategy)

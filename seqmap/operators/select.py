@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.cost import tiles, work
+from ..functions.cost import cheapest_tiles, tiles, work
 from ..functions.encode import gram_codes, packed_rows
 from ..session import ship
 from . import index as grams
@@ -30,8 +30,9 @@ NEVER = np.int64(1) << 60
 class Choice:
     """How signatures are chosen.
 
-    ``shape``: variable, fixed (single grams), even (spaced, not chosen).  ``estimate``: scaled or min.  ``scan``: whether lists' lengths
-    count.  ``extra``: signatures beyond k.
+    ``shape``: variable, fixed (single grams), even (spaced, not chosen).  ``estimate`` of a segment's places: scaled or min (from its
+    grams' least frequency), exact (counted) or sampled (counted among one place in ``rate``).  ``scan``: whether lists' lengths
+    count.  ``tiling``: anchor or cheapest.  ``extra``: signatures beyond k.
     """
 
     k: int
@@ -41,6 +42,13 @@ class Choice:
     shape: str = "variable"
     estimate: str = "scaled"
     scan: bool = True
+    tiling: str = "anchor"
+    rate: int = 8
+
+    @property
+    def counted(self) -> int:
+        """The share of places counted for the estimates, as one in so many; 0 if none are."""
+        return {"exact": 1, "sampled": self.rate}.get(self.estimate, 0)
 
     @property
     def count(self) -> int:
@@ -55,6 +63,12 @@ def segment_costs(freqs: np.ndarray, q: int, choice: Choice, length: int, counts
     ahead = np.zeros((len(freqs), length + q + 1), np.int64)  # sums of every q-th frequency from here on
     for i in range(grams - 1, -1, -1):
         ahead[:, i] = freqs[:, i] + ahead[:, i + q]
+    if choice.tiling == "cheapest":
+        cover = np.full((len(freqs), grams, widest - q + 1), NEVER, np.int64)  # least sum of a tiling from a start to a last gram
+        cover[:, :, 0] = freqs
+        for n in range(1, widest - q + 1):
+            starts = grams - n
+            cover[:, :starts, n] = freqs[:, n : n + starts] + cover[:, :starts, max(0, n - q) : n].min(axis=2)
     least = freqs.copy()
     w = work(length, choice.k, choice.distance)
     for n in range(q, widest + 1):
@@ -65,6 +79,8 @@ def segment_costs(freqs: np.ndarray, q: int, choice: Choice, length: int, counts
         scan = ahead[:, s] - ahead[:, s + m * q]
         if n % q:
             scan = scan + freqs[:, s + n - q]
+        if choice.tiling == "cheapest":
+            scan = cover[:, :starts, n - q]
         if counts is not None:
             milli = counts[:, :starts, n - q] * 1000
         else:
@@ -138,43 +154,73 @@ def trace_one(freqs: list[int], q: int, choice: Choice, length: int, counts: np.
     return fill(segment_costs(np.array([freqs]), q, choice, length, counts), q, choice.count, length)
 
 
+def servable(reads: DataFrame, index: GramIndex, choice: Choice):
+    """Whether a read has room for all signatures, and no symbol outside the alphabet."""
+    letters = "ACGT" if index.alphabet == "dna4" else "a-z"
+    return (F.char_length("seq") >= choice.count * index.q) & F.col("seq").rlike(f"^[{letters}]*$")
+
+
+def segment_counts(runs: list[dict], grams: int, widths: int) -> np.ndarray:
+    """Places by start and length - q of every segment, from the runs of grams that stand together."""
+    out = np.zeros((grams, widths), np.int64)
+    for r in runs:
+        for b in range(r["first"], r["last"] + 1):
+            out[b, : r["last"] - b + 1] += r["n"]
+    return out
+
+
 def signatures(reads: DataFrame, index: GramIndex, choice: Choice, chunk: int = 512) -> DataFrame:
-    """(read_id, sig_no, b, e, cost, tiles) of all reads (read_id, seq) that are long enough; others give no row."""
+    """(read_id, sig_no, b, e, cost, tiles) of all reads (read_id, seq) that are ``servable``; others give no row (the mapper serves them without)."""
+    from .segments import runs
+
     spark = reads.sparkSession
     ship(spark)
     joined = index.codes > grams.DENSE
     told = None if joined else spark.sparkContext.broadcast(index.dense)
     q, alphabet, n = index.q, index.alphabet, choice.count
+    given = reads.select(F.col("read_id").cast("long"), "seq")
+    columns = ["read_id", "seq"]
+    if joined:
+        given, columns = given.join(frequency_vectors(given, index), "read_id"), [*columns, "freqs"]
+    if choice.counted:
+        given, columns = given.join(runs(given.select("read_id", "seq"), index, choice.counted), "read_id", "left"), [*columns, "runs"]
 
     def run(batches):
         dense = None if joined else told.value
         for batch in batches:
             raw, offsets = packed_rows(batch.column(1))
             ids, sizes = batch.column(0).to_numpy(zero_copy_only=False), np.diff(offsets)
-            code, row, pos = gram_codes(raw, offsets, q, alphabet)
+            code, row, _ = gram_codes(raw, offsets, q, alphabet)
             whole = np.bincount(row, minlength=len(sizes)) == np.maximum(sizes - q + 1, 0)  # no symbol outside the alphabet
             firsts = np.searchsorted(row, np.arange(len(sizes)))
-            vectors = batch.column(2) if joined else None
+            vectors = batch.column(columns.index("freqs")) if joined else None
+            held = batch.column(columns.index("runs")) if choice.counted else None
             for length in np.unique(sizes[(sizes >= n * q) & whole]):
                 mine = np.flatnonzero((sizes == length) & whole)
                 for part in np.array_split(mine, -(-len(mine) // chunk)):
                     codes = code[firsts[part][:, None] + np.arange(length - q + 1)]
                     freqs = np.array([vectors[int(r)].as_py() for r in part], np.int64) if joined else dense[codes]
-                    chosen, costs = choose(freqs, q, choice, int(length))
-                    out = {k: [] for k in ("read_id", "sig_no", "b", "e", "cost", "tiles")}
-                    for r in range(len(part)):
-                        for i in range(n):
-                            b, e = int(chosen[r, i, 0]), int(chosen[r, i, 1])
-                            offs = tiles(b, e, q)
-                            for k, v in zip(out, (ids[part[r]], i, b, e, int(costs[r, i]), [{"off": o, "gram": int(codes[r, o]), "freq": int(freqs[r, o])} for o in offs])):
-                                out[k].append(v)
-                    kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.list_(pa.struct([("off", pa.int32()), ("gram", pa.int64()), ("freq", pa.int64())]))]
-                    yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), kinds)], list(out))
-
-    given = reads.select(F.col("read_id").cast("long"), "seq")
-    if joined:
-        given = given.join(frequency_vectors(given, index), "read_id").select("read_id", "seq", "freqs")
-    return given.mapInArrow(run, SIGNATURES)
+                    counts = None
+                    if held is not None:
+                        counts = choice.counted * np.array([segment_counts(held[int(r)].as_py() or [], length - q + 1, length - q + 1) for r in part])
+                    chosen, costs = choose(freqs, q, choice, int(length), counts)
+                    yield rows(ids[part], chosen, costs, codes, freqs)
+
+    def rows(ids, chosen, costs, codes, freqs):
+        offs: list[int] = []
+        ends, owner = [0], []
+        for r in range(len(ids)):
+            for b, e in chosen[r].tolist():
+                own = cheapest_tiles(freqs[r], b, e, q) if choice.tiling == "cheapest" else tiles(b, e, q)
+                offs += own
+                owner += [r] * len(own)
+                ends.append(len(offs))
+        at = np.array(offs, np.int64)
+        of = pa.StructArray.from_arrays([pa.array(at.astype(np.int32)), pa.array(codes[owner, at]), pa.array(freqs[owner, at])], ["off", "gram", "freq"])
+        every = [np.repeat(ids, n), np.tile(np.arange(n, dtype=np.int32), len(ids)), chosen[:, :, 0].ravel().astype(np.int32), chosen[:, :, 1].ravel().astype(np.int32), costs.ravel()]
+        return pa.RecordBatch.from_arrays([*map(pa.array, every), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), of)], ["read_id", "sig_no", "b", "e", "cost", "tiles"])
+
+    return given.select(*columns).mapInArrow(run, SIGNATURES)
 
 
 def read_costs(sigs: DataFrame) -> DataFrame:

@@ -1,8 +1,8 @@
 """Verification: windows of the reference around candidates, and alignment of reads in them.
 
 Edit distance is aligned in a band of 2k + 1 diagonals around the candidate's own, for all pairs of an Arrow batch
-at once.  A distance is computed for every start in the window; from these come the best alignment of a window (least
-distance, then least start, then least end) or all its starts within k.
+at once; pairs that have no cell within k left are dropped on the way.  A distance is computed for every start in the window; from
+these come the best alignment of a window (least distance, then least start, then least end) or all its starts within k.
 """
 
 from __future__ import annotations
@@ -12,40 +12,40 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..session import ship
+from ..store import either_way, settle
+from .chunks import CORE, HALO
 
 FAR = 1 << 20
-CORE = 4096
+#: Rows of the matrix between two looks for pairs that are beyond k everywhere.
+CUTOFF = 8
 MAPPINGS = "read_id long, ref_id long, pos int, end_pos int, dist int"
 
 
-def chunks(ref: DataFrame, halo: int, core: int = CORE) -> DataFrame:
-    """(ref_id, chunk_no, start, seq, len): pieces of ``core`` symbols and ``halo`` more, so that one contig is many rows."""
+def windows(cands: DataFrame, reads: DataFrame, chunks: DataFrame, k: int, core: int = CORE, halo: int = HALO) -> DataFrame:
+    """(read_id, ref_id, cpos, read, lo, window): the contig from max(0, cpos - k) on, up to cpos + |read| + k.
 
-    def run(batches):
-        for batch in batches:
-            out: list[list] = [[], [], [], [], []]
-            for ref_id, seq in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                for no, start in enumerate(range(0, len(seq or ""), core)):
-                    for column, value in zip(out, (ref_id, no, start, seq[start : start + core + halo], len(seq))):
-                        column.append(value)
-            kinds = [pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.int32()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, kinds)], ["ref_id", "chunk_no", "start", "seq", "len"])
-
-    ship(ref.sparkSession)
-    return ref.select(F.col("ref_id").cast("long"), "seq").mapInArrow(run, "ref_id long, chunk_no int, start int, seq string, len int")
-
-
-def windows(cands: DataFrame, reads: DataFrame, ref: DataFrame, k: int, max_len: int, core: int = CORE) -> DataFrame:
-    """(read_id, ref_id, cpos, read, lo, window, len): the contig from max(0, cpos - k) on, up to cpos + |read| + k."""
-    pieces = chunks(ref, max_len + 2 * k, core)
-    lo = F.greatest(F.col("cpos") - k, F.lit(0))
-    placed = cands.join(reads.select("read_id", F.col("seq").alias("read")), "read_id").withColumn("lo", lo).withColumn("chunk_no", F.floor(F.col("lo") / core).cast("int"))
-    joined = placed.join(pieces, ["ref_id", "chunk_no"])
-    size = F.col("cpos") + F.char_length("read") + k - F.col("lo")
-    return joined.filter(size > 0).select(
-        "read_id", "ref_id", "cpos", "read", "lo", F.substring(F.col("seq"), F.col("lo") - F.col("start") + 1, size).alias("window"), "len"
-    )
+    Few candidates go to the chunks (of ``core`` symbols and ``halo`` more), many meet them in their buckets; the chunks stay where they
+    are.  A window that leaves its chunk's halo is put together from all chunks that it touches.
+    """
+    sized = cands.join(reads.select("read_id", F.char_length("seq").alias("n_")), "read_id")
+    lo = F.greatest(F.col("cpos") - k, F.lit(0)).cast("int")
+    placed = sized.select("read_id", "ref_id", "cpos", lo.alias("lo"), (F.col("cpos") + F.col("n_") + k - lo).cast("int").alias("size")).filter("size > 0")
+    first = F.floor(F.col("lo") / core).cast("int")
+    last = F.greatest(first, F.ceil((F.col("lo") + F.col("size") - halo) / core).cast("int") - 1)
+    placed = settle(placed.withColumn("first", first).withColumn("last", last), "placed_candidates")
+    cut = lambda at, size: F.substring(F.col("seq"), F.col("lo") + at - F.col("start") + 1, size)
+    one = either_way(placed.filter("first = last")).withColumnRenamed("first", "chunk_no").join(chunks, ["ref_id", "chunk_no"])
+    found = one.select("read_id", "ref_id", "cpos", "lo", cut(F.lit(0), F.col("size")).alias("window"))
+    if not placed.filter("first < last").isEmpty():
+        many = placed.filter("first < last").withColumn("chunk_no", F.explode(F.sequence("first", "last")))
+        parts = many.join(chunks, ["ref_id", "chunk_no"])
+        # Each chunk gives its own symbols, the last one its halo too.
+        begin = F.greatest(F.lit(0), F.col("start") - F.col("lo"))
+        end = F.when(F.col("chunk_no") == F.col("last"), F.col("size")).otherwise(F.col("start") + core - F.col("lo"))
+        parts = parts.select("read_id", "ref_id", "cpos", "lo", "chunk_no", cut(begin, (end - begin).cast("int")).alias("part"))
+        whole = parts.groupBy("read_id", "ref_id", "cpos", "lo").agg(F.array_sort(F.collect_list(F.struct("chunk_no", "part"))).alias("ps"))
+        found = found.unionByName(whole.select("read_id", "ref_id", "cpos", "lo", F.array_join(F.transform("ps", lambda x: x["part"]), "").alias("window")))
+    return found.join(reads.select("read_id", F.col("seq").alias("read")), "read_id").select("read_id", "ref_id", "cpos", "read", "lo", "window")
 
 
 def hamming(a: Column, b: Column) -> Column:
@@ -57,11 +57,13 @@ def hamming(a: Column, b: Column) -> Column:
 def backward(reads: np.ndarray, wins: np.ndarray, lo: np.ndarray, hi: np.ndarray, k: int) -> np.ndarray:
     """Least edits of each read from each start (pairs by 2k + 1 starts), its end free.
 
-    ``wins``: |read| + 2k symbols each; columns outside [lo, hi) do not exist.
+    ``wins``: |read| + 2k symbols each; columns outside [lo, hi) do not exist.  Distances over ``k`` may come out as FAR.
     """
     pairs, n = reads.shape
     c = np.arange(2 * k + 1)
     ramp = c.astype(np.int32)
+    out = np.full((pairs, len(c)), FAR, np.int32)
+    live = np.arange(pairs)
     row = np.where((n + c >= lo[:, None]) & (n + c <= hi[:, None]), 0, FAR).astype(np.int32)
     for i in range(n - 1, -1, -1):
         j = i + c
@@ -73,7 +75,12 @@ def backward(reads: np.ndarray, wins: np.ndarray, lo: np.ndarray, hi: np.ndarray
         # Skipping symbols of the window: least of what stands to the right plus the way there.
         row = np.minimum.accumulate((now + ramp)[:, ::-1], axis=1)[:, ::-1] - ramp
         row[(j < lo[:, None]) | (j > hi[:, None])] = FAR
-    return row
+        if i % CUTOFF == 0 and i:
+            hopeful = row.min(axis=1) <= k  # distances only grow towards the read's start
+            if hopeful.sum() < 0.8 * len(hopeful):
+                live, row, reads, wins, lo, hi = (x[hopeful] for x in (live, row, reads, wins, lo, hi))
+    out[live] = row
+    return out
 
 
 def forward_end(reads: np.ndarray, wins: np.ndarray, lo: np.ndarray, hi: np.ndarray, k: int, start: np.ndarray) -> np.ndarray:
@@ -92,60 +99,99 @@ def forward_end(reads: np.ndarray, wins: np.ndarray, lo: np.ndarray, hi: np.ndar
     return n + row.argmin(axis=1)
 
 
-def bit_parallel(read: str, window: str) -> int:
-    """Least edits of ``read`` against any part of ``window``, a column of the matrix as two bit vectors."""
-    m = len(read)
+def bit_parallel(reads: np.ndarray, wins: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Least edits of each read (row of symbols) against any part of its window (the first ``sizes`` symbols of a row).
+
+    A column of each pair's matrix is two vectors of bits in words of 64; all pairs go on together.
+    """
+    pairs, m = reads.shape
     if not m:
-        return 0
-    mask, top = (1 << m) - 1, 1 << (m - 1)
-    where: dict[str, int] = {}
-    for i, x in enumerate(read):
-        where[x] = where.get(x, 0) | 1 << i
-    up, down, score = mask, 0, m
-    best = m
-    for x in window:
-        eq = where.get(x, 0)
-        diag = ((((eq & up) + up) ^ up) | eq | down) & mask
-        more, less = down | ~(diag | up) & mask, up & diag
-        score += bool(more & top) - bool(less & top)
-        more, less = (more << 1) & mask, (less << 1) & mask
-        up, down = (less | ~(diag | more)) & mask, more & diag
-        best = min(best, score)
+        return np.zeros(pairs, np.int32)
+    words, one = -(-m // 64), np.uint64(1)
+    alphabet, code = np.unique(reads, return_inverse=True)
+    where = np.zeros((len(alphabet) + 1, pairs, words), np.uint64)  # places of each symbol in each read; last: of none
+    for i, own in enumerate(code.reshape(pairs, m).T):
+        where[own, np.arange(pairs), i // 64] |= one << np.uint64(i % 64)
+    symbol = np.full(256, len(alphabet))
+    symbol[alphabet] = np.arange(len(alphabet))
+    up, down = np.full((pairs, words), ~np.uint64(0)), np.zeros((pairs, words), np.uint64)
+    score, best = np.full(pairs, m, np.int32), np.full(pairs, m, np.int32)
+    top, every = np.uint64((m - 1) % 64), np.arange(pairs)
+
+    def shifted(x):
+        out = x << one
+        out[:, 1:] |= x[:, :-1] >> np.uint64(63)
+        return out
+
+    for j in range(wins.shape[1]):
+        eq = where[symbol[wins[:, j]], every]
+        total, carry = np.empty_like(up), np.zeros(pairs, np.uint64)
+        for w in range(words):
+            part = (eq[:, w] & up[:, w]) + up[:, w]
+            over = part < up[:, w]
+            total[:, w] = part + carry
+            carry = (over | (total[:, w] < part)).astype(np.uint64)
+        diag = (total ^ up) | eq | down
+        more, less = down | ~(diag | up), up & diag
+        change = ((more[:, -1] >> top) & one).astype(np.int32) - ((less[:, -1] >> top) & one).astype(np.int32)
+        score = score + change
+        best = np.where(j < sizes, np.minimum(best, score), best)
+        more, less = shifted(more), shifted(less)
+        up, down = less | ~(diag | more), more & diag
     return best
 
 
 def cigar(read: str, part: str) -> str:
-    """Operations that turn ``part`` into ``read``: = and X on the diagonal, I for symbols of the read alone, D for the reference's."""
+    """Operations that turn ``part`` into ``read``: = and X on the diagonal, I for symbols of the read alone, D for the reference's.
+
+    Aligned in a band, doubled until the distance fits it.
+    """
     n, m = len(read), len(part)
-    cost = np.zeros((n + 1, m + 1), np.int32)
-    cost[0], cost[:, 0] = np.arange(m + 1), np.arange(n + 1)
-    for i in range(1, n + 1):
-        for j in range(1, m + 1):
-            cost[i, j] = min(cost[i - 1, j - 1] + (read[i - 1] != part[j - 1]), cost[i - 1, j] + 1, cost[i, j - 1] + 1)
+    a, b = np.frombuffer(read.encode("latin-1", "replace"), np.uint8), np.frombuffer(part.encode("latin-1", "replace"), np.uint8)
+    width = max(1, abs(n - m))
+    while True:
+        # Column c of row i is place i + c - width of the part.
+        c = np.arange(2 * width + 1)
+        cost = np.full((n + 1, len(c)), FAR, np.int32)
+        for i in range(n + 1):
+            j = i + c - width
+            if i == 0:
+                now = np.where(j == 0, 0, FAR)
+            else:
+                symbol = b[np.clip(j - 1, 0, max(0, m - 1))] if m else np.zeros(len(c), np.uint8)
+                now = np.where(j >= 1, cost[i - 1] + (symbol != a[i - 1]), FAR)
+                now[:-1] = np.minimum(now[:-1], cost[i - 1, 1:] + 1)
+            now = np.where((j >= 0) & (j <= m), now, FAR)
+            now = np.minimum.accumulate(now - c) + c
+            cost[i] = np.where((j >= 0) & (j <= m), np.minimum(now, FAR), FAR)
+        if cost[n, m - n + width] <= width:
+            break
+        width *= 2
+    at = lambda i, j: cost[i, j - i + width] if i >= 0 and j >= 0 and abs(j - i) <= width else FAR
     ops, i, j = [], n, m
     while i or j:
-        if i and j and cost[i, j] == cost[i - 1, j - 1] + (read[i - 1] != part[j - 1]):
+        if i and j and at(i, j) == at(i - 1, j - 1) + (read[i - 1] != part[j - 1]):
             ops.append("=" if read[i - 1] == part[j - 1] else "X")
             i, j = i - 1, j - 1
-        elif i and cost[i, j] == cost[i - 1, j] + 1:
+        elif i and at(i, j) == at(i - 1, j) + 1:
             ops.append("I")
             i -= 1
         else:
             ops.append("D")
             j -= 1
     ops.reverse()
-    out, at = [], 0
-    while at < len(ops):
-        end = at
-        while end < len(ops) and ops[end] == ops[at]:
+    out, at_ = [], 0
+    while at_ < len(ops):
+        end = at_
+        while end < len(ops) and ops[end] == ops[at_]:
             end += 1
-        out.append(f"{end - at}{ops[at]}")
-        at = end
+        out.append(f"{end - at_}{ops[at_]}")
+        at_ = end
     return "".join(out)
 
 
 def align(wins: DataFrame, k: int, starts: str = "best", full: bool = True, chunk: int = 8192) -> DataFrame:
-    """Mappings (read_id, ref_id, pos, end_pos, dist) within ``k`` edits of windows (read_id, ref_id, cpos, read, lo, window, len).
+    """Mappings (read_id, ref_id, pos, end_pos, dist) within ``k`` edits of windows (read_id, ref_id, cpos, read, lo, window).
 
     ``starts``: "best" keeps the best of each window, "all" every start (its end_pos is then its own best).  ``full`` False
     narrows the window to what lies behind the candidate, as methods without widened windows do.
@@ -188,6 +234,26 @@ def align(wins: DataFrame, k: int, starts: str = "best", full: bool = True, chun
     return wins.select("read_id", "ref_id", "cpos", "read", "lo", "window").mapInArrow(run, MAPPINGS)
 
 
+def least_edits(wins: DataFrame, chunk: int = 8192) -> DataFrame:
+    """(read_id, ref_id, cpos, dist): the least distance of each window's read to any part of the window, bit-parallel."""
+
+    def run(batches):
+        for batch in batches:
+            reads, texts = (np.array(batch.column(i).to_pylist(), object) for i in (3, 4))
+            for key in sorted({len(x) for x in reads}):
+                mine = np.flatnonzero(np.array([len(x) for x in reads]) == key)
+                for part in np.array_split(mine, -(-len(mine) // chunk)):
+                    sizes = np.array([len(texts[i]) for i in part])
+                    r = np.frombuffer("".join(reads[part]).encode("latin-1", "replace"), np.uint8).reshape(len(part), key)
+                    w = np.zeros((len(part), max(1, sizes.max())), np.uint8)
+                    for row, i in enumerate(part):
+                        w[row, : sizes[row]] = np.frombuffer(texts[i].encode("latin-1", "replace"), np.uint8)
+                    own = pa.array(part)
+                    yield pa.RecordBatch.from_arrays([*(batch.column(i).take(own) for i in range(3)), pa.array(bit_parallel(r, w, sizes))], ["read_id", "ref_id", "cpos", "dist"])
+
+    return wins.select("read_id", "ref_id", "cpos", "read", "window").mapInArrow(run, "read_id long, ref_id long, cpos int, dist int")
+
+
 def distinct_best(mappings: DataFrame) -> DataFrame:
     """One row a read, contig and start: least distance, then least end."""
     return mappings.groupBy("read_id", "ref_id", "pos").agg(F.min(F.struct("dist", "end_pos")).alias("m")).select(

@@ -4,13 +4,13 @@ from __future__ import annotations
 
 from dataclasses import replace
 
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .. import store
 from ..functions import encode
-from ..functions.cost import q_good, q_upper, work
-from ..operators import accuracy, baselines, candidates, index, mapper, segments, select, verify
+from ..functions.cost import work
+from ..operators import accuracy, baselines, candidates, chunks, index, mapper, segments, select, verify
 from ..operators.mapper import Config
 from ..sources import tables as T
 
@@ -42,10 +42,13 @@ def _code(g: str, q: int) -> str:
     return "(" + " + ".join(f"(instr('ACGT', substr({g}, {i + 1}, 1)) - 1) * {4 ** (q - 1 - i)}" for i in range(q)) + ")::BIGINT"
 
 
+#: Code of a column ``gram`` of the usual length.
+BRIEF = _code("gram", Q)
 REF = f"ref AS MATERIALIZED (SELECT doc_id AS ref_id, {_dna('text')} AS seq FROM documents WHERE {_dna('text')} <> '')"
 
 
 def _reads(length: int = L, stride: int | None = None, name: str = "reads") -> str:
+    """SQL of the real reads."""
     stride = stride or length // 2
     return (
         f"{name} AS MATERIALIZED (SELECT item_id * 1000 + w AS read_id, substr(t, (w * {stride} + 1)::BIGINT, {length}) AS seq FROM "
@@ -61,10 +64,10 @@ def _post(q: int, name: str = "post") -> str:
     )
 
 
-def _edit_starts(k: int = K, length: int = L) -> str:
+def _edit_starts(k: int = K, length: int = L, reads: str | None = None) -> str:
     """All starts within k edits: seeded by k + 1 equal parts, one of which must be intact, then every start and length compared."""
     step = length // (k + 1)
-    return f"""{REF}, {_reads(length)}, {_post(step, 'seedpost')},
+    return f"""{REF}, {reads or _reads(length)}, {_post(step, 'seedpost')},
 parts AS (SELECT read_id, seq, i * {step} AS off, substr(seq, i * {step} + 1, {step}) AS part FROM reads, range(0, {k + 1}) t(i)),
 cand AS (SELECT DISTINCT p.read_id, p.seq AS read, s.ref_id, s.pos - p.off AS l FROM parts p JOIN seedpost s ON s.gram = p.part),
 places AS (SELECT DISTINCT read_id, read, ref_id, l + d AS pos FROM cand, range({-k}, {k + 1}) t(d) WHERE l + d >= 0),
@@ -81,7 +84,8 @@ def _ref(spark, d):
 
 
 def _index(spark, d, q: int = Q) -> index.GramIndex:
-    return index.build(_ref(spark, d), q)
+    """The stored index of documents, built by the first query that needs it."""
+    return index.stored(_ref(spark, d), d, q)
 
 
 # ---- encoding and index ------------------------------------------------------------------------------------------
@@ -144,10 +148,16 @@ def posting_blocks(spark: SparkSession, d: str) -> DataFrame:
     )
 
 
-@query(f"WITH ref AS (SELECT item_id AS ref_id, {_dna('text')} AS seq FROM benchmark), {_post(8)}, b AS (SELECT *, 1 << (({_code('gram', 8)} * 2654435761) % 16)::INT AS mask FROM post) SELECT a.ref_id, a.pos::INT AS pos, bit_or(b.mask)::INT AS vec FROM b a JOIN b ON a.ref_id = b.ref_id AND b.pos BETWEEN a.pos AND a.pos + 16 GROUP BY ALL")
+def _vectors(q: int) -> str:
+    """Postings with the bits of the hashed grams that start up to 16 places behind."""
+    return f"vecs AS MATERIALIZED (SELECT *, bit_or(1 << (({_code('gram', q)} * 2654435761) % 16)::INT) OVER (PARTITION BY ref_id ORDER BY pos RANGE BETWEEN CURRENT ROW AND 16 FOLLOWING) AS vec FROM post)"
+
+
+@query(f"WITH {REF}, {_post(8)}, {_vectors(8)} SELECT ref_id, sum(vec)::BIGINT AS vec_sum, bit_xor(vec * (pos % 1009))::BIGINT AS vec_mix, count(*)::BIGINT AS n FROM vecs GROUP BY ref_id")
 def neighbour_vectors(spark: SparkSession, d: str) -> DataFrame:
-    ref = T.table(spark, d, "benchmark").select(F.col("item_id").alias("ref_id"), encode.dna4(F.col("text")).alias("seq"))
-    return index.neighbour_vector(ref, 8).select("ref_id", "pos", F.col("vec").cast("int").alias("vec"))
+    """Checks of each contig's vectors."""
+    v = index.neighbour_vector(_ref(spark, d), 8).withColumn("vec", F.col("vec").cast("long"))
+    return v.groupBy("ref_id").agg(F.sum("vec").alias("vec_sum"), F.bit_xor(F.col("vec") * (F.col("pos") % 1009)).alias("vec_mix"), F.count("*").alias("n"))
 
 
 # ---- segments ----------------------------------------------------------------------------------------------------
@@ -164,7 +174,7 @@ def _tiles_of(reads: DataFrame, b: int, e: int, q: int) -> DataFrame:
 def locate_gram(spark: SparkSession, d: str) -> DataFrame:
     ix = _index(spark, d)
     t = segments.exploded_tiles(_tiles_of(T.real_reads(spark, d), 40, 40 + Q - 1, Q))
-    return segments.locate_gram(ix.postings, t).select("read_id", "ref_id", "npos")
+    return segments.locate_gram(ix, t).select("read_id", "ref_id", "npos")
 
 
 @query(f"WITH {REF}, {_post(6)} SELECT ref_id, pos::INT AS pos FROM post a WHERE gram = 'ACTACT' AND EXISTS (FROM post b WHERE b.ref_id = a.ref_id AND b.pos = a.pos + 2 AND b.gram = 'TACTAA')")
@@ -175,7 +185,7 @@ def positional_intersect(spark: SparkSession, d: str) -> DataFrame:
 
 def _located(strategy: str):
     def run(spark: SparkSession, d: str) -> DataFrame:
-        return segments.locate(_tiles_of(T.real_reads(spark, d), 20, 44, Q), _index(spark, d).postings, strategy).select("read_id", "ref_id", "npos")
+        return segments.locate(_tiles_of(T.real_reads(spark, d), 20, 44, Q), _index(spark, d), strategy).select("read_id", "ref_id", "npos")
 
     return run
 
@@ -253,16 +263,6 @@ METHODS = {
 }
 
 
-@query()
-def read_cost_by_method(spark: SparkSession, d: str) -> DataFrame:
-    """Summed cost and scanned postings of each read's signatures, by method."""
-    reads, ix, out = T.real_reads(spark, d), _index(spark, d), None
-    for name, cfg in METHODS.items():
-        one = select.read_costs(select.signatures(reads, ix, cfg.choice)).withColumn("method", F.lit(name))
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
 # ---- candidates --------------------------------------------------------------------------------------------------
 HITS = f"""{REF}, {_reads()}, {_post(Q)}, hits AS MATERIALIZED (SELECT read_id, sig_no, ref_id, pos - b AS npos FROM
   (SELECT read_id, i AS sig_no, (i * {L - Q}) // {K + 1} AS b, seq FROM reads, range(0, {K + 2}) t(i)) JOIN post ON gram = substr(seq, b + 1, {Q}))"""
@@ -270,7 +270,7 @@ HITS = f"""{REF}, {_reads()}, {_post(Q)}, hits AS MATERIALIZED (SELECT read_id,
 
 def _even_hits(spark, d) -> DataFrame:
     ix = _index(spark, d)
-    return segments.locate(select.signatures(T.real_reads(spark, d), ix, select.Choice(K, shape="even")), ix.postings)
+    return segments.locate(select.signatures(T.real_reads(spark, d), ix, select.Choice(K, shape="even")), ix)
 
 
 @query(f"WITH {HITS} SELECT DISTINCT read_id, ref_id, npos::INT AS cpos FROM hits")
@@ -313,29 +313,6 @@ def verify_work(spark: SparkSession, d: str) -> DataFrame:
     return accuracy.verify_work(candidates.union(_even_hits(spark, d)), L, K)
 
 
-def _counts(spark, d, configs: dict[str, Config], q: int = Q, reads: DataFrame | None = None) -> DataFrame:
-    """method, n_candidates, scanned, work by configuration."""
-    reads, ix, out = reads if reads is not None else T.real_reads(spark, d), _index(spark, d, q), None
-    for name, cfg in configs.items():
-        sigs = select.signatures(reads, ix, cfg.choice)
-        c = accuracy.verify_work(mapper.candidate_positions(reads, ix, cfg), L, cfg.k, cfg.distance)
-        one = c.crossJoin(F.broadcast(accuracy.scanned(sigs))).select(F.lit(name).alias("method"), F.lit(q).alias("q"), F.lit(cfg.k).alias("k"), "n_candidates", "scanned", "work")
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
-@query()
-def cand_counts_by_method(spark: SparkSession, d: str) -> DataFrame:
-    return _counts(spark, d, METHODS)
-
-
-@query()
-def estimate_error(spark: SparkSession, d: str) -> DataFrame:
-    ix = _index(spark, d)
-    sigs = select.signatures(T.real_reads(spark, d), ix, select.Choice(K))
-    return accuracy.estimate_error(sigs, segments.locate(sigs, ix.postings), 100, work(L, K, "edit"))
-
-
 # ---- mapping -----------------------------------------------------------------------------------------------------
 EDIT = f"WITH {_edit_starts()}"
 
@@ -349,8 +326,9 @@ def _mapped(cfg: Config):
 
 
 for _name, _cfg in METHODS.items():
-    QUERIES[f"map_all_{_name}"] = _mapped(_cfg)
-    SQL[f"map_all_{_name}"] = f"{EDIT} SELECT * FROM starts"
+    if _cfg.full:  # the one with the narrow window is with the experiments
+        QUERIES[f"map_all_{_name}"] = _mapped(_cfg)
+        SQL[f"map_all_{_name}"] = f"{EDIT} SELECT * FROM starts"
 
 
 @query(f"{EDIT}, {LOCI} SELECT * FROM loci")
@@ -379,23 +357,20 @@ def unmapped_reads_anti(spark: SparkSession, d: str) -> DataFrame:
     return reads.join(_starts(spark, d, Config()), "read_id", "left_anti").select("read_id", F.md5("seq").alias("digest"))
 
 
-@query("SELECT 0::BIGINT AS n")
+@query(f"{EDIT} SELECT count(*)::BIGINT AS n_mappings, count(*) FILTER (pos < 0 OR pos >= length(ref.seq) OR dist > {K})::BIGINT AS n_invalid FROM starts JOIN ref USING (ref_id)")
 def invalid_mappings(spark: SparkSession, d: str) -> DataFrame:
+    """Mappings, and those whose text leaves the contig or is not as near as told."""
     reads, ref = T.real_reads(spark, d), _ref(spark, d)
-    return accuracy.invalid(mapper.map_reads(reads, ref, _index(spark, d), Config()), reads, ref, K).agg(F.count("*").alias("n"))
+    found = store.settle(mapper.map_reads(reads, ref, _index(spark, d), Config(starts="all")), "mappings")
+    return found.agg(F.count("*").alias("n_mappings")).join(accuracy.invalid(found, reads, ref, K).agg(F.count("*").alias("n_invalid")))
 
 
 @query(f"{EDIT} SELECT read_id, min(dist)::INT AS dist FROM starts GROUP BY read_id")
 def bit_parallel_distance(spark: SparkSession, d: str) -> DataFrame:
     """Least distance of every mapped read, by the bit-parallel aligner over the windows of its candidates."""
-    reads, ref = T.real_reads(spark, d), _ref(spark, d)
-    wins = verify.windows(mapper.candidate_positions(reads, _index(spark, d), Config()), reads, ref, K, L)
-
-    @F.pandas_udf("int")
-    def dist(read: pd.Series, window: pd.Series) -> pd.Series:
-        return pd.Series([verify.bit_parallel(a, b) for a, b in zip(read, window)], dtype="int32")
-
-    return wins.select("read_id", dist("read", "window").alias("dist")).filter(F.col("dist") <= K).groupBy("read_id").agg(F.min("dist").alias("dist"))
+    ix, reads = _index(spark, d), T.real_reads(spark, d)
+    wins = verify.windows(mapper.candidate_positions(reads, ix, Config()), reads, ix.chunks, K)
+    return verify.least_edits(wins).filter(F.col("dist") <= K).groupBy("read_id").agg(F.min("dist").alias("dist"))
 
 
 @query(f"WITH {REF}, {_reads()}, {_post(L)} SELECT read_id, ref_id, pos::INT AS pos, 0::INT AS dist FROM reads JOIN post ON gram = seq")
@@ -423,7 +398,7 @@ def scan_plan_loci(spark: SparkSession, d: str) -> DataFrame:
     """The plan without an index: needed grams go to the reference."""
     reads, ref, cfg = T.real_reads(spark, d), _ref(spark, d), Config()
     cands = candidates.keep_one(mapper.scan_reads(reads, ref, _index(spark, d), cfg), K)
-    found = verify.distinct_best(verify.align(verify.windows(cands, reads, ref, K, L), K, "all"))
+    found = verify.distinct_best(verify.align(verify.windows(cands, reads, chunks.cut(ref), K), K, "all"))
     return accuracy.loci(found).agg(F.count("*").alias("n"))
 
 
@@ -458,16 +433,18 @@ def gram_dictionary(spark: SparkSession, d: str) -> DataFrame:
     f"b AS (SELECT read_id, ref_id, off, floor(diag / {K + 1})::BIGINT - s AS band FROM h, range(0, 2) t(s)) SELECT read_id, ref_id, band, count(DISTINCT off)::BIGINT AS shared FROM b GROUP BY ALL HAVING count(DISTINCT off) >= {L + 1 - Q * (K + 1)}"
 )
 def count_filter(spark: SparkSession, d: str) -> DataFrame:
-    return baselines.count_filter(T.real_reads(spark, d), _index(spark, d).postings, K, Q)
+    return baselines.count_filter(T.real_reads(spark, d), _index(spark, d), K)
 
 
-@query(
-    f"WITH ref AS (SELECT item_id AS ref_id, {_dna('text')} AS seq FROM benchmark), {_reads(40, 120)}, p AS (SELECT read_id, reads.seq AS read, ref_id, ref.seq, unnest(range(0, length(ref.seq))) AS pos FROM reads, ref), "
-    "t AS (SELECT read_id, ref_id, pos, levenshtein(read, substr(seq, pos + 1, n)) AS dist FROM p, range(38, 43) t(n) WHERE pos + n <= length(seq)) SELECT read_id, ref_id, pos::INT AS pos, min(dist)::INT AS dist FROM t WHERE dist <= 2 GROUP BY ALL"
-)
+@query(f"WITH {_edit_starts(2, 40, _reads(40, 120))} SELECT * FROM starts")
 def brute_force_edit(spark: SparkSession, d: str) -> DataFrame:
-    ref = T.table(spark, d, "benchmark").select(F.col("item_id").alias("ref_id"), encode.dna4(F.col("text")).alias("seq"))
-    return baselines.brute_force(T.real_reads(spark, d, 40, 120), ref, 2)
+    """Short reads at every place of every document."""
+    return baselines.brute_force(T.real_reads(spark, d, 40, 120), _ref(spark, d), 2)
+
+
+@query(f"WITH {REF}, {_reads(40, 120)}, {_post(40)} SELECT read_id, ref_id, pos::INT AS pos, hamming(seq, gram)::INT AS dist FROM reads, post WHERE hamming(seq, gram) <= 2")
+def brute_force_hamming(spark: SparkSession, d: str) -> DataFrame:
+    return baselines.brute_force(T.real_reads(spark, d, 40, 120), _ref(spark, d), 2, "hamming")
 
 
 # ---- accuracy: what a mismatch-only search finds of the edit gold standard ----------------------------------------
@@ -495,96 +472,12 @@ for _c in ("all", "all_best", "any_best"):
     QUERIES[f"accuracy_{_c}"], SQL[f"accuracy_{_c}"] = _scored(_c), _accuracy_sql(_c)
 
 
-# ---- simulated, long and paired reads -----------------------------------------------------------------------------
-def _simulated_count(length: int, edits: int) -> str:
-    return f"WITH {REF} SELECT count(*)::BIGINT AS n_reads, count(*)::BIGINT AS n_found, 100.0::DOUBLE AS percent FROM ref WHERE ref_id % 10 = 0 AND length(seq) >= {length + edits}"
-
-
-@query(_simulated_count(L, K))
-def recall_at_origin(spark: SparkSession, d: str) -> DataFrame:
-    """Every simulated read is found at its origin."""
-    ref = _ref(spark, d)
-    reads = T.simulated_reads(ref, L, K)
-    return accuracy.recall_at_origin(mapper.map_reads(reads, ref, _index(spark, d), Config(starts="all")), reads, K).select("n_reads", F.col("n_found").cast("long").alias("n_found"), "percent")
-
-
-@query(_simulated_count(500, 20))
-def map_long(spark: SparkSession, d: str) -> DataFrame:
-    """Reads of 500 with 20 edits are found at their origins."""
-    ref = _ref(spark, d)
-    reads = T.simulated_reads(ref, 500, 20)
-    return accuracy.recall_at_origin(mapper.map_reads(reads, ref, _index(spark, d), Config(k=20, starts="all")), reads, 20).select("n_reads", F.col("n_found").cast("long").alias("n_found"), "percent")
-
-
-PAIRS_SQL = f"WITH {REF}, f AS (SELECT ref_id, (ref_id // 10) % 5 = 4 AS decoy FROM ref WHERE ref_id % 10 = 0 AND length(seq) >= 500) SELECT count(*)::BIGINT AS n_frags, count(*) FILTER (NOT decoy)::BIGINT AS n_paired FROM f"
-
-
-def _paired(integrated: bool):
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        ref = _ref(spark, d)
-        frags, ix, cfg = T.fragments(ref), _index(spark, d), Config(starts="all")
-        if integrated:
-            pairs = mapper.pair_integrated(frags, ref, ix, cfg)
-        else:
-            each = [mapper.map_reads(frags.filter(F.col("mate") == m).select(F.col("frag_id").alias("read_id"), "seq"), ref, ix, cfg).withColumnRenamed("read_id", "frag_id") for m in (1, 2)]
-            pairs = mapper.pair(*each)
-        origin = frags.groupBy("frag_id").pivot("mate", [1, 2]).agg(F.first("origin_pos"))
-        hit = pairs.filter("frag_id = ref_id").select("frag_id", F.col("pos1").alias("1"), F.col("pos2").alias("2")).distinct().withColumn("in", F.lit(1))
-        return origin.join(hit, ["frag_id", "1", "2"], "left").agg(F.count("*").alias("n_frags"), F.count("in").alias("n_paired"))
-
-    return run
-
-
-for _n, _i in (("map_pairs", False), ("map_pairs_integrated", True)):
-    QUERIES[_n], SQL[_n] = _paired(_i), PAIRS_SQL
-
-
 @query(
-    f"{EDIT} SELECT d.lang, coalesce(b.quality, -1)::INT AS quality, count(DISTINCT s.ref_id)::BIGINT AS n_docs, count(DISTINCT s.read_id // 1000)::BIGINT AS n_items FROM starts s JOIN documents d ON d.doc_id = s.ref_id LEFT JOIN labels b ON b.doc_id = d.doc_id GROUP BY GROUPING SETS ((d.lang, b.quality))"
+    f"{EDIT} SELECT d.lang, d.source, coalesce(b.quality, -1)::INT AS quality, count(DISTINCT s.ref_id)::BIGINT AS n_docs, count(DISTINCT s.read_id // 1000)::BIGINT AS n_items FROM starts s JOIN documents d ON d.doc_id = s.ref_id LEFT JOIN labels b ON b.doc_id = d.doc_id GROUP BY GROUPING SETS ((d.lang, d.source, b.quality))"
 )
-def contamination_by_language(spark: SparkSession, d: str) -> DataFrame:
-    """Documents that carry benchmark passages, by language and label."""
-    docs = T.table(spark, d, "documents").select("doc_id", "lang")
+def contamination_by_source(spark: SparkSession, d: str) -> DataFrame:
+    """Documents that carry benchmark passages, by language, source and label."""
+    docs = T.table(spark, d, "documents").select("doc_id", "lang", "source")
     labels = T.table(spark, d, "labels").select("doc_id", "quality")
     s = _starts(spark, d, Config()).withColumnRenamed("ref_id", "doc_id").join(docs, "doc_id").join(labels, "doc_id", "left")
-    return s.groupBy("lang", F.coalesce("quality", F.lit(-1)).cast("int").alias("quality")).agg(F.countDistinct("doc_id").alias("n_docs"), F.countDistinct(F.floor(F.col("read_id") / 1000)).alias("n_items"))
-
-
-# ---- parameter sweeps --------------------------------------------------------------------------------------------
-@query()
-def sweep_gram_length(spark: SparkSession, d: str) -> DataFrame:
-    """Candidates and scanned postings by gram length and distance, up to the longest gram that fits."""
-    out = None
-    for k in (5, 6, 7):
-        for q in (8, q_good(L, k), q_upper(L, k)):
-            one = _counts(spark, d, {"variable_k2": Config(k=k)}, q)
-            out = one if out is None else out.unionByName(one)
-    return out
-
-
-@query()
-def sweep_signature_count(spark: SparkSession, d: str) -> DataFrame:
-    """k + 1 against k + 2 signatures at distance 7."""
-    return _counts(spark, d, {"variable_k1": Config(k=7, extra=1, keep="union"), "variable_k2": Config(k=7)})
-
-
-@query()
-def sweep_mu(spark: SparkSession, d: str) -> DataFrame:
-    """Weight of verification from 0.01 to 10."""
-    return _counts(spark, d, {f"mu_{m}": Config(mu_milli=m) for m in (10, 100, 1000, 10000)})
-
-
-@query()
-def sweep_keep(spark: SparkSession, d: str) -> DataFrame:
-    """One or both positions of a supporting pair, and the estimates."""
-    return _counts(spark, d, {"one": Config(), "both": Config(keep="both"), "min": Config(estimate="min"), "fixed_both": mapper.PREDECESSOR_2})
-
-
-@query()
-def window_full_vs_tight(spark: SparkSession, d: str) -> DataFrame:
-    """Starts found by the best alignment a window in the widened and in the narrow window."""
-    out = None
-    for name, cfg in (("full", Config()), ("tight", Config(full=False)), ("fixed_tight", replace(mapper.PREDECESSOR_2, full=False))):
-        one = mapper.map_reads(T.real_reads(spark, d), _ref(spark, d), _index(spark, d), cfg).agg(F.count("*").alias("n_mappings"), F.countDistinct("read_id").alias("n_reads")).withColumn("method", F.lit(name))
-        out = one if out is None else out.unionByName(one)
-    return out
+    return s.groupBy("lang", "source", F.coalesce("quality", F.lit(-1)).cast("int").alias("quality")).agg(F.countDistinct("doc_id").alias("n_docs"), F.countDistinct(F.floor(F.col("read_id") / 1000)).alias("n_items"))

@@ -41,15 +41,15 @@ def real_reads(spark: SparkSession, sf_dir: str, length: int = 100, stride: int
     return cut.select((F.col("item_id") * 1000 + F.col("w")).alias("read_id"), F.substring(F.col("t"), F.col("w") * stride + 1, F.lit(length)).alias("seq"))
 
 
-def simulated_reads(ref: DataFrame, length: int, edits: int, every: int = 10, alphabet: str = "dna4") -> DataFrame:
+def simulated_reads(ref: DataFrame, length: int, edits: int, every: int = 1, alphabet: str = "dna4") -> DataFrame:
     """(read_id, seq, origin_ref, origin_pos, n_edits): parts of every ``every``-th contig with planted edits, by arithmetic alone.
 
-    The place is (7919 id) mod (contig - length + 1), the number of edits id mod (edits + 1); edit j stands at place
+    The place is (7919 id) mod (contig - length - edits + 1), the number of edits (id div ``every``) mod (edits + 1); edit j stands at place
     (j + 1) * length / (edits + 2) and is in turn a substitution, a deletion and an insertion.
     """
     room = F.char_length("seq") - length - edits
     base = ref.filter((F.col("ref_id") % every == 0) & (room >= 0)).select(
-        F.col("ref_id").alias("read_id"), "seq", F.pmod(F.col("ref_id") * 7919, room + 1).cast("int").alias("origin_pos"), (F.col("ref_id") % (edits + 1)).cast("int").alias("n_edits")
+        F.col("ref_id").alias("read_id"), "seq", F.pmod(F.col("ref_id") * 7919, room + 1).cast("int").alias("origin_pos"), F.pmod(F.floor(F.col("ref_id") / every), F.lit(edits + 1)).cast("int").alias("n_edits")
     )
     read = F.substring(F.col("seq"), F.col("origin_pos") + 1, F.lit(length + edits))
     if alphabet == "dna4":
@@ -75,7 +75,7 @@ def noise_reads(spark: SparkSession, sf_dir: str, length: int = 100, alphabet: s
     return turns.filter(F.char_length("t") >= length).select("read_id", F.substring("t", 1, length).alias("seq"))
 
 
-def fragments(ref: DataFrame, length: int = 100, low: int = 110, high: int = 290, every: int = 10) -> DataFrame:
+def fragments(ref: DataFrame, length: int = 100, low: int = 110, high: int = 290, every: int = 1) -> DataFrame:
     """(frag_id, mate, seq, origin_ref, origin_pos): two windows of a contig; every fifth fragment is a decoy out of range."""
     gap = F.when(F.pmod(F.floor(F.col("ref_id") / every), F.lit(5)) == 4, F.lit(high + 110)).otherwise(F.lit(low) + F.pmod(F.col("ref_id") * 31, F.lit(high - low + 1))).cast("int")
     room = F.char_length("seq") - (high + 110 + length)
