@@ -11,9 +11,11 @@ windows are sorted and equal ones meet.
 3. A bucket sorts its windows and gives each string the first document of every window; strings return them to their
    occurrences, and each document drops the words of windows that a smaller doc_id has.
 
-A minimiser of more than ``hot`` super-k-mers is too large for one bucket.  Its windows are dealt singly instead,
-each as two words of an independent 128-bit digest, and the least doc_id of a digest is a sum like any other; so no bucket
-holds more than ``hot`` strings and none is dropped.
+A minimiser of more than ``hot`` different strings is too large for one bucket.  Its strings are partitioned once more, by
+minimisers of longer runs, each again a packed string of consecutive windows that share one; the last level takes whole
+windows, of which a bucket holds equal ones only.  So no bucket holds many more than ``hot`` strings and none is dropped.
+
+Very long texts are read in parts that overlap by a window less one word.
 
 Edge cases: null texts have no words; texts shorter than a window lose nothing; a window that repeats within one
 document, or in rows that repeat its doc_id, stays; a null doc_id counts as larger than all others; equal texts under
@@ -23,6 +25,7 @@ different ids lose all but the first; an empty table gives an empty result; furt
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -31,13 +34,15 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import settle, slices, utf8
+from .base import either_way, settle, slices, utf8
 
 LAST = (1 << 63) - 1
 P = 0x9E3779B97F4A7C15
 P_INVERSE = pow(P, -1, 1 << 64)
 NOTES = "id long, th long, n_words long, sha string, minis array<long>, starts array<int>, counts array<int>"
 PIECES = "mini long, packed binary, sk binary, id long, th long, start int, n int"
+#: Bytes that are taken at once.
+PART = 4 << 20
 
 
 @lru_cache(4)
@@ -105,17 +110,59 @@ def _lists(values: np.ndarray, rows: np.ndarray, n: int, kind) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(ends), pa.array(values.astype(kind)))
 
 
+def word_spans(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Where the words of a text start and end, found part by part."""
+    view, starts, ends, at = np.frombuffer(raw, np.uint8), [], [], 0
+    while at < len(raw):
+        stop = at + PART
+        while stop < len(raw) and raw[stop] not in b" \t\n\x0b\x0c\r":
+            stop += 1
+        a, b, _ = words_of(view[at:stop], np.array([0, min(stop, len(raw)) - at]))
+        starts.append(a + at)
+        ends.append(b + at)
+        at = stop
+    return (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (starts, ends))
+
+
+def parts_of(raw: bytes, window: int) -> Iterator[tuple[int, bytes]]:
+    """(words before it, part) of a long text, each beginning with the last ``window`` - 1 words of the one before."""
+    starts, ends = word_spans(raw)
+    at = 0
+    while at < len(starts):
+        stop = max(at + window, int(np.searchsorted(ends, starts[at] + PART)))
+        yield at, raw[starts[at] : ends[min(stop, len(ends)) - 1]]
+        if stop >= len(starts):
+            return
+        at = stop - window + 1
+
+
+def _long(raw: bytes, window: int, gram: int):
+    """Super-k-mers (minimisers, places, windows), words and digest of a text longer than a part."""
+    found, digest, n = [], hashlib.sha256(), 0
+    for before, part in parts_of(raw, window):
+        minis, _, places, counts, words = super_kmers(np.frombuffer(part, np.uint8), np.array([0, len(part)]), window, gram)
+        found.append((minis, places + before, counts))
+        digest.update((b" " if n else b"") + b" ".join(part.split()[n - before :]))
+        n = before + int(words[0])
+    minis, places, counts = (np.concatenate(x) for x in zip(*found)) if found else super_kmers(np.zeros(0, np.uint8), np.zeros(2, np.int64), window, gram)[:3]
+    return minis, places, counts, n, digest.hexdigest()
+
+
 def notes(docs: DataFrame, window: int, gram: int) -> DataFrame:
     """One row a document: words, digest of its words joined by blanks, and its super-k-mers."""
 
     def run(batches):
         for batch in batches:
             raw, offsets = utf8(batch.column(2))
-            for lo, hi in slices(offsets):
+            for lo, hi in slices(offsets, PART):
                 part, ends = raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
-                minis, rows, places, counts, n = super_kmers(part, ends, window, gram)
                 whole = part.tobytes()
-                sha = [hashlib.sha256(b" ".join(whole[a:b].split())).hexdigest() for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
+                if len(whole) > PART:  # a single text
+                    minis, places, counts, words, digest = _long(whole, window, gram)
+                    rows, n, sha = np.zeros(len(minis), np.int64), np.array([words]), [digest]
+                else:
+                    minis, rows, places, counts, n = super_kmers(part, ends, window, gram)
+                    sha = [hashlib.sha256(b" ".join(whole[a:b].split())).hexdigest() for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
                 ids, ths = batch.column(0).slice(lo, hi - lo), batch.column(1).slice(lo, hi - lo)
                 lists = [_lists(minis.view(np.int64), rows, hi - lo, np.int64), _lists(places, rows, hi - lo, np.int32), _lists(counts, rows, hi - lo, np.int32)]
                 yield pa.RecordBatch.from_arrays([ids, ths, pa.array(n), pa.array(sha), *lists], [f.split()[0] for f in NOTES.split(", ")])
@@ -124,10 +171,7 @@ def notes(docs: DataFrame, window: int, gram: int) -> DataFrame:
 
 
 def cut(flagged: DataFrame, window: int) -> DataFrame:
-    """Packed strings of the flagged super-k-mers of (id, th, text, kmers); of hot ones a row a window, without a string."""
-
-    def digest(x: bytes) -> bytes:
-        return xxhash.xxh3_128_digest(x)
+    """Packed strings of the flagged super-k-mers of (id, th, text, kmers)."""
 
     def run(batches):
         kinds = [pa.int64(), pa.binary(), pa.binary(), pa.int64(), pa.int64(), pa.int32(), pa.int32()]
@@ -136,27 +180,46 @@ def cut(flagged: DataFrame, window: int) -> DataFrame:
             out: list[list] = [[] for _ in kinds]
             size = 0
             for id_, th, text, kmers in zip(*(batch.column(i) for i in range(4))):
-                id_, th, words = id_.as_py(), th.as_py(), text.as_py().encode().split()
+                id_, th, raw = id_.as_py(), th.as_py(), text.as_py().encode()
+                starts, ends = word_spans(raw)
                 for k in kmers.as_py():
                     start, n = k["start"], k["n"]
-                    if k["hot"]:
-                        rows = [(None, None, digest(b" ".join(words[i : i + window])), id_, th, i, 1) for i in range(start, start + n)]
-                    else:
-                        packed = b" ".join(words[start : start + n + window - 1])
-                        rows = [(k["mini"], packed, digest(packed), id_, th, start, n)]
-                        size += len(packed)
-                    size += 40 * len(rows)
-                    for row in rows:
-                        for column, value in zip(out, row):
-                            column.append(value)
-                if size > 16 << 20:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, kinds)], names)
-                    out, size = [[] for _ in kinds], 0
+                    packed = b" ".join(raw[starts[start] : ends[start + n + window - 2]].split())
+                    size += len(packed) + 80
+                    for column, value in zip(out, (k["mini"], packed, xxhash.xxh3_128_digest(packed), id_, th, start, n)):
+                        column.append(value)
+                    if size > PART:
+                        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, kinds)], names)
+                        out, size = [[] for _ in kinds], 0
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, kinds)], names)
 
     return flagged.mapInArrow(run, PIECES)
 
 
+def split(strings: DataFrame, window: int, gram: int) -> DataFrame:
+    """The packed strings (packed, first) cut into super-k-mers of minimisers of ``gram`` words: (mini, packed, sk, parent, at, n, first)."""
+
+    def run(batches):
+        for batch in batches:
+            raw, offsets = utf8(batch.column(0).cast(pa.string()))
+            for lo, hi in slices(offsets, PART):
+                part, ends = raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
+                minis, rows, places, counts, _ = super_kmers(part, ends, window, gram)
+                whole = part.tobytes()
+                strings = [whole[a:b] for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
+                starts, stops, before = words_of(part, ends)
+                first = before[rows] + places
+                pieces = [whole[a:b] for a, b in zip(starts[first].tolist(), stops[first + counts + window - 2].tolist())]
+                parents = [xxhash.xxh3_128_digest(x) for x in strings]
+                columns = [
+                    pa.array(minis.view(np.int64)), pa.array(pieces, pa.binary()), pa.array([xxhash.xxh3_128_digest(x) for x in pieces], pa.binary()), pa.array([parents[r] for r in rows.tolist()], pa.binary()),
+                    pa.array(places.astype(np.int32)), pa.array(counts.astype(np.int32)), batch.column(1).slice(lo, hi - lo).take(pa.array(rows)),
+                ]
+                yield pa.RecordBatch.from_arrays(columns, ["mini", "packed", "sk", "parent", "at", "n", "first"])
+
+    return strings.mapInArrow(run, "mini long, packed binary, sk binary, parent binary, at int, n int, first long")
+
+
 def first_documents(strings: list[bytes], firsts: list[int], window: int) -> list[list[int]]:
     """For each packed string the least document of each of its windows, among all strings of the bucket; by sorting the windows."""
     rows = []
@@ -175,10 +238,25 @@ def first_documents(strings: list[bytes], firsts: list[int], window: int) -> lis
     return out
 
 
-def bucket_firsts(pieces: DataFrame, window: int) -> DataFrame:
+def firsts_of(distinct: DataFrame, window: int, grams: list[int], hot: int) -> DataFrame:
+    """(sk, firsts) of every different packed string (mini, packed, first); ``grams``: run lengths that are left for crowded minimisers."""
+    crowded = settle(distinct.groupBy("mini").agg(F.count("*").alias("c")).filter(F.col("c") > hot).select("mini"), "crowded")
+    if not grams or crowded.isEmpty():
+        return bucket_firsts(distinct, window)
+    few = bucket_firsts(distinct.join(either_way(crowded), "mini", "left_anti"), window)
+    parts = settle(split(distinct.join(either_way(crowded), "mini", "left_semi").select("packed", "first"), window, grams[0]), "split_strings")
+    below = settle(parts.groupBy("mini", "packed").agg(F.min("first").alias("first")), "distinct_parts")
+    found = settle(firsts_of(below, window, grams[1:], hot), "part_firsts")
+    # One value stands for all windows of a part if they agree.
+    whole = F.when(F.size("firsts") == F.col("n"), F.col("firsts")).otherwise(F.array_repeat(F.get("firsts", F.lit(0)), F.col("n")))
+    joined = parts.select("sk", "parent", "at", "n").join(found.hint("merge"), "sk").select("parent", F.struct("at", whole.alias("w")).alias("p"))
+    ordered = joined.groupBy(F.col("parent").alias("sk")).agg(F.array_sort(F.collect_list("p")).alias("ps"))
+    return few.unionByName(ordered.select("sk", F.flatten(F.transform("ps", lambda p: p["w"])).alias("firsts")))
+
+
+def bucket_firsts(distinct: DataFrame, window: int) -> DataFrame:
     """(sk, firsts) of every different packed string; one value stands for all windows if they agree."""
-    distinct = pieces.filter("mini IS NOT NULL").groupBy("mini", "packed").agg(F.min("id").alias("first"))
-    dealt = distinct.repartition("mini").sortWithinPartitions("mini")
+    dealt = distinct.select("mini", "packed", "first").repartition("mini").sortWithinPartitions("mini")
 
     def settle_bucket(strings: list[bytes], firsts: list[int]):
         found = first_documents(strings, firsts, window) if len(strings) > 1 else [[firsts[0]]]
@@ -220,22 +298,19 @@ def remove_repeats(docs: DataFrame, window: int = 50, gram: int = 16, hot: int =
     keyed = docs.select(
         F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("id"), F.xxhash64("text").alias("th"), F.coalesce("text", F.lit("")).alias("text")
     )
+    gram = min(gram, window)
     noted = settle(notes(keyed, window, gram), "super_kmers")
     kmers = noted.select("id", "th", F.explode(F.arrays_zip("minis", "starts", "counts")).alias("k")).select(
         "id", "th", F.col("k.minis").alias("mini"), F.col("k.starts").alias("start"), F.col("k.counts").alias("n")
     )
-    shared = kmers.groupBy("mini").agg(F.min("id").alias("a"), F.max("id").alias("b"), F.count("*").alias("rows")).filter("a < b")
-    shared = settle(shared.select("mini", (F.col("rows") > hot).alias("hot")), "shared_minimisers")
-    flagged = kmers.join(shared.hint("merge"), "mini").distinct().groupBy("id", "th").agg(F.collect_list(F.struct("mini", "start", "n", "hot")).alias("kmers"))
+    shared = settle(kmers.groupBy("mini").agg(F.min("id").alias("a"), F.max("id").alias("b")).filter("a < b").select("mini"), "shared_minimisers")
+    flagged = kmers.join(shared.hint("merge"), "mini").distinct().groupBy("id", "th").agg(F.collect_list(F.struct("mini", "start", "n")).alias("kmers"))
     # Rows that repeat an id and text give the same strings twice, which changes no minimum.
     texts = settle(keyed.join(settle(flagged, "flagged").hint("merge"), ["id", "th"]), "flagged_texts")
     pieces = settle(cut(texts.select("id", "th", "text", "kmers"), window), "packed_strings")
-    strings = settle(bucket_firsts(pieces, window), "string_firsts")
-    single = pieces.filter("mini IS NULL")
-    singles = settle(single.groupBy("sk").agg(F.min("id").alias("first")).select("sk", F.array("first").alias("firsts")), "window_firsts")
-    occurrences = pieces.filter("mini IS NOT NULL").select("sk", "id", "th", "start", "n").join(strings.hint("merge"), "sk").unionByName(
-        single.select("sk", "id", "th", "start", "n").join(singles.hint("merge"), "sk")
-    )
+    distinct = settle(pieces.groupBy("mini", "packed").agg(F.min("id").alias("first")), "distinct_strings")
+    strings = settle(firsts_of(distinct, window, sorted({(gram + window) // 2, window}), hot), "string_firsts")
+    occurrences = pieces.select("sk", "id", "th", "start", "n").join(strings.hint("merge"), "sk")
     gone = occurrences.filter(F.exists("firsts", lambda f: f < F.col("id"))).select("id", "th", "start", "n", "firsts").distinct()
     gone = settle(gone.groupBy("id", "th").agg(F.collect_list(F.struct("start", "n", "firsts")).alias("gone")), "repeats")
 
@@ -243,18 +318,24 @@ def remove_repeats(docs: DataFrame, window: int = 50, gram: int = 16, hot: int =
         for batch in batches:
             ids, ths, removed, shas = [], [], [], []
             for id_, th, text, gone in zip(*(batch.column(i) for i in range(4))):
-                words, id_ = text.as_py().encode().split(), id_.as_py()
-                cover = np.zeros(len(words) + 1, np.int64)
+                raw, id_ = text.as_py().encode(), id_.as_py()
+                begins, stops = word_spans(raw)
+                cover = np.zeros(len(begins) + 1, np.int64)
                 for g in gone.as_py():
                     firsts = np.array(g["firsts"] if len(g["firsts"]) == g["n"] else g["firsts"] * g["n"])
                     at = g["start"] + np.flatnonzero(firsts < id_)
                     np.add.at(cover, at, 1)
                     np.add.at(cover, at + window, -1)
                 keep = np.cumsum(cover[:-1]) == 0
+                edges = np.flatnonzero(np.diff(np.concatenate([[0], keep, [0]])))  # runs of kept words
+                digest, some = hashlib.sha256(), False
+                for a, b in zip(edges[::2].tolist(), edges[1::2].tolist()):
+                    digest.update((b" " if some else b"") + b" ".join(raw[begins[a] : stops[b - 1]].split()))
+                    some = True
                 ids.append(id_)
                 ths.append(th.as_py())
                 removed.append(int((~keep).sum()))
-                shas.append(hashlib.sha256(b" ".join([words[i] for i in np.flatnonzero(keep)])).hexdigest())
+                shas.append(digest.hexdigest())
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(ths, pa.int64()), pa.array(removed, pa.int64()), pa.array(shas, pa.string())], ["id", "th", "removed", "kept"])
 
     touched = texts.select("id", "th", "text").join(gone.hint("merge"), ["id", "th"]).select("id", "th", "text", "gone")

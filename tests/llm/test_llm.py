@@ -16,7 +16,7 @@ from conftest import SMALL
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from seqmap.llm import fingerprints, language, line_dedup, packing, secrets, simhash, topk, warc
+from seqmap.llm import fingerprints, language, line_dedup, packing, secrets, simhash, substrings, topk, warc
 from seqmap.llm.oracles import SQL
 from seqmap.llm.queries import QUERIES
 
@@ -124,6 +124,39 @@ def test_runs_are_joined_and_compacted_without_a_shuffle(spark):
     runs.close()
 
 
+def _removed(rows, window):
+    """(id, words, removed, digest) of each row, window by window."""
+    first, out = {}, []
+    for i, t in rows:
+        words = WORD.findall(t or "")
+        for k in range(len(words) - window + 1):
+            key = tuple(words[k : k + window])
+            first[key] = min(first.get(key, 1 << 62), 1 << 62 if i is None else i)
+    for i, t in rows:
+        words, gone = WORD.findall(t or ""), set()
+        for k in range(len(words) - window + 1):
+            if first[tuple(words[k : k + window])] < (1 << 62 if i is None else i):
+                gone |= set(range(k, k + window))
+        kept = " ".join(w for k, w in enumerate(words) if k not in gone)
+        out.append((i, len(words), len(gone), hashlib.sha256(kept.encode()).hexdigest()))
+    return sorted(map(repr, out))
+
+
+@pytest.mark.parametrize("hot", [1, 5, 2000])
+def test_repeats_by_brute_force(spark, hot, monkeypatch):
+    """A passage in many surroundings (a crowded minimiser at every level), copies, periodic and long texts, repeated rows, null ids."""
+    rng = np.random.default_rng(9)
+    monkeypatch.setattr(substrings, "PART", 300)
+    passage = [f"p{i}" for i in range(30)]
+    some = lambda n: [f"w{x}" for x in rng.integers(0, 10_000, n)]
+    rows = [(int(i), " ".join(some(int(rng.integers(0, 30))) + passage[: int(rng.integers(15, 31))] + some(int(rng.integers(0, 30))))) for i in range(60)]
+    rows += [(100 + i, "\n ".join(passage + passage[:9])) for i in range(4)] + [(200 + i, "a b " * 60 + f"c{i % 2}") for i in range(4)]
+    rows += [(None, " ".join(passage)), (None, None), (5, rows[5][1]), (5, "other " * 30), (300, " ".join(some(400) + passage + some(400))), (301, ""), (302, "x" * 2000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = substrings.remove_repeats(docs, window=12, gram=4, hot=hot).collect()
+    assert sorted(map(repr, map(tuple, got))) == _removed(rows, 12)
+
+
 def _fingerprint(text):
     words = WORD.findall((text or "").translate(UPPER))
     grams = [" ".join(words[i : i + 3]) for i in range(max(1, len(words) - 2))] if words else []
