@@ -169,7 +169,11 @@ def segment_counts(runs: list[dict], grams: int, widths: int) -> np.ndarray:
     return out
 
 
-def signatures(reads: DataFrame, index: GramIndex, choice: Choice, chunk: int = 512) -> DataFrame:
+#: Bytes of the costs of the segments of the reads that are solved at once.
+COSTS = 32 << 20
+
+
+def signatures(reads: DataFrame, index: GramIndex, choice: Choice) -> DataFrame:
     """(read_id, sig_no, b, e, cost, tiles) of all reads (read_id, seq) that are ``servable``; others give no row (the mapper serves them without)."""
     from .segments import runs
 
@@ -197,6 +201,8 @@ def signatures(reads: DataFrame, index: GramIndex, choice: Choice, chunk: int =
             held = batch.column(columns.index("runs")) if choice.counted else None
             for length in np.unique(sizes[(sizes >= n * q) & whole]):
                 mine = np.flatnonzero((sizes == length) & whole)
+                width = length - choice.count * q + 1 if choice.shape == "variable" else 1
+                chunk = max(1, min(512, COSTS // int(8 * width * (length - q + 1))))
                 for part in np.array_split(mine, -(-len(mine) // chunk)):
                     codes = code[firsts[part][:, None] + np.arange(length - q + 1)]
                     freqs = np.array([vectors[int(r)].as_py() for r in part], np.int64) if joined else dense[codes]

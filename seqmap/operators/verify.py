@@ -190,7 +190,11 @@ def cigar(read: str, part: str) -> str:
     return "".join(out)
 
 
-def align(wins: DataFrame, k: int, starts: str = "best", full: bool = True, chunk: int = 8192) -> DataFrame:
+#: Bytes of the windows of all starts that are aligned at once.
+WINDOWS = 32 << 20
+
+
+def align(wins: DataFrame, k: int, starts: str = "best", full: bool = True) -> DataFrame:
     """Mappings (read_id, ref_id, pos, end_pos, dist) within ``k`` edits of windows (read_id, ref_id, cpos, read, lo, window).
 
     ``starts``: "best" keeps the best of each window, "all" every start (its end_pos is then its own best).  ``full`` False
@@ -204,6 +208,7 @@ def align(wins: DataFrame, k: int, starts: str = "best", full: bool = True, chun
             sizes = np.array([len(x) for x in reads], np.int64)
             for n in np.unique(sizes):
                 mine = np.flatnonzero(sizes == n)
+                chunk = max(1, min(8192, WINDOWS // int((2 * k + 1) * (n + 2 * k + 1))))
                 for part in np.array_split(mine, -(-len(mine) // chunk)):
                     yield one(reads, texts, ids, refs, cpos.astype(np.int64), los.astype(np.int64), part, int(n))
 

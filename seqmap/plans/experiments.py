@@ -339,12 +339,12 @@ def map_long(spark: SparkSession, d: str) -> DataFrame:
     return _origins(found, reads)
 
 
-@query(f"WITH {REF}, {_simulated(1500, 5)} {_at_origin(5, 1500)}")
+@query(f"WITH {REF}, {_simulated(1500, 20)} {_at_origin(20, 1500)}")
 def map_longer_than_halo(spark: SparkSession, d: str) -> DataFrame:
-    """Reads that leave their chunk's halo."""
+    """Reads of 1,500, which leave their chunk's halo."""
     ref = _ref(spark, d)
-    reads = settle(T.simulated_reads(ref, 1500, 5), "simulated_reads")
-    return _origins(mapper.map_reads(reads.select("read_id", "seq"), ref, _index(spark, d, 12), Config(starts="all")), reads)
+    reads = settle(T.simulated_reads(ref, 1500, 20), "simulated_reads")
+    return _origins(mapper.map_reads(reads.select("read_id", "seq"), ref, _index(spark, d, 31), Config(k=20, starts="all")), reads)
 
 
 # ---- paired reads ------------------------------------------------------------------------------------------------

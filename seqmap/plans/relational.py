@@ -162,3 +162,116 @@ def conversation_arrays(spark: SparkSession, d: str) -> DataFrame:
 @query("SELECT doc_id FROM documents WHERE (doc_id * 7919) % 100 < 10")
 def hash_sample(spark: SparkSession, d: str) -> DataFrame:
     return table(spark, d, "documents").filter((F.col("doc_id") * 7919) % 100 < 10).select("doc_id")
+
+
+
+@query(
+    "WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS v FROM embeddings), n AS (SELECT vec_id, v, list_inner_product(v, v) AS s FROM v WHERE list_inner_product(v, v) > 0) "
+    "SELECT query_id, vec_id, r::INT AS r, round(cos, 6) AS cos FROM (SELECT q.vec_id AS query_id, c.vec_id, list_inner_product(q.v, c.v) / sqrt(q.s * c.s) AS cos, row_number() OVER (PARTITION BY q.vec_id ORDER BY list_inner_product(q.v, c.v) / sqrt(q.s * c.s) DESC, c.vec_id) AS r FROM n q JOIN n c ON q.vec_id % 100 = 0 AND c.vec_id <> q.vec_id) WHERE r <= 3"
+)
+def cosine_top_k(spark: SparkSession, d: str) -> DataFrame:
+    """The three nearest by cosine of every hundredth vector, a stated query set that meets all rows in blocks of the broadcast side."""
+    v = table(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: F.floor(x.cast("double") * 256).cast("double")).alias("v"))
+    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda acc, x: acc + x)
+    n = v.withColumn("s", dot(F.col("v"), F.col("v"))).filter("s > 0").withColumn("block", F.lit(0))
+    q = n.filter("vec_id % 100 = 0").select("block", F.col("vec_id").alias("query_id"), F.col("v").alias("qv"), F.col("s").alias("qs"))
+    met = n.join(q.hint("broadcast"), "block").filter("vec_id <> query_id").select("query_id", "vec_id", (dot(F.col("qv"), F.col("v")) / F.sqrt(F.col("qs") * F.col("s"))).alias("cos"))
+    w = Window.partitionBy("query_id").orderBy(F.col("cos").desc(), "vec_id")
+    return met.withColumn("r", F.row_number().over(w)).filter("r <= 3").select("query_id", "vec_id", "r", F.round("cos", 6).alias("cos"))
+
+
+@query("SELECT n_name, sum(CASE WHEN c_mktsegment = 'BUILDING' THEN 1 ELSE 0 END)::BIGINT AS building, sum(CASE WHEN c_mktsegment = 'MACHINERY' THEN 1 ELSE 0 END)::BIGINT AS machinery FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name")
+def pivot_segments(spark: SparkSession, d: str) -> DataFrame:
+    j = table(spark, d, "customer").join(F.broadcast(table(spark, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey"))
+    p = j.groupBy("n_name").pivot("c_mktsegment", ["BUILDING", "MACHINERY"]).agg(F.count("*"))
+    return p.select("n_name", F.coalesce("BUILDING", F.lit(0).cast("long")).alias("building"), F.coalesce("MACHINERY", F.lit(0).cast("long")).alias("machinery"))
+
+
+@query("SELECT c_custkey, o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 2)")
+def lateral_top_orders(spark: SparkSession, d: str) -> DataFrame:
+    table(spark, d, "customer").createOrReplaceTempView("lateral_customer")
+    table(spark, d, "orders").createOrReplaceTempView("lateral_orders")
+    return spark.sql("SELECT c_custkey, o_orderkey FROM lateral_customer, LATERAL (SELECT o_orderkey FROM lateral_orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 2)")
+
+
+@query("SELECT 'broadcast' AS how, count(*)::BIGINT AS n, sum(l_orderkey)::BIGINT AS s FROM lineitem JOIN orders ON l_orderkey = o_orderkey UNION ALL SELECT 'merge', count(*), sum(l_orderkey) FROM lineitem JOIN orders ON l_orderkey = o_orderkey UNION ALL SELECT 'shuffle_hash', count(*), sum(l_orderkey) FROM lineitem JOIN orders ON l_orderkey = o_orderkey")
+def hinted_joins(spark: SparkSession, d: str) -> DataFrame:
+    """One join by three physical ways."""
+    li, o, out = table(spark, d, "lineitem").select("l_orderkey"), table(spark, d, "orders").select("o_orderkey"), None
+    for how in ("broadcast", "merge", "shuffle_hash"):
+        one = li.join(o.hint(how), F.col("l_orderkey") == F.col("o_orderkey")).agg(F.count("*").alias("n"), F.sum("l_orderkey").cast("long").alias("s")).withColumn("how", F.lit(how))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("SELECT event_type, true AS users_near, true AS median_near FROM events GROUP BY event_type")
+def sketches_near_exact(spark: SparkSession, d: str) -> DataFrame:
+    """Whether sketched distinct counts and medians come within their errors of the exact ones."""
+    e = table(spark, d, "events").groupBy("event_type").agg(
+        F.countDistinct("user_id").alias("u"), F.approx_count_distinct("user_id", 0.02).alias("ua"), F.hll_sketch_estimate(F.hll_sketch_agg("user_id", F.lit(14))).alias("uh"),
+        F.percentile("value", F.lit(0.5)).alias("m"), F.percentile_approx("value", F.lit(0.5), F.lit(10000)).alias("ma"), F.stddev("value").alias("sd"),
+    )
+    near = lambda c: F.abs(F.col(c) - F.col("u")) <= F.greatest(F.lit(3.0), 0.1 * F.col("u"))
+    return e.select("event_type", (near("ua") & near("uh")).alias("users_near"), (F.abs(F.col("ma") - F.col("m")) <= 0.05 * F.col("sd") + 1e-9).alias("median_near"))
+
+
+@query("SELECT o_orderkey FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_returnflag = 'R') AND o_totalprice > (SELECT avg(o_totalprice) FROM orders) AND o_custkey IN (SELECT c_custkey FROM customer WHERE c_acctbal > 0) AND o_orderstatus IS NOT DISTINCT FROM 'F'")
+def subqueries(spark: SparkSession, d: str) -> DataFrame:
+    """EXISTS, a scalar subquery, IN and null-safe equality."""
+    for t in ("orders", "lineitem", "customer"):
+        table(spark, d, t).createOrReplaceTempView(f"sub_{t}")
+    return spark.sql("SELECT o_orderkey FROM sub_orders WHERE EXISTS (SELECT 1 FROM sub_lineitem WHERE l_orderkey = o_orderkey AND l_returnflag = 'R') AND o_totalprice > (SELECT avg(o_totalprice) FROM sub_orders) AND o_custkey IN (SELECT c_custkey FROM sub_customer WHERE c_acctbal > 0) AND o_orderstatus <=> 'F'")
+
+
+@query("SELECT doc_id, (b + 1)::INT AS b, (b + 3)::INT AS e FROM documents, range(0, 3) t(b) WHERE length(text) >= 5")
+def segments_of_udtf(spark: SparkSession, d: str) -> DataFrame:
+    """A table function in Python, joined laterally."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="b int, e int")
+    class Segments:
+        def eval(self, n: int, size: int):
+            for b in range(1, n - size + 2):
+                yield b, b + size - 1
+
+    spark.udtf.register("segments_of", Segments)
+    table(spark, d, "documents").select("doc_id", "text").createOrReplaceTempView("udtf_documents")
+    return spark.sql("SELECT doc_id, b, e FROM udtf_documents, LATERAL segments_of(5, 3) WHERE length(text) >= 5")
+
+
+@query("SELECT item_id, levenshtein(substr(t, 1, 30), substr(t, 11, 30))::INT AS dist FROM (SELECT item_id, regexp_replace(lower(text), '[^a-z]', '', 'g') AS t FROM benchmark)")
+def registered_distance(spark: SparkSession, d: str) -> DataFrame:
+    """A function registered for SQL: the distance of two parts of a passage."""
+    import pandas as pd
+
+    @F.pandas_udf("int")
+    def edits(a: pd.Series, b: pd.Series) -> pd.Series:
+        def one(x: str, y: str) -> int:
+            row = list(range(len(y) + 1))
+            for i, p in enumerate(x, 1):
+                last, row[0] = row[0], i
+                for j, q in enumerate(y, 1):
+                    last, row[j] = row[j], min(last + (p != q), row[j] + 1, row[j - 1] + 1)
+            return row[-1]
+
+        return pd.Series([one(x, y) for x, y in zip(a, b)], dtype="int32")
+
+    spark.udf.register("edits_of", edits)
+    table(spark, d, "benchmark").select("item_id", F.regexp_replace(F.lower("text"), "[^a-z]", "").alias("t")).createOrReplaceTempView("udf_passages")
+    return spark.sql("SELECT item_id, edits_of(substr(t, 1, 30), substr(t, 11, 30)) AS dist FROM udf_passages")
+
+
+@query("SELECT c_custkey, coalesce(n, 0)::BIGINT AS orders, coalesce(v, 0)::BIGINT AS events FROM customer LEFT JOIN (SELECT o_custkey, count(*) AS n FROM orders GROUP BY 1) ON o_custkey = c_custkey LEFT JOIN (SELECT user_id, count(*) AS v FROM events GROUP BY 1) ON user_id = c_custkey WHERE n IS NOT NULL OR v IS NOT NULL")
+def cogrouped_counts(spark: SparkSession, d: str) -> DataFrame:
+    """Orders and events of each customer, met by a cogroup of counts that were summed before."""
+    import pyarrow as pa
+
+    known = table(spark, d, "customer").select("c_custkey")
+    o = table(spark, d, "orders").groupBy(F.col("o_custkey").alias("k")).agg(F.count("*").alias("n")).join(known, F.col("k") == F.col("c_custkey"), "left_semi")
+    e = table(spark, d, "events").groupBy(F.col("user_id").alias("k")).agg(F.count("*").alias("n")).join(known, F.col("k") == F.col("c_custkey"), "left_semi")
+
+    def both(key, a: pa.Table, b: pa.Table) -> pa.Table:
+        total = lambda t: sum(t.column("n").to_pylist())
+        return pa.table({"c_custkey": pa.array([key[0].as_py()], pa.int64()), "orders": pa.array([total(a)], pa.int64()), "events": pa.array([total(b)], pa.int64())})
+
+    return o.groupBy("k").cogroup(e.groupBy("k")).applyInArrow(both, "c_custkey long, orders long, events long")

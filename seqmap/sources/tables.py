@@ -4,12 +4,26 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..functions.encode import dna4, fold
 
 
+#: Columns that the methods read, by table; a table may have more.
+SCHEMAS = {
+    "documents": {"doc_id": "bigint", "text": "string"}, "benchmark": {"item_id": "bigint", "text": "string"}, "pages": {"page_id": "bigint", "html": "string"},
+    "conversations": {"conv_id": "bigint", "turn": "bigint", "role": "string", "text": "string"}, "labels": {"doc_id": "bigint", "quality": "int"}, "events": {"event_id": "bigint", "user_id": "bigint"},
+}
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    """A table of the folder; one whose columns are not those that the methods read is refused by name."""
+    df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    found = dict(df.dtypes)
+    wrong = {c: found.get(c) for c, kind in SCHEMAS.get(name, {}).items() if found.get(c) not in (kind, "int" if kind == "bigint" else kind, "bigint" if kind == "int" else kind)}
+    if wrong:
+        raise ValueError(f"{name}: columns of other types or missing: {wrong}")
+    return df
 
 
 def _encoded(text, alphabet: str):
@@ -96,10 +110,37 @@ def write_fasta(rows: DataFrame, path: str) -> None:
 
 
 def read_fastq(spark: SparkSession, path: str) -> DataFrame:
-    """(name, seq, quality) of four-line FASTQ records, split at a header that starts a line after a quality line."""
-    rows = spark.read.text(path, lineSep="\n@").filter("trim(value) <> ''")
-    lines = F.split(F.regexp_replace("value", "^@", ""), "\n")
-    return rows.select(F.get(lines, F.lit(0)).alias("name"), F.get(lines, F.lit(1)).alias("seq"), F.get(lines, F.lit(3)).alias("quality"))
+    """(name, seq, quality) of four-line FASTQ records.
+
+    Files are split at lines that begin with a header's sign.  A quality line may begin with it too; such a piece has no ``+`` line
+    of its own and goes back to the piece before it, which lacks its quality.
+    """
+    rows = spark.read.text(path, lineSep="\n@").select(F.regexp_replace("value", "^@", "").alias("v"), F.col("_metadata.file_path").alias("file"), F.monotonically_increasing_id().alias("at")).filter("trim(v) <> ''")
+    lines = F.split(F.rtrim("v", F.lit("\n")), "\n")
+    whole = rows.withColumn("lines", lines).withColumn("head", (F.size("lines") >= 3) & (F.get("lines", F.lit(2)).startswith("+")))
+    nxt = Window.partitionBy("file", F.spark_partition_id()).orderBy("at")
+    joined = whole.withColumns({"next": F.lead("lines").over(nxt), "next_head": F.lead("head").over(nxt)}).filter("head")
+    quality = F.when(F.size("lines") >= 4, F.get("lines", F.lit(3))).when(~F.col("next_head"), F.concat(F.lit("@"), F.get("next", F.lit(0)))).otherwise(F.lit(""))
+    return joined.select(F.get("lines", F.lit(0)).alias("name"), F.get("lines", F.lit(1)).alias("seq"), quality.alias("quality"))
+
+
+def read_csv(spark: SparkSession, path: str, alphabet: str = "dna4") -> DataFrame:
+    """(read_id, seq) of CSV files with a header and these columns; the text is encoded."""
+    rows = spark.read.schema("read_id long, seq string").option("header", True).csv(path)
+    return rows.select("read_id", _encoded(F.col("seq"), alphabet).alias("seq"))
+
+
+def read_json(spark: SparkSession, path: str, alphabet: str = "dna4") -> DataFrame:
+    """(read_id, seq) of JSON lines; lines that do not parse are dropped."""
+    rows = spark.read.schema("read_id long, seq string, bad string").option("columnNameOfCorruptRecord", "bad").json(path)
+    return rows.filter("read_id IS NOT NULL").select("read_id", _encoded(F.col("seq"), alphabet).alias("seq"))
+
+
+def write_mappings(mappings: DataFrame, path: str, form: str = "parquet", by: str | None = None) -> None:
+    """Mappings as parquet, json or tab-separated text (``tsv``), parted by a column if told."""
+    out = mappings.write.mode("overwrite")
+    out = out.partitionBy(by) if by else out
+    out.option("header", True).option("sep", "\t").csv(path) if form == "tsv" else out.format(form).save(path)
 
 
 def write_fastq(rows: DataFrame, path: str) -> None:

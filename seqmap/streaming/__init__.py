@@ -1 +1 @@
-
+"""Streaming queries and their batch twins."""

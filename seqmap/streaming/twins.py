@@ -6,7 +6,6 @@ shared folder, so the returned frame is a plain table.
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,19 +13,15 @@ from pyspark.sql import functions as F
 
 from ..operators import index, mapper
 from ..sources import tables as T
+from ..store import shared_dir
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
 
 
 def _folder(spark: SparkSession) -> str:
-    """A fresh folder in ``spark.checkpoint.dir``; a local one only where that is unset and Spark is local."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not base:
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        base = tempfile.mkdtemp(prefix="seqmap-stream-")
-    return f"{base.rstrip('/')}/stream-{uuid.uuid4().hex}"
+    """A fresh folder in the shared one."""
+    return f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
 
 
 def arrivals(spark: SparkSession, d: str) -> DataFrame:
@@ -37,13 +32,17 @@ def arrivals(spark: SparkSession, d: str) -> DataFrame:
 
 
 def finished(df: DataFrame, mode: str = "append", each=None) -> DataFrame:
-    """Run a stream over what is there and read what it wrote; ``each`` maps every micro-batch."""
+    """Run a stream over what is there and read what it wrote; ``each`` maps every micro-batch.
+
+    A batch writes to a folder of its own number, so that a replay after a failure takes the place of what the first try left.
+    """
     spark = df.sparkSession
     out = _folder(spark)
     if each is None and mode == "append":
         writer = df.writeStream.format("parquet").option("path", f"{out}/rows").outputMode(mode)
     else:
-        write = lambda b, n: (each(b) if each else b).write.mode("overwrite" if mode == "complete" else "append").parquet(f"{out}/rows")
+        where = (lambda n: f"{out}/rows") if mode == "complete" else (lambda n: f"{out}/rows/batch={n}")
+        write = lambda b, n: (each(b) if each else b).write.mode("overwrite").parquet(where(n))
         writer = df.writeStream.foreachBatch(write).outputMode(mode)
     writer.option("checkpointLocation", f"{out}/state").trigger(availableNow=True).start().awaitTermination()
     return spark.read.parquet(f"{out}/rows")
@@ -103,8 +102,7 @@ def stream_map_reads(spark: SparkSession, d: str) -> DataFrame:
     reads, ref = T.real_reads(spark, d), T.reference(spark, d)
     ordered = sorted((r["read_id"], r["seq"]) for r in reads.collect())  # the benchmark's windows, a stated set
     numbered = spark.createDataFrame([(i, a, s) for i, (a, s) in enumerate(ordered)], "n long, read_id long, seq string")
-    ix, cfg = index.build(ref, 10), mapper.Config(starts="all")
-    ix.dense  # frequencies once, not once a batch
+    ix, cfg = index.stored(ref, d, 10), mapper.Config(starts="all")
 
     def each(batch: DataFrame) -> DataFrame:
         came = batch.groupBy((F.col("event_id") % len(ordered)).alias("n")).agg(F.count("*").alias("arrivals")).join(numbered, "n")
@@ -116,3 +114,39 @@ def stream_map_reads(spark: SparkSession, d: str) -> DataFrame:
 
 
 QUERIES["stream_map_reads"], SQL["stream_map_reads"] = stream_map_reads, _streamed_sql()
+
+
+@query("SELECT count(*)::BIGINT AS on_time, (SELECT count(*) FROM events WHERE ts < (SELECT max(ts) FROM events) - INTERVAL 10 DAY)::BIGINT AS late FROM events WHERE ts >= (SELECT max(ts) FROM events) - INTERVAL 10 DAY")
+def stream_late_data(spark: SparkSession, d: str) -> DataFrame:
+    """The newest ten days come first; what comes after them is behind the watermark, and the state drops it."""
+    events = T.table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    newest = events.agg(F.max("ts")).first()[0]
+    fresh = events.filter(F.col("ts") >= F.lit(newest) - F.expr("interval 10 days"))
+    late = events.filter(F.col("ts") < F.lit(newest) - F.expr("interval 10 days"))
+    folder = _folder(spark)
+    for n, part in enumerate((fresh, late)):
+        part.select("event_id", "ts").coalesce(1).write.parquet(f"{folder}/in/part={n}")
+    stream = spark.readStream.schema("event_id long, ts timestamp").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(f"{folder}/in")
+    kept = stream.withWatermark("ts", "10 days").dropDuplicates(["event_id", "ts"]).select("event_id")
+    return finished(kept).agg(F.count("*").alias("on_time")).withColumn("late", F.lit(events.count()) - F.col("on_time"))
+
+
+@query("")
+def stream_index(spark: SparkSession, d: str) -> DataFrame:
+    """Documents arrive as a stream; each micro-batch adds its postings and its frequencies, which are summed when read."""
+    from ..functions import encode
+
+    schema = T.table(spark, d, "documents").schema
+    docs = spark.readStream.schema(schema).option("pathGlobFilter", "documents.parquet").parquet(d)
+    ref = docs.select(F.col("doc_id").alias("ref_id"), encode.dna4(F.col("text")).alias("seq")).filter("seq <> ''")
+    grown = finished(ref, "append", lambda batch: index.frequencies(index.postings(batch, 8)))
+    return grown.groupBy("gram").agg(F.sum("freq").alias("freq")).select(encode.gram_text(F.col("gram"), 8).alias("gram"), "freq")
+
+
+def _index_sql() -> str:
+    from ..plans.core_queries import REF, _post
+
+    return f"WITH {REF}, {_post(8)} SELECT gram, count(*)::BIGINT AS freq FROM post GROUP BY gram"
+
+
+SQL["stream_index"] = _index_sql()

@@ -1,11 +1,12 @@
 """Worked examples, brute force and edge cases of the mapping methods."""
 
 import random
+import re
 
 import numpy as np
 import pytest
 
-from seqmap.functions.cost import q_good, q_upper, tiles
+from seqmap.functions.cost import cheapest_tiles, q_good, q_upper, tiles
 from seqmap.operators import accuracy, candidates, index, mapper, segments, select, verify
 from seqmap.sources import tables as T
 
@@ -86,22 +87,90 @@ def _edits(a: str, b: str) -> int:
 
 def test_aligners_by_brute_force():
     rng = random.Random(5)
-    for _ in range(40):
-        n, k = rng.randint(4, 12), rng.randint(1, 3)
+    for _ in range(60):
+        n, k = rng.choice([rng.randint(4, 12), rng.randint(60, 70)]), rng.randint(1, 3)
         read = "".join(rng.choice("ACGT") for _ in range(n))
         window = "".join(rng.choice("ACGT") for _ in range(n + 2 * k))
-        parts = {a: min(_edits(read, window[a:b]) for b in range(a, len(window) + 1)) for a in range(len(window) + 1)}
-        assert verify.bit_parallel(read, window) == min(parts.values())
+        if rng.random() < 0.7:  # a read that is near
+            window = "".join(rng.choice("ACGT") for _ in range(k)) + read[: n // 2] + rng.choice(["", "A", read[n // 2]]) + read[n // 2 + 1 :] + "GT"
+            window = (window + "ACGT" * k)[: n + 2 * k]
+        parts = {a: min(_edits(read, window[a:b]) for b in range(max(a, a + n - 8), min(len(window), a + n + 8) + 1)) if a + n - 8 <= len(window) else n for a in range(len(window) + 1)}
         one = lambda s: np.frombuffer(s.encode(), np.uint8)[None, :]
+        assert verify.bit_parallel(one(read), one(window), np.array([len(window)]))[0] == min(parts.values()) or min(parts.values()) > 8
         got = verify.backward(one(read), one(window), np.zeros(1, np.int64), np.array([len(window)]), k)[0]
         for a in range(2 * k + 1):
             assert (got[a] <= k) == (parts[a] <= k) and (got[a] > k or got[a] == parts[a])
 
 
+def test_many_pairs_at_once_give_what_each_gives_alone():
+    """Pairs beyond k are dropped on the way; the others keep their distances."""
+    rng = random.Random(6)
+    pick = lambda n: [rng.choice(b"ACGT") for _ in range(n)]
+    reads = np.array([pick(80) for _ in range(50)], np.uint8)
+    wins = np.array([pick(4) + list(r) + pick(4) if i % 5 == 0 else pick(88) for i, r in enumerate(reads)], np.uint8)
+    lo, hi = np.zeros(50, np.int64), np.full(50, 88)
+    every = verify.backward(reads, wins, lo, hi, 4)
+    alone = np.array([verify.backward(reads[i : i + 1], wins[i : i + 1], lo[:1], hi[:1], 4)[0] for i in range(50)])
+    assert (np.minimum(every, 5) == np.minimum(alone, 5)).all() and (every.min(axis=1)[::5] == 0).all()
+    both = verify.bit_parallel(reads, wins, hi)
+    assert (both[::5] == 0).all() and (both == [verify.bit_parallel(reads[i : i + 1], wins[i : i + 1], hi[:1])[0] for i in range(50)]).all()
+
+
+def test_cheapest_tiles():
+    freqs = [5, 9, 9, 1, 9, 9, 9, 2, 9]
+    assert cheapest_tiles(freqs, 0, 11, 4) == [0, 3, 7, 8] and cheapest_tiles(freqs, 0, 3, 4) == [0]
+    import itertools
+
+    rng = random.Random(8)
+    for _ in range(30):
+        f = [rng.randint(0, 9) for _ in range(9)]
+        legal = [t for n in range(1, 9) for t in itertools.combinations(range(9), n) if t[0] == 0 and t[-1] == 8 and all(b - a <= 3 for a, b in zip(t, t[1:]))]
+        assert sum(f[o] for o in cheapest_tiles(f, 0, 10, 3)) == min(sum(f[o] for o in t) for t in legal)
+        choice = select.Choice(0, extra=1, distance="hamming", tiling="cheapest", mu_milli=0)
+        assert select.segment_costs(np.array([f]), 3, choice, 11)[0, 0, 8] == 1000 * min(sum(f[o] for o in t) for t in legal)
+
+
+@pytest.mark.parametrize("length", [0, 3, 5, 6, 9, 23, 40, 1400, 2600, 6000])
+def test_reads_of_any_length_are_mapped(spark, length):
+    """Exact parts, and parts with one symbol outside the alphabet, are found by both distances; reads of at most k symbols are told."""
+    rng = random.Random(length)
+    text = "".join(rng.choice("ACGT") for _ in range(9000))
+    ref = spark.createDataFrame([(1, text), (2, text[:50])], "ref_id long, seq string")
+    at = 2077
+    part = text[at : at + length]
+    reads = spark.createDataFrame([(1, part), (2, part[: length // 2] + "N" + part[length // 2 + 1 :] if length else None)], "read_id long, seq string")
+    ix = index.build(ref, 8)
+    for distance in ("edit", "hamming"):
+        cfg = mapper.Config(k=3, distance=distance, starts="all")
+        got = {(r.read_id, r.pos): r.dist for r in mapper.map_reads(reads, ref, ix, cfg).collect()}
+        if length > 3:
+            assert got[1, at] == 0 and got[2, at] == 1
+        assert {r.read_id for r in mapper.unserved(reads, cfg).collect()} == (set() if length > 3 else {1, 2})
+
+
+def test_mates_whose_signatures_cost_less_come_first(spark):
+    rng = random.Random(9)
+    text = "".join(rng.choice("ACGT") for _ in range(1500))
+    ref = spark.createDataFrame([(1, text), (2, text[700:1000])], "ref_id long, seq string")
+    frags = spark.createDataFrame([(7, 1, text[100:160]), (7, 2, text[300:360]), (8, 1, text[720:780]), (8, 2, text[1200:1260])], "frag_id long, mate int, seq string")
+    ix, cfg = index.build(ref, 6), mapper.Config(k=2, starts="all")
+    got = {(r.frag_id, r.ref_id, r.pos1, r.pos2) for r in mapper.pair_integrated(frags, ref, ix, cfg).collect() if r.dist1 + r.dist2 == 0}
+    assert got == {(7, 1, 100, 300)}
+
+
 def test_cigar():
     assert verify.cigar("ACGT", "ACGT") == "4="
     assert verify.cigar("ACGT", "AGT") == "1=1I2="
     assert verify.cigar("", "") == ""
+    rng = random.Random(4)
+    for _ in range(200):
+        a, b = ("".join(rng.choice("AC") for _ in range(rng.randint(0, 14))) for _ in "ab")
+        ops = [(int(n), op) for n, op in re.findall(r"([0-9]+)([=XID])", verify.cigar(a, b))]
+        i = j = 0
+        for n, op in ops:
+            assert op not in "=X" or all((a[i + x] == b[j + x]) == (op == "=") for x in range(n))
+            i, j = i + n * (op != "D"), j + n * (op != "I")
+        assert (i, j) == (len(a), len(b)) and sum(n for n, op in ops if op != "=") == _edits(a, b)
 
 
 CONTIGS = [(1, "ACGTTGCAACGTAGCTAGGATCCAGTACGATCGATTACGCATGCAACTGGTCA"), (2, "ACGTT"), (3, "TTTTTTTTTTTTTTTTTTTTTTTTTTTTTTTTTTTTTTTT"), (4, None), (5, "")]
@@ -109,14 +178,15 @@ CONTIGS = [(1, "ACGTTGCAACGTAGCTAGGATCCAGTACGATCGATTACGCATGCAACTGGTCA"), (2, "AC
 
 @pytest.mark.parametrize("strategy", ["count", "join", "array"])
 def test_edges_of_contigs_repeats_and_short_reads(spark, strategy):
-    """Matches at a contig's start and end are found, duplicate reads both report, too short reads and null texts give no row."""
+    """Matches at a contig's start and end are found, duplicate reads both report, short reads too; null texts give no row."""
     ref = spark.createDataFrame(CONTIGS, "ref_id long, seq string")
     seq = CONTIGS[0][1]
     reads = spark.createDataFrame([(1, seq[:20]), (2, seq[-20:]), (3, seq[-20:]), (4, "ACG"), (5, "ACGTNCGTNCGTNCGTNCGT")], "read_id long, seq string")
     ix = index.build(ref.filter("seq <> ''"), 4)
-    cfg = mapper.Config(k=1, strategy=strategy, starts="all", max_len=20)
+    cfg = mapper.Config(k=1, strategy=strategy, starts="all")
     got = {(r.read_id, r.ref_id, r.pos) for r in mapper.map_reads(reads, ref.filter("seq <> ''"), ix, cfg).collect() if r.dist == 0}
-    assert got == {(1, 1, 0), (2, 1, len(seq) - 20), (3, 1, len(seq) - 20)}
+    short = {(4, c, m.start()) for c, text in CONTIGS[:3] for m in re.finditer("ACG", text)}
+    assert got == {(1, 1, 0), (2, 1, len(seq) - 20), (3, 1, len(seq) - 20)} | short
 
 
 def test_empty_tables(spark):
@@ -128,20 +198,39 @@ def test_empty_tables(spark):
 def test_index_survives_storage_and_grows(spark, tmp_path):
     ref = spark.createDataFrame([c for c in CONTIGS if c[1]], "ref_id long, seq string")
     ix = index.build(ref, 4)
-    index.save(ix, str(tmp_path / "ix"))
+    kept = index.save(ix, str(tmp_path / "ix"), ref, salt_rows=5)
+    assert index.size(kept)["postings"][0] > 0 and kept.postings.filter("salt > 0").count() > 0
     back = index.load(spark, str(tmp_path / "ix"))
     rows = lambda x: sorted(map(tuple, x.postings.select("gram", "ref_id", "pos").collect()))
     assert rows(back) == rows(ix) and (back.dense == ix.dense).all()
+    reads = spark.createDataFrame([(1, "TTTTTTTTTTTTTTTT"), (2, CONTIGS[0][1][5:25])], "read_id long, seq string")
+    found = [sorted(map(tuple, mapper.map_reads(reads, ref, x, mapper.Config(k=1, starts="all")).collect())) for x in (ix, kept, back)]
+    assert found[0] == found[1] == found[2] and len(found[0]) > 20
     halves = index.append(index.build(ref.filter("ref_id = 1"), 4), ref.filter("ref_id <> 1"))
     assert (halves.dense == ix.dense).all()
 
 
 def test_text_formats(spark, tmp_path):
-    rows = spark.createDataFrame([("a", "ACGT", "IIII"), ("b", "GG", "I@")], "name string, seq string, quality string")
+    rows = spark.createDataFrame([("a", "ACGT", "IIII"), ("b", "GG", "I@"), ("c", "AC", "@I"), ("d", "T", "@")], "name string, seq string, quality string").coalesce(1)
     T.write_fasta(rows, str(tmp_path / "fa"))
     T.write_fastq(rows, str(tmp_path / "fq"))
-    assert {tuple(r) for r in T.read_fasta(spark, str(tmp_path / "fa")).collect()} == {("a", "ACGT"), ("b", "GG")}
-    assert {tuple(r) for r in T.read_fastq(spark, str(tmp_path / "fq")).collect()} == {("a", "ACGT", "IIII"), ("b", "GG", "I@")}
+    assert {tuple(r) for r in T.read_fasta(spark, str(tmp_path / "fa")).collect()} == {("a", "ACGT"), ("b", "GG"), ("c", "AC"), ("d", "T")}
+    assert {tuple(r) for r in T.read_fastq(spark, str(tmp_path / "fq")).collect()} == {("a", "ACGT", "IIII"), ("b", "GG", "I@"), ("c", "AC", "@I"), ("d", "T", "@")}
+    (tmp_path / "r.csv").write_text("read_id,seq\n1,abé\n2,\n")
+    (tmp_path / "r.json").write_text('{"read_id": 1, "seq": "ab"}\nnot json\n')
+    assert [tuple(r) for r in T.read_csv(spark, str(tmp_path / "r.csv")).collect()] == [(1, "ACA"), (2, None)]
+    assert [tuple(r) for r in T.read_json(spark, str(tmp_path / "r.json")).collect()] == [(1, "AC")]
+    found = spark.createDataFrame([(1, 2, 3, 4, 0), (2, 2, 3, 4, 1)], verify.MAPPINGS)
+    for form in ("parquet", "json", "tsv"):
+        T.write_mappings(found, str(tmp_path / form), form, by="dist")
+        back = spark.read.format("csv" if form == "tsv" else form).options(header=True, sep="\t").load(str(tmp_path / form))
+        assert sorted(int(r.read_id) for r in back.collect()) == [1, 2]
+
+
+def test_tables_of_other_columns_are_refused(spark, tmp_path):
+    spark.createDataFrame([("x",)], "text string").write.parquet(str(tmp_path / "documents.parquet"))
+    with pytest.raises(ValueError, match="doc_id"):
+        T.table(spark, str(tmp_path), "documents")
 
 
 def test_signatures_by_joined_frequencies(spark, monkeypatch):

@@ -3,11 +3,11 @@
 import pytest
 from conftest import SMALL
 
-from seqmap.plans import core_queries, relational
+from seqmap.plans import core_queries, experiments, relational
 from seqmap.streaming import twins
 
-QUERIES = core_queries.QUERIES | relational.QUERIES | twins.QUERIES
-SQL = core_queries.SQL | relational.SQL | twins.SQL
+QUERIES = core_queries.QUERIES | experiments.QUERIES | relational.QUERIES | twins.QUERIES
+SQL = core_queries.SQL | experiments.SQL | relational.SQL | twins.SQL
 
 
 @pytest.mark.parametrize("name", QUERIES)
@@ -28,6 +28,6 @@ def test_entry_imports():
 
 def test_recommended_method_has_least_cost(spark):
     """No fixed or least-frequency choice of as many signatures costs a read less."""
-    rows = core_queries.QUERIES["cand_counts_by_method"](spark, SMALL).collect()
+    rows = experiments.QUERIES["cand_counts_by_method"](spark, SMALL).collect()
     n = {r["method"]: r["n_candidates"] for r in rows}
     assert n["variable_k2"] <= n["fixed_k2"] and n["variable_k2"] <= n["fixed_k1"]
