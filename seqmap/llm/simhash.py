@@ -251,8 +251,16 @@ def link_documents(docs: DataFrame, size: int = 3, budget: int = 3) -> DataFrame
 SAMPLE, SAMPLE_SHARE, SAMPLE_HOLDERS, MOST_FREQUENT = 1 << 13, 64, 8, 1 << 16
 #: Nodes that those of a group of near-duplicates are first linked to, more or less: each is one more check a node, each too few leaves more to pair in full.
 PIVOTS = 2
-SKETCH = ("m0", "m1", "m2", "m3")
-PREFIXES = "id long, d1 long, d2 long, n int, m0 long, m1 long, m2 long, m3 long, prefix array<long>"
+#: Least bits of a sketch; one bit a shingle, or up to two, beyond that.
+SKETCH_BITS = 256
+PREFIXES = "id long, d1 long, d2 long, n int, sketch array<long>, prefix array<long>"
+
+
+def parity_sketch(h: np.ndarray) -> np.ndarray:
+    """Parities of the numbers of hashes at each of a power of two of places, by their lowest bits; so a sketch folds to half its size by exclusive or."""
+    bits = max(SKETCH_BITS, 1 << max(0, len(h) - 1).bit_length())
+    counts = np.bincount((h & np.uint64(bits - 1)).astype(np.int64), minlength=bits)
+    return np.packbits((counts & 1).astype(np.uint8), bitorder="little").view(np.int64)
 #: Allowance for binary fractions; only ever lets more pairs be checked.
 SLACK = 1e-9
 
@@ -282,7 +290,7 @@ def prefixes(docs: DataFrame, size: int, similarity: float) -> DataFrame:
     """Of (id, text): a 128-bit digest of the set of shingles, its size, a sketch, and as many of its first shingles, rare ones before
     frequent ones, that two sets as alike as ``similarity`` must share one of them.
 
-    The sketch deals the shingles to 256 places and has the parity of each: two sketches differ in no more bits than the sets in shingles.
+    Two sketches, the larger folded, differ in no more bits than the sets in shingles.
     """
     often, classes = frequent_shingles(docs, size)
 
@@ -296,19 +304,18 @@ def prefixes(docs: DataFrame, size: int, similarity: float) -> DataFrame:
     def run(batches):
         for batch in batches:
             digests, sizes, kept = [], [], []
-            sketch = np.zeros((batch.num_rows, 32), np.uint8)
-            for at, text in enumerate(batch.column(1)):
+            sketches = []
+            for text in batch.column(1):
                 h = np.unique(shingle_hashes(text.as_py(), size))
-                sketch[at] = np.packbits(np.bincount((h >> np.uint64(56)).astype(np.int64), minlength=256).astype(np.uint8) & 1)
+                sketches.append(parity_sketch(h))
                 digests.append(xxhash.xxh3_128_digest(h.tobytes()))
                 sizes.append(len(h))
                 kept.append(first(h).view(np.int64))
             if not sizes:
                 continue
             d = np.frombuffer(b"".join(digests), np.int64).reshape(-1, 2)
-            ends = np.concatenate([[0], np.cumsum([len(k) for k in kept])]).astype(np.int32)
-            lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(kept)))
-            arrays = [batch.column(0), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy()), pa.array(sizes, pa.int32()), *map(pa.array, sketch.view(np.int64).T.copy()), lists]
+            lists = [pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(k) for k in x])]).astype(np.int32)), pa.array(np.concatenate(x))) for x in (sketches, kept)]
+            arrays = [batch.column(0), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy()), pa.array(sizes, pa.int32()), *lists]
             yield pa.RecordBatch.from_arrays(arrays, [f.split()[0] for f in PREFIXES.split(", ")])
 
     return docs.mapInArrow(run, PREFIXES)
@@ -338,10 +345,18 @@ def pivot_links(shared: DataFrame, nodes: DataFrame, similarity: float) -> DataF
 def plausible(links: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
     """The links (u, v) whose sketches differ in few enough bits."""
     for side in "uv":
-        links = links.join(nodes.select(F.col("id").alias(side), *[F.col(c).alias(f"{side}_{c}") for c in ("n", *SKETCH)]).hint("merge"), side)
-    differ = sum(F.bit_count(F.col(f"u_{c}").bitwiseXOR(F.col(f"v_{c}"))) for c in SKETCH)
+        links = links.join(nodes.select(F.col("id").alias(side), F.col("n").alias(f"{side}_n"), F.col("sketch").alias(f"{side}_s")).hint("merge"), side)
+    k = F.least(F.size("u_s"), F.size("v_s"))
+
+    def folded(x: str) -> Column:
+        halves = F.transform(F.sequence(F.lit(0), k - 1), lambda i: F.get(x, i).bitwiseXOR(F.get(x, i + k)))
+        return F.when(F.size(x) > k, halves).otherwise(F.col(x))
+
+    # Sets of more than twice the other's size are no link, so one fold is enough.
+    differ = F.aggregate(F.zip_with(folded("u_s"), folded("v_s"), lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda acc, x: acc + x)
     both = F.col("u_n") + F.col("v_n")
-    return links.filter((both - differ) / 2 * (1 + similarity) >= both * similarity - SLACK).select("u", "v")
+    sized = F.greatest("u_n", "v_n") * similarity <= F.least("u_n", "v_n") + SLACK
+    return links.filter(sized & ((F.greatest(F.size("u_s"), F.size("v_s")) > 2 * k) | ((both - differ) / 2 * (1 + similarity) >= both * similarity - SLACK))).select("u", "v")
 
 
 #: Holders of a shingle that meet in one place; more are dealt to several, each pair to one.
@@ -398,7 +413,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8) ->
     """
     texts = docs.filter("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("id"), "text")
     made = settle(prefixes(texts, size, similarity), "prefixes")
-    nodes = settle(made.groupBy("d1", "d2").agg(F.min_by(F.struct("id", "n", *SKETCH, "prefix"), "id").alias("node")).select("d1", "d2", "node.*"), "shingle_set_nodes")
+    nodes = settle(made.groupBy("d1", "d2").agg(F.min_by(F.struct("id", "n", "sketch", "prefix"), "id").alias("node")).select("d1", "d2", "node.*"), "shingle_set_nodes")
     shared = settle(shared_shingles(nodes), "shared_holders")
     links = settle(verified(settle(pivot_links(shared, nodes, similarity), "pivot_links"), texts, size, similarity), "verified_links")
     found = settle(components(links), "near_components")
