@@ -69,7 +69,13 @@ def water_fill(sources: DataFrame, max_epochs: float, budget: float | None = Non
 
 
 def _plan(sized: DataFrame, narrow: DataFrame, cycle, max_epochs, budget, seed, bucket_bits) -> DataFrame:
-    """``sized`` (id, source, size and whatever is carried) with source_size, target, copies and part; ``narrow``: the same rows' id, source, size."""
+    """``sized`` (id, source, size and whatever is carried) with source_size, target, copies and part; ``narrow``: the same rows' id, source, size.
+
+    A bucket is the first bits of a document's hash, by which a source's documents are ordered; so their number changes no result, and
+    without ``bucket_bits`` it follows the rows: 65,536 a bucket even if all are of one source.
+    """
+    if bucket_bits is None:
+        bucket_bits = max(12, (narrow.count() >> 16).bit_length())
     sources = settle(narrow.groupBy("source").agg(F.sum("size").alias("source_size")), "source_sizes")
     targets = settle(water_fill(settle(cyclic_weights(sources, cycle), "weights"), max_epochs, budget), "targets")
     key = F.coalesce(F.concat(F.lit("s"), F.col("source")), F.lit("null"))
@@ -84,7 +90,8 @@ def _plan(sized: DataFrame, narrow: DataFrame, cycle, max_epochs, budget, seed,
     # One row a source and bucket; the documents then meet their source's figures in the shuffle that orders them.
     starts = settle(starts.join(targets.select(key.alias("key"), "source_size", "target"), "key"), "bucket_starts")
     within = Window.partitionBy("key", "bucket").orderBy("h", "id", "size").rowsBetween(Window.unboundedPreceding, -1)
-    placed = keyed(sized).withColumn("inner", F.coalesce(F.sum("size").over(within), F.lit(0))).join(starts, ["key", "bucket"])
+    # Merged, not broadcast: the documents are dealt by key and bucket anyway, and the table grows with the sources.
+    placed = keyed(sized).withColumn("inner", F.coalesce(F.sum("size").over(within), F.lit(0))).join(starts.hint("merge"), ["key", "bucket"])
     rate = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
     placed = placed.withColumn("copies", F.floor(rate).cast("long"))
     left = F.round(F.col("target"), 0).cast("long") - F.col("copies") * F.col("source_size")
@@ -93,7 +100,7 @@ def _plan(sized: DataFrame, narrow: DataFrame, cycle, max_epochs, budget, seed,
 
 def mix(
     docs: DataFrame, cycle: Sequence[float] = (5, 2, 1), max_epochs: float = 3.0, budget: float | None = None,
-    seed: int = 17, bucket_bits: int = 12,
+    seed: int = 17, bucket_bits: int | None = None,
 ) -> DataFrame:
     """Words that the mix takes of each document: doc_id, source, size, source_size, target, taken, copies, part.
 
@@ -109,7 +116,7 @@ def mix(
 
 def take(
     docs: DataFrame, cycle: Sequence[float] = (5, 2, 1), max_epochs: float = 3.0, budget: float | None = None,
-    seed: int = 17, bucket_bits: int = 12,
+    seed: int = 17, bucket_bits: int | None = None,
 ) -> DataFrame:
     """The mixed corpus: ``docs``' own columns, each row repeated as the mix takes it.
 
