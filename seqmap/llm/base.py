@@ -45,6 +45,15 @@ def settle(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def forget(*tables: DataFrame) -> None:
+    """Delete tables that ``settle`` wrote; what was made from them must be a written table itself by now."""
+    for df in tables:
+        for path in {name.rsplit("/", 1)[0] for name in df.inputFiles()}:
+            at = df.sparkSession.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            if "/seqmap/" in path:
+                at.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
 #: Rows of narrow keys that a join may broadcast (under 64 MB); more are merged.
 BROADCAST_ROWS = 1_000_000
 

@@ -22,7 +22,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .base import WHITE, ascii_lower, fresh_path, once, settle
+from .base import WHITE, ascii_lower, forget, fresh_path, once, settle
 
 KEY = ["h1", "h2"]
 
@@ -56,6 +56,7 @@ class LineRuns:
 
     def _drop(self, names: list[str]) -> None:
         for name in names:
+            forget(self.spark.table(name))
             self.spark.sql(f"DROP TABLE {name}")
 
     def _with(self, rows: DataFrame, names: list[str]) -> DataFrame:
@@ -145,7 +146,9 @@ def common_lines(docs: DataFrame, min_docs: int = 10, min_chars: int = 1, batche
     hot = settle(runs.known(min_docs), "common_lines")
     runs.close()
     dropped = lines.join(hot, KEY, "left_semi").groupBy("id", "th").agg(F.sort_array(F.collect_set("pos")).alias("drop"))
-    return strip_lines(docs, settle(dropped, "line_drops"))
+    dropped = settle(dropped, "line_drops")
+    forget(lines, counts)
+    return strip_lines(docs, dropped)
 
 
 def add_batch(docs: DataFrame, runs: LineRuns, min_chars: int = 1) -> DataFrame:
@@ -161,6 +164,7 @@ def add_batch(docs: DataFrame, runs: LineRuns, min_chars: int = 1) -> DataFrame:
     on = lines["id"].eqNullSafe(kept["ik"]) & (lines["th"] == kept["tk"]) & (lines["pos"] == kept["pk"])
     gone = lines.join(kept, on, "left_anti").groupBy("id", "th").agg(F.sort_array(F.collect_set("pos")).alias("drop"))
     out = strip_lines(docs, settle(gone, "batch_drops"))
+    forget(lines)
     runs.add(firsts.select(*KEY, F.lit(1).cast("long").alias("n_docs")).repartition(runs.buckets, *KEY))
     return out
 

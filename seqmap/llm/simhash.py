@@ -32,7 +32,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .base import either_way, settle
+from .base import either_way, forget, settle
 from .components import components
 
 LANES = np.uint64(0x0101010101010101)
@@ -376,7 +376,9 @@ def candidate_links(shared: DataFrame, roots: DataFrame, nodes: DataFrame, simil
     right = held.select("h", me.alias("b"), F.col("part").alias("q"), F.explode(F.sequence(F.lit(0), F.col("part"))).alias("p"))
     # At the first shingle that a pair shares the bound by place holds, so a pair that never passes it is none.
     meet = left.hint("merge").join(right, ["h", "p", "q"]).filter("a.root <> b.root AND (p < q OR a.id < b.id)").filter(may_link(similarity, "a", "b"))
-    return plausible(meet.select(F.greatest("a.id", "b.id").alias("u"), F.least("a.id", "b.id").alias("v")).distinct(), nodes, similarity)
+    pairs = settle(meet.select(F.greatest("a.id", "b.id").alias("u"), F.least("a.id", "b.id").alias("v")).distinct(), "pairs")
+    forget(placed, apart)
+    return plausible(pairs, nodes, similarity)
 
 
 def verified(links: DataFrame, docs: DataFrame, size: int, similarity: float) -> DataFrame:
@@ -401,7 +403,9 @@ def verified(links: DataFrame, docs: DataFrame, size: int, similarity: float) ->
     held = settle(docs.join(either_way(ends), "id").mapInArrow(sets, "id long, hashes binary").dropDuplicates(["id"]), "shingle_sets")
     one = links.join(held.select(F.col("id").alias("u"), F.col("hashes").alias("a")).hint("merge"), "u")
     both = one.join(held.select(F.col("id").alias("v"), F.col("hashes").alias("b")).hint("merge"), "v")
-    return both.select("u", "v", "a", "b").mapInArrow(alike, "u long, v long")
+    found = settle(both.select("u", "v", "a", "b").mapInArrow(alike, "u long, v long"), "verified_links")
+    forget(ends, held)
+    return found
 
 
 def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
@@ -415,15 +419,18 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8) ->
     made = settle(prefixes(texts, size, similarity), "prefixes")
     nodes = settle(made.groupBy("d1", "d2").agg(F.min_by(F.struct("id", "n", "sketch", "prefix"), "id").alias("node")).select("d1", "d2", "node.*"), "shingle_set_nodes")
     shared = settle(shared_shingles(nodes), "shared_holders")
-    links = settle(verified(settle(pivot_links(shared, nodes, similarity), "pivot_links"), texts, size, similarity), "verified_links")
+    links = verified(settle(pivot_links(shared, nodes, similarity), "pivot_links"), texts, size, similarity)
     found = settle(components(links), "near_components")
     rest = settle(candidate_links(shared.drop("pivot"), found, nodes, similarity), "candidate_links")
-    more = settle(verified(rest, texts, size, similarity), "verified_left")
+    forget(shared)
+    more = verified(rest, texts, size, similarity)
     if not more.isEmpty():
         found = settle(components(links.unionByName(more)), "near_components")
     grouped = nodes.join(found.withColumnRenamed("u", "id").hint("merge"), "id", "left").select("d1", "d2", F.coalesce("root", "id").alias("group_id"))
     members = made.select("id", "d1", "d2").join(settle(grouped, "node_groups").hint("merge"), ["d1", "d2"])
-    return members.groupBy(F.col("id").alias("doc_id")).agg(F.min("group_id").alias("group_id"))
+    groups = settle(members.groupBy(F.col("id").alias("doc_id")).agg(F.min("group_id").alias("group_id")), "near_groups")
+    forget(made, nodes)
+    return groups
 
 
 def keep_one(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
@@ -431,7 +438,7 @@ def keep_one(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFra
 
     Rows of null doc_id stay; of rows that share a doc_id the one whose text hashes lowest stays.
     """
-    groups = settle(near_duplicates(docs, size, similarity), "near_groups")
+    groups = near_duplicates(docs, size, similarity)
     gone = settle(groups.filter("doc_id <> group_id").select(F.col("doc_id").alias("gone_")), "near_removed")
     kept = docs.join(either_way(gone), docs["doc_id"].cast("long") == F.col("gone_"), "left_anti")
     if docs.filter("doc_id IS NOT NULL").count() > groups.count():

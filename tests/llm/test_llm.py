@@ -65,6 +65,44 @@ def empty(tmp_path_factory):
     return str(path)
 
 
+@pytest.fixture(scope="session")
+def repeats(tmp_path_factory):
+    """Rows that repeat an id, with the same text and with another, and rows without an id."""
+    path = tmp_path_factory.mktemp("repeats")
+    passage = " ".join(f"q{i}" for i in range(70))
+    rows = [(1, "one two three\nline", "en", "a")] * 3 + [(1, "another text under one id", "fr", "b"), (2, passage, "en", "a"), (3, passage, "en", "a"), (3, passage, "en", "a")]
+    rows += [(None, passage, "en", None), (None, passage, "en", None), (None, "token = abcdefgh", None, "a"), (None, None, None, None), (4, "", "de", "a"), (4, None, "de", "a")]
+    _documents(rows, path)
+    _others([(0, [1.0, 0.5]), (0, [1.0, 0.5]), (0, [0.25]), (None, [1.0]), (50, None), (50, [2.0, 2.0]), (7, [1.0, 1.0]), (7, [1.0, 1.0])], [(1, "u", "x"), (1, "u", "x"), (None, None, "x"), (2, None, None), (None, "u", None)], path)
+    return str(path)
+
+
+@pytest.mark.parametrize("name", QUERIES)
+def test_repeated_rows_and_null_ids(spark, repeats, name):
+    """Every row has its result, and equal rows have equal ones."""
+    rows = QUERIES[name](spark, repeats).collect()
+    ids = [r[0] for r in rows]
+    if name == "op7_exact_top_k":
+        assert set(ids) == {0, 50} and sorted(r.vec_id for r in rows if r.query_id == 0) == [7, 50]
+    elif name == "op9_warc":
+        assert sorted(str(i) for i in ids) == ["1", "1", "2", "None", "None"]
+    elif name == "op10_best_fit_packing":
+        assert [ids.count(i) for i in (1, 2, 3, 4, None)] == [4, 1, 2, 2, 4] and all(r.piece == 0 for r in rows)
+    else:
+        assert [ids.count(i) for i in (1, 2, 3, 4, None)] == [4, 1, 2, 2, 4]
+        if name != "op1_mix_sources":  # there a repeat is a document of its own, taken by its rank
+            assert len({tuple(r) for r in rows if r[0] == 3}) == 1 and len({tuple(r) for r in rows if r[0] == 1}) == 2
+    if name == "op5_substring_dedup":
+        assert {(r.doc_id, r.n_removed) for r in rows if r.n_words == 70} == {(2, 0), (3, 70), (None, 70)}
+    if name == "op8_language_id":
+        assert all(r.held_out is not None for r in rows)
+
+
+def test_pipeline_on_repeated_rows_and_null_ids(spark, repeats):
+    rows = corpus_pipeline.run(spark, repeats).collect()
+    assert len(rows) and {r.doc_id for r in rows} <= {1, 2, 3, None}
+
+
 def _docs(sf_dir):
     return duckdb.execute(f"SELECT doc_id, text FROM read_parquet('{sf_dir}/documents.parquet') ORDER BY doc_id").fetchall()
 
