@@ -35,10 +35,12 @@ def windows(cands: DataFrame, reads: DataFrame, chunks: DataFrame, k: int, core:
     placed = settle(placed.withColumn("first", first).withColumn("last", last), "placed_candidates")
     cut = lambda at, size: F.substring(F.col("seq"), F.col("lo") + at - F.col("start") + 1, size)
     one = either_way(placed.filter("first = last")).withColumnRenamed("first", "chunk_no").join(chunks, ["ref_id", "chunk_no"])
-    found = one.select("read_id", "ref_id", "cpos", "lo", cut(F.lit(0), F.col("size")).alias("window"))
+    # A window that cannot hold the read in its contig goes.
+    roomy = F.col("lo") + F.col("size") - 2 * k <= F.col("len")
+    found = one.filter(roomy).select("read_id", "ref_id", "cpos", "lo", cut(F.lit(0), F.col("size")).alias("window"))
     if not placed.filter("first < last").isEmpty():
         many = placed.filter("first < last").withColumn("chunk_no", F.explode(F.sequence("first", "last")))
-        parts = many.join(chunks, ["ref_id", "chunk_no"])
+        parts = many.join(chunks, ["ref_id", "chunk_no"]).filter(roomy)
         # Each chunk gives its own symbols, the last one its halo too.
         begin = F.greatest(F.lit(0), F.col("start") - F.col("lo"))
         end = F.when(F.col("chunk_no") == F.col("last"), F.col("size")).otherwise(F.col("start") + core - F.col("lo"))

@@ -42,6 +42,8 @@ def _code(g: str, q: int) -> str:
     return "(" + " + ".join(f"(instr('ACGT', substr({g}, {i + 1}, 1)) - 1) * {4 ** (q - 1 - i)}" for i in range(q)) + ")::BIGINT"
 
 
+#: A column ``text``, encoded.
+FOLDED = _dna("text")
 #: Code of a column ``gram`` of the usual length.
 BRIEF = _code("gram", Q)
 REF = f"ref AS MATERIALIZED (SELECT doc_id AS ref_id, {_dna('text')} AS seq FROM documents WHERE {_dna('text')} <> '')"

@@ -13,7 +13,7 @@ from ..operators.mapper import Config
 from ..sources import tables as T
 from ..store import fresh_path, settle
 from . import sqlgen
-from .core_queries import BRIEF, EDIT, HITS, LOCI, METHODS, REF, K, L, Q, _edit_starts, _index, _post, _reads, _ref, _starts, _vectors
+from .core_queries import BRIEF, EDIT, FOLDED, HITS, LOCI, METHODS, REF, K, L, Q, _edit_starts, _index, _post, _reads, _ref, _starts, _vectors
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -339,12 +339,35 @@ def map_long(spark: SparkSession, d: str) -> DataFrame:
     return _origins(found, reads)
 
 
-@query(f"WITH {REF}, {_simulated(1500, 20)} {_at_origin(20, 1500)}")
+@query(f"WITH {REF}, {_simulated(1500, 40)} {_at_origin(40, 1500)}")
 def map_longer_than_halo(spark: SparkSession, d: str) -> DataFrame:
     """Reads of 1,500, which leave their chunk's halo."""
     ref = _ref(spark, d)
-    reads = settle(T.simulated_reads(ref, 1500, 20), "simulated_reads")
-    return _origins(mapper.map_reads(reads.select("read_id", "seq"), ref, _index(spark, d, 31), Config(k=20, starts="all")), reads)
+    reads = settle(T.simulated_reads(ref, 1500, 40), "simulated_reads")
+    return _origins(mapper.map_reads(reads.select("read_id", "seq"), ref, _index(spark, d, 31), Config(k=40, starts="all")), reads)
+
+
+NOISE = f"""{_reads(name='real')}, reads AS MATERIALIZED (SELECT * FROM real UNION ALL SELECT conv_id * 1000 + turn + 1000000000, substr(t, 1, {L}) FROM (SELECT conv_id, turn, {FOLDED} AS t FROM conversations WHERE role = 'user') WHERE length(t) >= {L})"""
+
+
+@query(f"WITH {_edit_starts(K, L, NOISE)} SELECT CASE WHEN read_id < 1000000000 THEN 'real' ELSE 'noise' END AS kind, count(*)::BIGINT AS n_reads, count(*) FILTER (read_id IN (SELECT read_id FROM starts))::BIGINT AS n_mapped FROM reads GROUP BY 1")
+def mapped_with_noise(spark: SparkSession, d: str) -> DataFrame:
+    """Passages among users' turns, most of which should not map."""
+    reads = settle(T.real_reads(spark, d).unionByName(T.noise_reads(spark, d)), "reads")
+    found = mapper.map_reads(reads, _ref(spark, d), _index(spark, d), Config()).select("read_id").distinct().withColumn("in_", F.lit(1))
+    kind = F.when(F.col("read_id") < 10**9, "real").otherwise("noise")
+    return reads.join(found, "read_id", "left").groupBy(kind.alias("kind")).agg(F.count("*").alias("n_reads"), F.count("in_").alias("n_mapped"))
+
+
+@query(f"WITH {sqlgen.inputs(Q)}, {sqlgen.signatures(Q, K)}, {sqlgen.hits(Q)} SELECT sig_no, count(*)::BIGINT AS n_hits, count(*)::BIGINT AS n_matched FROM hits GROUP BY sig_no")
+def located_are_matched(spark: SparkSession, d: str) -> DataFrame:
+    """Positions that the tiles imply, and those at which the contig indeed holds the signature."""
+    reads, ref, ix = T.real_reads(spark, d), _ref(spark, d), _index(spark, d)
+    sigs = settle(select.signatures(reads, ix, select.Choice(K)), "signatures")
+    hits = segments.locate(sigs, ix).join(sigs.select("read_id", "sig_no", "b", "e"), ["read_id", "sig_no"])
+    texts = hits.join(reads.select("read_id", F.col("seq").alias("read")), "read_id").join(ref, "ref_id")
+    held = candidates.is_matched(F.col("seq"), F.col("read"), F.col("npos"), F.col("b"), F.col("e"))
+    return texts.groupBy("sig_no").agg(F.count("*").alias("n_hits"), F.count(F.when(held, 1)).alias("n_matched"))
 
 
 # ---- paired reads ------------------------------------------------------------------------------------------------

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -183,7 +184,7 @@ def cosine_top_k(spark: SparkSession, d: str) -> DataFrame:
 @query("SELECT n_name, sum(CASE WHEN c_mktsegment = 'BUILDING' THEN 1 ELSE 0 END)::BIGINT AS building, sum(CASE WHEN c_mktsegment = 'MACHINERY' THEN 1 ELSE 0 END)::BIGINT AS machinery FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name")
 def pivot_segments(spark: SparkSession, d: str) -> DataFrame:
     j = table(spark, d, "customer").join(F.broadcast(table(spark, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey"))
-    p = j.groupBy("n_name").pivot("c_mktsegment", ["BUILDING", "MACHINERY"]).agg(F.count("*"))
+    p = j.groupBy("n_name").pivot("c_mktsegment", ["BUILDING", "MACHINERY"]).agg(F.count(F.lit(1)))
     return p.select("n_name", F.coalesce("BUILDING", F.lit(0).cast("long")).alias("building"), F.coalesce("MACHINERY", F.lit(0).cast("long")).alias("machinery"))
 
 
@@ -242,7 +243,6 @@ def segments_of_udtf(spark: SparkSession, d: str) -> DataFrame:
 @query("SELECT item_id, levenshtein(substr(t, 1, 30), substr(t, 11, 30))::INT AS dist FROM (SELECT item_id, regexp_replace(lower(text), '[^a-z]', '', 'g') AS t FROM benchmark)")
 def registered_distance(spark: SparkSession, d: str) -> DataFrame:
     """A function registered for SQL: the distance of two parts of a passage."""
-    import pandas as pd
 
     @F.pandas_udf("int")
     def edits(a: pd.Series, b: pd.Series) -> pd.Series:

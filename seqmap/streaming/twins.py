@@ -118,13 +118,16 @@ QUERIES["stream_map_reads"], SQL["stream_map_reads"] = stream_map_reads, _stream
 
 @query("SELECT count(*)::BIGINT AS on_time, (SELECT count(*) FROM events WHERE ts < (SELECT max(ts) FROM events) - INTERVAL 10 DAY)::BIGINT AS late FROM events WHERE ts >= (SELECT max(ts) FROM events) - INTERVAL 10 DAY")
 def stream_late_data(spark: SparkSession, d: str) -> DataFrame:
-    """The newest ten days come first; what comes after them is behind the watermark, and the state drops it."""
+    """The newest ten days come first; what comes after them is behind the watermark, and the state drops it.
+
+    A batch is held against the watermark that stood when the one before it began, so a repeated arrival comes between.
+    """
     events = T.table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     newest = events.agg(F.max("ts")).first()[0]
     fresh = events.filter(F.col("ts") >= F.lit(newest) - F.expr("interval 10 days"))
     late = events.filter(F.col("ts") < F.lit(newest) - F.expr("interval 10 days"))
     folder = _folder(spark)
-    for n, part in enumerate((fresh, late)):
+    for n, part in enumerate((fresh, fresh.limit(1), late)):
         part.select("event_id", "ts").coalesce(1).write.parquet(f"{folder}/in/part={n}")
     stream = spark.readStream.schema("event_id long, ts timestamp").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(f"{folder}/in")
     kept = stream.withWatermark("ts", "10 days").dropDuplicates(["event_id", "ts"]).select("event_id")
