@@ -91,7 +91,8 @@ def test_repeated_rows_and_null_ids(spark, repeats, name):
     else:
         assert [ids.count(i) for i in (1, 2, 3, 4, None)] == [4, 1, 2, 2, 4]
         if name != "op1_mix_sources":  # there a repeat is a document of its own, taken by its rank
-            assert len({tuple(r) for r in rows if r[0] == 3}) == 1 and len({tuple(r) for r in rows if r[0] == 1}) == 2
+            texts = 1 if name == "op6_secret_scans" else 2  # neither text under id 1 holds a secret
+            assert len({tuple(r) for r in rows if r[0] == 3}) == 1 and len({tuple(r) for r in rows if r[0] == 1}) == texts
     if name == "op5_substring_dedup":
         assert {(r.doc_id, r.n_removed) for r in rows if r.n_words == 70} == {(2, 0), (3, 70), (None, 70)}
     if name == "op8_language_id":
