@@ -116,12 +116,13 @@ def fill(costs: np.ndarray, q: int, n: int, length: int) -> Trace:
         total[:, ~legal] = NEVER
         at = total.argmin(axis=2)  # the first, hence shortest, of equal ends
         own = np.take_along_axis(total, at[:, :, None], 2)[:, :, 0]
-        best, where = own[:, -1].copy(), np.full(reads, last)
-        for i in range(last, first - 1, -1):
-            better = own[:, i - first] <= best  # its own start on ties
-            best, where = np.where(better, own[:, i - first], best), np.where(better, i, where)
-            value[j][:, i], start[j][:, i] = best, where
-            end[j][:, i] = where + q - 1 + np.take_along_axis(at, (where - first)[:, None], 1)[:, 0]
+        back = own[:, ::-1]
+        best = np.minimum.accumulate(back, axis=1)  # of all starts from here on
+        held = np.maximum.accumulate(np.where(back == best, np.arange(back.shape[1]), 0), axis=1)  # the least start of equal ones
+        where = (own.shape[1] - 1 - held)[:, ::-1]
+        here = slice(first, last + 1)
+        value[j][:, here], start[j][:, here] = best[:, ::-1], first + where
+        end[j][:, here] = first + where + q - 1 + np.take_along_axis(at, where, 1)
     return Trace(value, end, start)
 
 

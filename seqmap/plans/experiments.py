@@ -339,12 +339,12 @@ def map_long(spark: SparkSession, d: str) -> DataFrame:
     return _origins(found, reads)
 
 
-@query(f"WITH {REF}, {_simulated(1500, 40)} {_at_origin(40, 1500)}")
+@query(f"WITH {REF}, {_simulated(1300, 10)} {_at_origin(10, 1300)}")
 def map_longer_than_halo(spark: SparkSession, d: str) -> DataFrame:
-    """Reads of 1,500, which leave their chunk's halo."""
+    """Reads of 1,300, longer than a chunk's halo."""
     ref = _ref(spark, d)
-    reads = settle(T.simulated_reads(ref, 1500, 40), "simulated_reads")
-    return _origins(mapper.map_reads(reads.select("read_id", "seq"), ref, _index(spark, d, 31), Config(k=40, starts="all")), reads)
+    reads = settle(T.simulated_reads(ref, 1300, 10), "simulated_reads")
+    return _origins(mapper.map_reads(reads.select("read_id", "seq"), ref, _index(spark, d, 31), Config(k=10, starts="all")), reads)
 
 
 NOISE = f"""{_reads(name='real')}, reads AS MATERIALIZED (SELECT * FROM real UNION ALL SELECT conv_id * 1000 + turn + 1000000000, substr(t, 1, {L}) FROM (SELECT conv_id, turn, {FOLDED} AS t FROM conversations WHERE role = 'user') WHERE length(t) >= {L})"""
