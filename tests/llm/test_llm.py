@@ -703,6 +703,30 @@ def test_no_near_duplicate_is_missed(spark, monkeypatch):
     assert {r.doc_id: r.group_id for r in simhash.near_duplicates(docs).collect()} == want
 
 
+def test_near_duplicates_go_by_simhash_too(spark):
+    """Links of brute force: 64-bit SimHashes of five-word shingles within three bits, or a Jaccard similarity of 0.8."""
+    passage = [f"p{i}" for i in range(5)] * 40
+    rows = [(10 + i, " ".join([*passage, *(f"tail{i}x{k}" for k in range(16))])) for i in range(6)]  # alike but for what is repeated
+    rows += [(100 + i, t) for i, t in _variants(seed=3, length=150, tight=3, loose=3, groups=8)]
+    rows += [(900, None), (901, " \n"), (902, "one two"), (9, rows[8][1]), (903, rows[0][1])]
+    ids, sets = [i for i, _ in rows], [simhash.shingle_hashes(t, 5) for _, t in rows]
+    fps = [sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h.tolist()) > len(h)) for h in sets]
+    by_jaccard = {i: i for i in ids}
+    of = dict(by_jaccard)
+    for a, i in enumerate(ids):
+        for b in range(a):
+            common = len(set(sets[a].tolist()) & set(sets[b].tolist()))
+            alike = common >= 0.8 * (len(set(sets[a].tolist())) + len(set(sets[b].tolist())) - common)
+            for groups, linked in ((of, alike or (fps[a] ^ fps[b]).bit_count() <= 3), (by_jaccard, alike)):
+                if linked and groups[i] != groups[ids[b]]:
+                    low, high = sorted((groups[i], groups[ids[b]]))
+                    groups.update({k: low for k, v in groups.items() if v == high})
+    assert by_jaccard != of and len({of[i] for i in range(10, 16)}) == 1
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r.doc_id: r.group_id for r in simhash.near_duplicates(docs, size=5, similarity=0.8).collect()} == of
+    assert {r.doc_id for r in simhash.keep_one(docs, size=5, similarity=0.8).collect()} == set(of.values())
+
+
 @pytest.mark.parametrize("where", ["small", "edges"])
 def test_pipeline(spark, edges, where):
     sf_dir = SMALL if where == "small" else edges
