@@ -547,6 +547,46 @@ def test_packing_knows_added_tokens(spark):
     assert packing.pack(docs).count() == len(got)
 
 
+def test_packing_loads_tokenizers_for_texts_that_need_it_only(monkeypatch):
+    import tokenizers
+
+    loaded, whole = [], tokenizers.Tokenizer
+
+    class Counted:
+        @staticmethod
+        def from_file(path):
+            loaded.append(path)
+            return whole.from_file(path)
+
+    monkeypatch.setattr(tokenizers, "Tokenizer", Counted)
+    paths = packing.public_paths()
+    encode, own = packing.encoder.__wrapped__(paths), whole.from_file(paths[0])
+    same = lambda t: encode(t).tolist() == own.encode(t, add_special_tokens=False).ids
+    assert same("Some words, einige W\u00f6rter.\n") and same("") and loaded == []
+    assert same("a <|endoftext|> b") and same("z" * 9000) and same("and words again") and loaded == [paths[0]]
+
+
+def test_pipeline_bounds_batches_to_workers(spark):
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    told = pa.schema([("rows", pa.int64()), ("bytes", pa.int64())])
+
+    def seen(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([x]) for x in (batch.num_rows, batch.nbytes)], schema=told)
+
+    for stage in (language.keep_known, simhash.keep_one, packing.pack):
+        own = spark.newSession()
+        few = own.createDataFrame([(1, "some words", "en"), (2, "other words", "en")], "doc_id long, text string, lang string")
+        stage(few).collect()
+        # One text is longer than a batch may be; it comes whole.
+        long = own.range(0, 4000, 1, 1).select(F.when(F.col("id") == 7, F.lit("x" * (9 << 20))).otherwise(F.repeat(F.lit("some words "), 300)).alias("text"))
+        sizes = [tuple(r) for r in long.mapInArrow(seen, "rows long, bytes long").collect()]
+        assert sum(n for n, _ in sizes) == 4000 and max(b for _, b in sizes) < 14 << 20 and sorted(b for _, b in sizes)[-2] < 5 << 20
+        own.conf.set(key, "1m")
+        stage(few).collect()
+        assert own.conf.get(key) in ("1m", "1048576b")
+
+
 @pytest.mark.parametrize("where", ["small", "edges"])
 def test_packing_is_whole_and_gapless(spark, edges, where):
     from seqmap import _tokenizer_assets
