@@ -244,3 +244,15 @@ def test_signatures_by_joined_frequencies(spark, monkeypatch):
     monkeypatch.setattr(index, "DENSE", 100)
     assert found(8) == dense and len(dense) == 70
     assert len(found(q_upper(100, 5))) == 70
+
+
+@pytest.mark.parametrize("name,table", [("stream_index", "documents"), ("stream_tumbling", "events")])
+def test_streams_of_tables_in_folders(spark, same_as_sql, tmp_path, name, table):
+    """A table may be one file or a folder of files."""
+    from conftest import SMALL
+
+    from seqmap.streaming import twins
+
+    for t in {"documents", table}:
+        spark.read.parquet(f"{SMALL}/{t}.parquet").repartition(3).write.parquet(f"{tmp_path}/{t}.parquet")
+    same_as_sql(twins.QUERIES[name](spark, str(tmp_path)), twins.SQL[name], str(tmp_path))
