@@ -256,3 +256,25 @@ def test_streams_of_tables_in_folders(spark, same_as_sql, tmp_path, name, table)
     for t in {"documents", table}:
         spark.read.parquet(f"{SMALL}/{t}.parquet").repartition(3).write.parquet(f"{tmp_path}/{t}.parquet")
     same_as_sql(twins.QUERIES[name](spark, str(tmp_path)), twins.SQL[name], str(tmp_path))
+
+
+@pytest.mark.parametrize("distance", ["hamming", "edit"])
+def test_exhaustive_search_compares_what_can_be_near(monkeypatch, distance):
+    """The same starts as by every row of every place's matrix, with far fewer comparisons: repeats, ends, short reads, foreign symbols."""
+    from seqmap.operators import baselines
+
+    rng, compared = random.Random(7), [0]
+    whole = baselines.mismatches if distance == "hamming" else baselines.edits
+    text = "".join(rng.choices("ACGT", k=900)) + "ACGTTGCATTAGCC" * 12 + "N" + "".join(rng.choices("AACGT", k=300))
+    reads = [text[i : i + n] for i, n in ((0, 40), (5, 40), (len(text) - 40, 40), (905, 40), (930, 61), (20, 7), (50, 2), (10, 3), (1060, 30))]
+    reads += [r[:11] + "G" + r[12:20] + r[21:] + "T" for r in reads[:5]] + ["A" * 40, ""]
+    encoded = [r.encode() for r in reads]
+    own = baselines.Places._compared
+    monkeypatch.setattr(baselines.Places, "_compared", lambda self, t, row, *a: (compared.__setitem__(0, compared[0] + len(row)), own(self, t, row, *a))[1])
+    monkeypatch.setattr(baselines, "STRETCH", 128)
+    search = baselines.Places(encoded, 2, distance)
+    for part in (text, text[:41], text[:1], text[900:1010]):
+        raw = np.frombuffer(part.encode(), np.uint8)
+        want = sorted((i, int(p), int(d)) for i, r in enumerate(encoded) for p, d in zip(*whole(np.frombuffer(r, np.uint8), raw, 2)))
+        assert sorted(zip(*(x.tolist() for x in search.within(raw)))) == want
+    assert 0 < compared[0] < len(reads) * len(text) / 10
