@@ -278,3 +278,19 @@ def test_exhaustive_search_compares_what_can_be_near(monkeypatch, distance):
         want = sorted((i, int(p), int(d)) for i, r in enumerate(encoded) for p, d in zip(*whole(np.frombuffer(r, np.uint8), raw, 2)))
         assert sorted(zip(*(x.tolist() for x in search.within(raw)))) == want
     assert 0 < compared[0] < len(reads) * len(text) / 10
+
+
+def test_exhaustive_search_sends_reads_not_contigs(spark):
+    """Blocks of reads each see every contig once; the edits' starts are those of the mapper."""
+    from seqmap.operators import baselines
+
+    rng = random.Random(11)
+    texts = ["".join(rng.choices("ACGT", k=300)) for _ in range(4)]
+    ref = spark.createDataFrame(list(enumerate(texts)), "ref_id long, seq string")
+    own = [(i, t[50:70] + "A" + t[70:89]) for i, t in enumerate(texts)] + [(9, None)]
+    reads = spark.createDataFrame(own, "read_id long, seq string")
+    found = baselines.brute_force(reads, ref, 2, block=2)
+    assert "Join" not in found._jdf.queryExecution().optimizedPlan().toString()
+    want = mapper.map_reads(reads.filter("seq IS NOT NULL"), ref, index.build(ref, 6), mapper.Config(k=2, starts="all"))
+    rows = lambda df: sorted(map(tuple, df.select("read_id", "ref_id", "pos", "dist").collect()))
+    assert rows(found) == rows(want) and len({r[0] for r in rows(found)}) == 4
