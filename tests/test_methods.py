@@ -294,3 +294,18 @@ def test_exhaustive_search_sends_reads_not_contigs(spark):
     want = mapper.map_reads(reads.filter("seq IS NOT NULL"), ref, index.build(ref, 6), mapper.Config(k=2, starts="all"))
     rows = lambda df: sorted(map(tuple, df.select("read_id", "ref_id", "pos", "dist").collect()))
     assert rows(found) == rows(want) and len({r[0] for r in rows(found)}) == 4
+
+
+@pytest.mark.parametrize("name", ["map_dictionary", "map_pairs", "map_pairs_integrated", "sweep_gram_length"])
+def test_no_index_is_stored_for_one_pass(spark, monkeypatch, name):
+    """Signatures are looked up in the contigs: no postings are written."""
+    from conftest import SMALL
+
+    from seqmap.plans import experiments
+
+    def refused(*args, **told):
+        raise AssertionError("an index was stored")
+
+    monkeypatch.setattr(index, "_kept", {})
+    monkeypatch.setattr(index, "save", refused)
+    assert experiments.QUERIES[name](spark, SMALL).schema.names
