@@ -5,7 +5,9 @@ import re
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
+from seqmap.functions import encode
 from seqmap.functions.cost import cheapest_tiles, q_good, q_upper, tiles
 from seqmap.operators import accuracy, candidates, index, mapper, segments, select, verify
 from seqmap.sources import tables as T
@@ -309,3 +311,36 @@ def test_no_index_is_stored_for_one_pass(spark, monkeypatch, name):
     monkeypatch.setattr(index, "_kept", {})
     monkeypatch.setattr(index, "save", refused)
     assert experiments.QUERIES[name](spark, SMALL).schema.names
+
+
+def test_contigs_encoded_on_bytes(spark, monkeypatch):
+    """The same contigs as by the column's expressions, with accents, capitals beyond ASCII and texts of which nothing is left; none of these expressions runs."""
+    texts = [chr(c) + "x" for c in (*range(1, 0x250), 0x1E9E, 0x212A, 0x212B)] + ["ÉÖßñ Kİ \U0001f600 Zz", "12 3", "", None, "é" * 40]
+    rows = spark.createDataFrame(list(enumerate(texts)), "ref_id int, text string")
+    monkeypatch.setattr(encode, "STRETCH", 64)
+    for alphabet, by_column in (("dna4", encode.dna4), ("text", encode.fold)):
+        want = rows.select("ref_id", by_column(F.col("text")).alias("seq")).filter("seq <> ''")
+        found = encode.encoded_rows(rows, "ref_id", "text", alphabet)
+        assert found.dtypes == want.dtypes and sorted(found.collect()) == sorted(want.collect())
+
+
+def test_grams_of_all_lengths_are_counted_in_one_pass(spark, monkeypatch):
+    """The frequencies of each length's own pass, over rows' ends and foreign symbols, and also where a length has too many grams; the contigs are read once."""
+    rng = random.Random(3)
+    texts = ["".join(rng.choices("ACGTN" if i % 3 == 0 else "ACGT", k=rng.randrange(1, 90))) for i in range(60)] + ["ACGTA" * 30, "", "AC"]
+    ref = spark.createDataFrame(list(enumerate(texts)), "ref_id long, seq string")
+    reads = spark.createDataFrame([(i, t[3:]) for i, t in enumerate(texts[::4])] + [(900, "G" * 40)], "read_id long, seq string")
+    rows = lambda ix: sorted(map(tuple, ix.freqs.select("gram", "freq").collect()))
+    lengths, passes = [3, 6, 11, 14], []
+    want = {q: rows(index.counted(ref, q, reads=reads)) for q in lengths}
+    own = index.count_wanted
+    monkeypatch.setattr(index, "count_wanted", lambda *a: (passes.append(1), own(*a))[1])
+    assert {q: rows(ix) for q, ix in index.counted_for(ref, lengths, reads).items()} == want and len(passes) == 1
+    assert all(want.values())
+    few = index.counted_for(ref, [11], reads)[11]
+    assert few.sent.value[0] is not None and few.sent is few.sent  # not 4^11 numbers, and once for all choices
+    codes = np.arange(0, 4**11, 7)
+    assert (index.looked_up(few.sent.value, codes) == few.dense[codes]).all()
+    monkeypatch.setattr(index, "BROADCAST_ROWS", 64)  # of 3 symbols only
+    told = {q: dict(rows(ix)) for q, ix in index.counted_for(ref, lengths, reads).items()}
+    assert all(told[q][g] == n for q in lengths for g, n in want[q])
