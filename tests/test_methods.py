@@ -344,3 +344,27 @@ def test_grams_of_all_lengths_are_counted_in_one_pass(spark, monkeypatch):
     monkeypatch.setattr(index, "BROADCAST_ROWS", 64)  # of 3 symbols only
     told = {q: dict(rows(ix)) for q, ix in index.counted_for(ref, lengths, reads).items()}
     assert all(told[q][g] == n for q in lengths for g, n in want[q])
+
+
+def test_band_of_a_word_equals_its_cells(monkeypatch):
+    """The distances of a band as bits are those cell by cell: contigs' ends, foreign symbols, short reads, 0 to 31 edits, pairs dropped on the way; wider bands go by cells."""
+    rng = np.random.default_rng(2)
+    by_cells, used = verify._by_cells, []
+    monkeypatch.setattr(verify, "_by_cells", lambda *a: (used.append(1), by_cells(*a))[1])
+    monkeypatch.setattr(verify, "LOOKS", 4)
+    near = lambda x, k: np.where(x <= k, x, verify.FAR)
+    for k, n in ((0, 9), (1, 1), (2, 40), (5, 100), (5, 7), (20, 90), (31, 70)):
+        pairs = 60
+        wins = rng.choice(np.frombuffer(b"ACGT", np.uint8), (pairs, n + 2 * k))
+        reads = np.stack([w[s : s + n] for w, s in zip(wins, rng.integers(0, 2 * k + 1, pairs))])
+        for p in range(pairs):  # up to k + 1 substitutions, then a symbol left out
+            reads[p, rng.integers(0, n, rng.integers(0, k + 2))] = rng.choice(np.frombuffer(b"ACGTN", np.uint8))
+            if p % 3 == 0:
+                reads[p, n // 2 : -1] = reads[p, n // 2 + 1 :].copy()
+        wins[rng.random(wins.shape) < 0.01] = ord("N")
+        lo, hi = rng.integers(0, k + 1, pairs) * rng.integers(0, 2, pairs), n + 2 * k - rng.integers(0, 2 * k + 2, pairs) * rng.integers(0, 2, pairs)
+        want = near(by_cells(reads, wins, lo, hi, k), k)
+        assert (near(verify.backward(reads, wins, lo, hi, k), k) == want).all() and (want <= k).any()
+    assert not used
+    verify.backward(reads, np.pad(wins, ((0, 0), (0, 2))), lo, hi, 32)
+    assert used
