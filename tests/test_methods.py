@@ -298,7 +298,7 @@ def test_exhaustive_search_sends_reads_not_contigs(spark):
     assert rows(found) == rows(want) and len({r[0] for r in rows(found)}) == 4
 
 
-@pytest.mark.parametrize("name", ["map_dictionary", "map_pairs", "map_pairs_integrated", "sweep_gram_length"])
+@pytest.mark.parametrize("name", ["map_dictionary", "map_long", "map_pairs", "map_pairs_integrated", "sweep_gram_length"])
 def test_no_index_is_stored_for_one_pass(spark, monkeypatch, name):
     """Signatures are looked up in the contigs: no postings are written."""
     from conftest import SMALL
